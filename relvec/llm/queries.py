@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from relvec.llm import bpe, mixing, secrets, simhash, toxicity
+from relvec.llm import bpe, collisions, covertree, mixing, replies, secrets, simhash, tokenbytes, toxicity, warc
 from relvec.session import table
 
 
@@ -16,10 +17,30 @@ def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(docs, secrets.train(samples))
 
 
+def op2_warc_captures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.assemble(warc.records_of_pages(table(spark, sf_dir, "pages")))
+
+
+def warc_capture_facts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.summary(op2_warc_captures(spark, sf_dir))
+
+
+def op3_embedding_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return collisions.near_pairs(table(spark, sf_dir, "embeddings"))
+
+
+def op4_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return replies.format_trees(replies.messages_of_conversations(table(spark, sf_dir, "conversations")))
+
+
 def op5_bpe_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "token_ids")
 
 
+def op6_token_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokenbytes.encode_binary(table(spark, sf_dir, "documents"))[0]
+
+
 def op7_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
@@ -32,6 +53,11 @@ def op9_toxic_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxic_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op10_cover_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    top = covertree.topk(table(spark, sf_dir, "embeddings"))
+    return top.withColumn("score", F.round("score", 6))
+
+
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     import corpus_pipeline
 
@@ -41,13 +67,33 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_secret_scan": op1_secret_scan,
+        "op2_warc_captures": op2_warc_captures,
+        "op3_embedding_pairs": op3_embedding_pairs,
+        "op4_reply_trees": op4_reply_trees,
         "op5_bpe_tree": op5_bpe_tree,
+        "op6_token_bytes": op6_token_bytes,
         "op7_source_mix": op7_source_mix,
         "op8_simhash_pairs": op8_simhash_pairs,
         "op9_toxic_spans": op9_toxic_spans,
+        "op10_cover_topk": op10_cover_topk,
+        "warc_capture_facts": warc_capture_facts,
         "pipeline": pipeline,
     }
 
 
+COVER_SQL = """
+WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings),
+s AS (SELECT q.vec_id AS query_id, d.vec_id, round(list_cosine_similarity(q.e, d.e), 9) AS s FROM v q JOIN v d ON q.vec_id <> d.vec_id),
+r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY s DESC, vec_id) AS k FROM s)
+SELECT query_id, vec_id, round(s, 6) AS score, k::INTEGER AS rank FROM r WHERE k <= 10
+"""
+
+WARC_SQL = """
+SELECT 'urn:uuid:' || md5('response:' || page_id) AS capture_id, url AS target_uri, 1700000000 + page_id AS capture_second, 3::BIGINT AS n_records,
+       1::INTEGER AS n_requests, 1::INTEGER AS n_metadata, strlen(html)::INTEGER AS payload_bytes, md5(html) AS payload_md5
+FROM pages WHERE page_id IS NOT NULL
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op4_reply_trees": replies.SQL, "op10_cover_topk": COVER_SQL, "warc_capture_facts": WARC_SQL}

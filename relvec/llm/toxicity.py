@@ -31,7 +31,7 @@ from relvec.llm import textops as tx
 
 BITS = 18
 #: Bound on the labelled documents that training takes of each class (a sample by hash of doc_id).
-MAX_TOXIC, MAX_CLEAN = 1500, 4500
+MAX_TOXIC, MAX_CLEAN = 1000, 3000
 SCHEMA = "doc_id long, score double, toxic_words long, rejected boolean, spans array<struct<start:int,end:int,p:double>>"
 
 
