@@ -14,7 +14,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from relvec.functions import arrays, distance
+from relvec.functions import arrays, distance, times
 from relvec.session import table
 
 QUERY_STEP = 10
@@ -113,7 +113,7 @@ def line(spark: SparkSession, sf: str) -> DataFrame:
     t = table(spark, sf, "lineitem")
     raw = ["l_quantity", "l_extendedprice", "l_discount", "l_tax"]
     cols = [F.col(c).cast("double") for c in raw] + [
-        F.ascii("l_returnflag").cast("double"), F.ascii("l_linestatus").cast("double"), (F.unix_micros("l_shipdate") / 86_400_000_000.0), F.col("l_linenumber").cast("double"),
+        F.ascii("l_returnflag").cast("double"), F.ascii("l_linestatus").cast("double"), (times.micros("l_shipdate") / 86_400_000_000.0), F.col("l_linenumber").cast("double"),
     ]
     t = t.select("*", *[c.alias(f"__f{i}") for i, c in enumerate(cols)])
     stats = t.agg(*[F.avg(f"__f{i}").alias(f"m{i}") for i in range(8)], *[F.stddev_pop(f"__f{i}").alias(f"s{i}") for i in range(8)])
