@@ -320,7 +320,7 @@ def drift(book: Codebook, df: DataFrame, id_col: str = "id", vec_col: str = "vec
 
     sizes = assign(df, book, id_col=id_col, vec_col=vec_col, with_dist=True).groupBy("cell_id").agg(F.count("*").alias("n"), F.sum("cell_dist").alias("d"))
     spark = df.sparkSession
-    old = spark.createDataFrame([(int(c), float(n) / max(1, book.counts.sum())) for c, n in zip(book.cell_ids, book.counts, strict=True)], "cell_id int, old double")
+    old = spark.createDataFrame([(int(c), float(n) / max(1, int(book.counts.sum()))) for c, n in zip(book.cell_ids, book.counts, strict=True)], "cell_id int, old double")
     total = sizes.agg(F.sum("n").alias("t"))
     joined = old.join(sizes, "cell_id", "left").crossJoin(F.broadcast(total))
     n = F.coalesce("n", F.lit(0))

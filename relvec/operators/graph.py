@@ -105,8 +105,12 @@ def _links(x: np.ndarray, metric: str, m: int, ef_build: int) -> np.ndarray:
     if want <= 0:
         return links
     lists: list[list[int]] = []
+    # a few longer links, to the nearest of a thin sample, keep clusters connected
+    thin = np.sort(np.random.default_rng(n).permutation(n)[: max(1, n // 16)])
+    reach = 3 if n > 64 else 0
     for a in range(0, n, 1024):
         near, _ = distance.nearest(x[a : a + 1024], x, want + 1, metric)
+        far = thin[distance.nearest(x[a : a + 1024], x[thin], min(len(thin), 8 * reach), metric)[0]] if reach else np.zeros((len(near), 0), np.int64)
         for i, row in enumerate(near, a):
             row = row[row != i][:want]
             between = distance.block(x[row], x[row], metric)
@@ -118,7 +122,9 @@ def _links(x: np.ndarray, metric: str, m: int, ef_build: int) -> np.ndarray:
                 if all(between[j, h] > own[j] for h in kept):
                     kept.append(j)
             rest = [j for j in range(len(row)) if j not in kept]
-            lists.append([int(row[j]) for j in [*kept, *rest][: max(1, m // 2)]])
+            own_links = [int(row[j]) for j in [*kept, *rest][: max(1, m // 2)]]
+            # spread over the sample's neighbours, not its very nearest alone
+            lists.append([*own_links, *[int(v) for v in far[i - a][::8][:reach] if v != i and v not in own_links]])
     back: list[list[int]] = [[] for _ in range(n)]
     for i, l in enumerate(lists):
         for j in l:

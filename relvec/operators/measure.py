@@ -133,7 +133,8 @@ def _stages(spark: SparkSession) -> dict[int, dict]:
     """Metrics of finished stages, from the status store of this session (there with the UI off)."""
     store = spark.sparkContext._jsc.sc().statusStore()
     jvm = spark.sparkContext._jvm
-    listed = store.stageList(jvm.java.util.ArrayList())
+    none = jvm.java.util.ArrayList()
+    listed = store.stageList(none, False, False, spark.sparkContext._gateway.new_array(jvm.double, 0), none)
     out = {}
     it = listed.iterator()
     while it.hasNext():

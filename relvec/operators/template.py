@@ -11,6 +11,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from relvec.session import stored
+
 
 def partitioned_topk(left: DataFrame, right: DataFrame, labels: Callable[[DataFrame], DataFrame], score: Callable[[DataFrame], DataFrame], k: int) -> DataFrame:
     """labels adds a row for each partition label of a record (column `part`); score turns joined pairs (qid, id, and both
@@ -19,27 +21,34 @@ def partitioned_topk(left: DataFrame, right: DataFrame, labels: Callable[[DataFr
     q = q.select([F.col(c).alias("part" if c == "part" else f"q_{c}") for c in q.columns])
     d = labels(right)
     d = d.select([F.col(c).alias("part" if c == "part" else f"d_{c}") for c in d.columns])
-    met = q.join(d, "part").where("q_id <> d_id").drop("part").dropDuplicates(["q_id", "d_id"])
+    met = q.join(d, "part").where("q_id <> d_id").drop("part").groupBy("q_id", "d_id").agg(*[F.first(c).alias(c) for c in [*q.columns, *d.columns] if c not in ("part", "q_id", "d_id")])
     rows = score(met).select(F.col("q_id").alias("qid"), F.col("d_id").alias("id"), "dist")
     w = Window.partitionBy("qid").orderBy("dist", "id")
     return rows.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
 
 
-def shingles(text: str = "text", n: int = 3):
-    """Distinct hashes of n-word windows, as a column; the whole text where it is shorter."""
+def shingles(text: str = "text"):
+    """Distinct hashes of three-word windows, as a column; short texts give their words, padded with nulls.
+
+    The words are zipped with themselves shifted, so the text is split three times, not once for each window."""
     w = F.filter(F.split(F.lower(text), r"[^\p{L}\p{N}]+"), lambda x: x != "")
-    grams = F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - (n - 1), F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice(w, i, n), " ")))
-    return F.array_distinct(grams)
+    n = F.size(w)
+    rest = lambda k: F.slice(w, k, F.greatest(n, F.lit(1)))
+    grams = F.zip_with(F.zip_with(w, rest(2), lambda a, b: F.xxhash64(a, b)), rest(3), lambda h, c: F.xxhash64(h, c))
+    return F.array_distinct(F.slice(grams, 1, F.greatest(n - 2, F.lit(1))))
 
 
 def minhash_topk(docs: DataFrame, k: int = 5, bands: int = 16, rows: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The k documents of highest shingle Jaccard for each document, among those that share a band."""
     base = docs.where(F.col(text_col).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), shingles(text_col).alias("s"))
+    # minima by a plain grouped aggregate over exploded shingles: compiled code, partial sums before the exchange
+    flat = base.select("id", F.explode("s").alias("h"))
+    mins = flat.groupBy("id").agg(*[F.min(F.xxhash64(F.lit(i), "h")).alias(f"m{i}") for i in range(bands * rows)])
+    bands_of = mins.select("id", F.array(*[F.xxhash64(F.lit(b), *[F.col(f"m{b * rows + r}") for r in range(rows)]) for b in range(bands)]).alias("bands"))
+    base = stored(base.join(bands_of, "id"), "minhash")
 
     def labels(df: DataFrame) -> DataFrame:
-        mins = [[F.array_min(F.transform("s", lambda x, i=b * rows + r: F.xxhash64(F.lit(i), x))) for r in range(rows)] for b in range(bands)]
-        band = F.array(*[F.xxhash64(F.lit(b), *m) for b, m in enumerate(mins)])
-        return df.withColumn("part", F.explode(band))
+        return df.withColumn("part", F.explode("bands")).drop("bands")
 
     def score(pairs: DataFrame) -> DataFrame:
         both = F.size(F.array_intersect("q_s", "d_s"))

@@ -123,7 +123,8 @@ def e5_skew(spark: SparkSession, sf: str) -> DataFrame:
     sources = {"documents": (vectors.docs(spark, sf, 256), 32, 16), "lines": (vectors.line(spark, sf), 128, 64), "skewed lines": (vectors.skewed(spark, sf), 128, 64)}
     for name, (docs, cells, cap) in sources.items():
         docs = stored(docs.select("id", "vec"), "e5")
-        book = codebook.train(docs, cells, iters=3)
+        # the giant cell comes from data that the codebook was not trained on, as a later snapshot would bring it
+        book = codebook.train(vectors.line(spark, sf) if name == "skewed lines" else docs, cells, iters=3)
         a = stored(route.assign(docs, book), "e5-routed")
         before = measure.skew(a.groupBy("cell_id").agg(F.count("*").alias("n"))).first()
         segs = build.hashed_segments(a, cap).groupBy("cell_id", "seg_id").agg(F.count("*").alias("n"))
@@ -150,14 +151,20 @@ def e6_yield(spark: SparkSession, sf: str) -> DataFrame:
     return t.df()
 
 
+def _lines(spark: SparkSession, sf: str, cells: int = 128, queries: int = 100, k: int = K) -> Bench:
+    d = stored(vectors.line(spark, sf).select("id", "vec"), "xp-lines")
+    step = max(1, d.count() // queries)
+    return Bench(spark, d, d.where(F.col("id") % step == 0).select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), cells, k=k, iters=3)
+
+
 def e7_selectivity(spark: SparkSession, sf: str) -> DataFrame:
     """Recall of filtering before and after the search, over selectivities, raw and eight bits."""
-    b, t = _emb(spark, sf), Table(spark)
+    b, t = _lines(spark, sf), Table(spark)
     for kind in ("FLAT", "RBQ8"):
         index, _ = b.index(kind)
         post_all, _ = b.search(index, K, 8)
         for x in retrieval.SIGMAS:
-            p = f"id % 100 < {x}"
+            p = F.pmod(F.xxhash64("id"), F.lit(100)) < x
             kept = b.docs.where(p)
             truth = stored(baselines.brute_force(b.queries, kept, K), "e7-truth")
             pre = filterorder.pre(b.queries, b.docs, p, b.book, K, 8, kind)

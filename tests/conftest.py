@@ -13,7 +13,7 @@ SF01 = "/root/testdata/sf0.01"
 def spark():
     from relvec.session import get_session, ship
 
-    s = get_session("tests", 8)
+    s = get_session("tests", os.environ.get("TEST_CORES", "8"))
     ship(s)
     yield s
     s.stop()
