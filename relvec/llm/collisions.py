@@ -29,6 +29,8 @@ from relvec.session import stored
 
 MIN_COSINE, PROJECTIONS, RELATIVE_WIDTH, RECALL, SEED = 0.95, 64, 0.25, 0.97, 5
 BLOCK = 8192
+#: Counted pairs verified at once: bounds memory, not pairs.
+VERIFY = 16_384
 SCHEMA = "vec_id long, near_vec_id long, cosine double"
 
 
@@ -51,13 +53,14 @@ def count_block(a: np.ndarray, b: np.ndarray, width: float, least: int, same: bo
     pa_, pb = a @ directions, b @ directions
     order = np.argsort(pb, axis=0, kind="stable")
     m = directions.shape[1]
-    lo, hi = np.empty((len(a), m), np.int64), np.empty((len(a), m), np.int64)
+    lo, hi = np.empty((len(a), m), np.int32), np.empty((len(a), m), np.int32)
     perms = []
     for j in range(m):
         s = pb[order[:, j], j]
         lo[:, j] = np.searchsorted(s, pa_[:, j] - width, "left")
         hi[:, j] = np.searchsorted(s, pa_[:, j] + width, "right")
         perms.append(np.ascontiguousarray(order[:, j]).astype(np.int32))
+    del pa_, pb, order
     left, right = [], []
     for i in range(len(a)):
         hit = np.concatenate([p[x:y] for p, x, y in zip(perms, lo[i], hi[i], strict=True)])
@@ -65,8 +68,8 @@ def count_block(a: np.ndarray, b: np.ndarray, width: float, least: int, same: bo
         if same:
             c = c[c > i]
         if len(c):
-            left.append(np.full(len(c), i))
-            right.append(c)
+            left.append(np.full(len(c), i, np.int32))
+            right.append(c.astype(np.int32))
     empty = np.zeros(0, np.int64)
     return (np.concatenate(left), np.concatenate(right)) if left else (empty, empty)
 
@@ -120,7 +123,9 @@ def near_pairs(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embed
         if same:
             x1, i1 = x0, i0
         a, b = count_block(x0, x1, width, least, same, directions)
-        cos = np.einsum("ij,ij->i", x0[a], x1[b]) if len(a) else np.zeros(0)
+        cos = np.zeros(len(a))
+        for i in range(0, len(a), VERIFY):
+            cos[i : i + VERIFY] = np.einsum("ij,ij->i", x0[a[i : i + VERIFY]], x1[b[i : i + VERIFY]])
         ok = cos >= min_cosine
         p, q = i0[a[ok]], i1[b[ok]]
         return pa.table({"vec_id": np.minimum(p, q), "near_vec_id": np.maximum(p, q), "cosine": cos[ok]})
