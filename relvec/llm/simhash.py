@@ -37,6 +37,7 @@ TABLES, BITS, RADIUS = 10, 32, 2
 MAX_DISTANCE = 0.16
 #: Words shorter than this are mostly function words; they count only in documents that have few others.
 MIN_CHARS, FEW = 4, 8
+ROW_BYTES, TASK_BYTES = 24, 64 << 20
 
 
 def word_bits(distinct: pa.Array, tables: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -88,7 +89,7 @@ def signature_table(docs: DataFrame, tables: int = TABLES) -> DataFrame:
                     [part.column("doc_id").cast(pa.int64()), flat, pa.array(whole.view(np.int64))], ["doc_id", "prints", "whole"]
                 ).filter(pa.array(whole != 0))
 
-    return docs.select("doc_id", "text").where("doc_id is not null").mapInArrow(run, "doc_id long, prints array<int>, whole long")
+    return docs.select("doc_id", "text").where("doc_id is not null").mapInArrow(tx.tidy(run), "doc_id long, prints array<int>, whole long")
 
 
 def distance(a: str, b: str, tables: int = TABLES):
@@ -110,8 +111,10 @@ def ball(prints: str):
 
 def verified_pairs(sigs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
     """(a, b, distance) with a < b: pairs of representatives that collide in some variant and pass verification."""
+    # a ball is some hundred times its signature: enough tasks that each sorts about TASK_BYTES of variants
+    tasks = max(1, -(-sigs.count() * tables * (BITS + 1) * ROW_BYTES // TASK_BYTES))
     met = (
-        sigs.select(F.explode(ball("prints")).alias("variant"), F.col("rep"))
+        sigs.repartition(tasks).select(F.explode(ball("prints")).alias("variant"), F.col("rep"))
         .groupBy("variant")
         .agg(F.collect_list("rep").alias("ids"))
         .where(F.size("ids") > 1)
