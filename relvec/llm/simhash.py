@@ -93,8 +93,8 @@ def signature_table(docs: DataFrame, tables: int = TABLES) -> DataFrame:
 
 
 def distance(a: str, b: str, tables: int = TABLES):
-    """Share of differing bits of two signatures."""
-    bits = F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
+    """Share of differing bits of two signatures. Widened and masked: bit_count takes a negative int as 64 bits."""
+    bits = F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y).cast("long").bitwiseAND(F.lit(0xFFFFFFFF)))), F.lit(0), lambda s, x: s + x)
     return bits / float(tables * BITS)
 
 
