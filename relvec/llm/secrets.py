@@ -160,7 +160,7 @@ def scan(docs: DataFrame, pair: MarkovPair) -> DataFrame:
                 kinds = (pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.float64())
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["doc_id", "start", "end", "secret", "llr"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)
+    return docs.select("doc_id", "text").mapInArrow(tx.tidy(run), SCHEMA)
 
 
 def redact(docs: DataFrame, pair: MarkovPair) -> DataFrame:
@@ -182,4 +182,4 @@ def redact(docs: DataFrame, pair: MarkovPair) -> DataFrame:
                     new["n_chars"] = pa.array(counts, part.schema.field("n_chars").type)
                 yield pa.RecordBatch.from_arrays([new.get(n, part.column(i)) for i, n in enumerate(part.schema.names)], schema=part.schema)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tx.tidy(run), docs.schema)

@@ -6,6 +6,7 @@ punctuation stripped at both ends. Null text counts as the empty text everywhere
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -17,6 +18,22 @@ _P = np.uint64(0x9E3779B97F4A7C15)
 _MUL = np.uint64(0x100000001B3)
 
 
+def tidy(run):
+    """Wrap a batch function so that its worker, which Spark keeps for later tasks, gives freed memory back when it ends."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except AttributeError:  # another C library
+                pass
+
+    return wrapped
+
+
 def text_column(batch: pa.RecordBatch, name: str) -> pa.Array:
     col = batch.column(name)
     if pa.types.is_null(col.type):

@@ -32,6 +32,7 @@ from relvec.llm import textops as tx
 BITS = 18
 #: Bound on the labelled documents that training takes of each class (a sample by hash of doc_id).
 MAX_TOXIC, MAX_CLEAN = 1000, 3000
+FLOOR = 0.05
 SCHEMA = "doc_id long, score double, toxic_words long, rejected boolean, spans array<struct<start:int,end:int,p:double>>"
 
 
@@ -115,8 +116,9 @@ def marginals(model: CrfModel, delta: np.ndarray, offsets: np.ndarray) -> tuple[
 
 
 def doc_scores(p: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Chance that some word is toxic, taking the marginals as independent."""
-    keep = np.concatenate([[0.0], np.cumsum(np.log1p(-np.clip(p, 0, 1 - 1e-12)))])
+    """Chance that some word is toxic, taking the marginals as independent. Marginals below FLOOR count as 0, else the
+    background of a very long clean text would add up."""
+    keep = np.concatenate([[0.0], np.cumsum(np.log1p(-np.clip(np.where(p < FLOOR, 0.0, p), 0, 1 - 1e-12)))])
     return 1.0 - np.exp(keep[offsets[1:]] - keep[offsets[:-1]])
 
 
@@ -276,7 +278,7 @@ def score_documents(docs: DataFrame, model: CrfModel) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for batch in batches:
-            for part in tx.pieces(batch, "text"):
+            for part in tx.pieces(batch, "text", 1 << 20):
                 scores, spans = score_texts(m, tx.text_column(part, "text"))
                 yield pa.RecordBatch.from_arrays(
                     [part.column("doc_id").cast(pa.int64()), pa.array(scores), pa.array([len(s) for s in spans], pa.int64()), pa.array(scores >= m.threshold),
@@ -284,7 +286,7 @@ def score_documents(docs: DataFrame, model: CrfModel) -> DataFrame:
                     schema=arrow,
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)
+    return docs.select("doc_id", "text").mapInArrow(tx.tidy(run), SCHEMA)
 
 
 def toxic_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -300,9 +302,9 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for batch in batches:
-            for part in tx.pieces(batch, "text"):
+            for part in tx.pieces(batch, "text", 1 << 20):
                 offsets, codes, distinct = tx.words(tx.text_column(part, "text"))
                 p, _, _ = marginals(m, emission(m, features(distinct))[codes], offsets)
                 yield part.filter(pa.array(doc_scores(p, offsets) < m.threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tx.tidy(run), docs.schema)
