@@ -32,6 +32,8 @@ from relvec.llm import textops as tx
 from relvec.session import stored
 
 BLOCK_TOKENS, PER_SHARD, SEED = 512, 256, 17
+#: Stands between two documents of a block, so that their words do not run together.
+SEPARATOR = "\n"
 #: Documents in a bucket of the running sum.
 BUCKET_DOCS = 20_000
 _SPACE = np.zeros(256, bool)
@@ -77,7 +79,7 @@ def _counted(docs: DataFrame) -> DataFrame:
 
     return (
         docs.select("doc_id", "source", "text").where("doc_id is not null and text is not null and text <> ''")
-        .mapInArrow(run, "doc_id long, source string, n long, bytes long")
+        .mapInArrow(tx.tidy(run), "doc_id long, source string, n long, bytes long")
     )
 
 
@@ -102,7 +104,7 @@ def block_pieces(docs: DataFrame, placed: DataFrame, block_tokens: int, carry: t
     order = lambda *more: Window.partitionBy("doc_id", "source", "bytes").orderBy(*more)
     text = docs.select("doc_id", "source", "text", *carry).where("doc_id is not null and text is not null and text <> ''").withColumn("bytes", F.octet_length("text"))
     spots = placed.groupBy(*key).agg(F.sort_array(F.collect_list("at")).alias("ats"))
-    s = spots.select(F.col("doc_id").alias("d2"), F.col("source").alias("s2"), F.col("bytes").alias("y2"), "ats")
+    s = spots.select(F.col("doc_id").alias("d2"), F.col("source").alias("s2"), F.col("bytes").alias("y2"), "ats").hint("merge")
     joined = text.join(s, (F.col("doc_id") == F.col("d2")) & F.col("source").eqNullSafe(F.col("s2")) & (F.col("bytes") == F.col("y2")))
     # repeated rows: one text takes each of their places, so equal rows are first made distinct
     repeated = F.size("ats") > 1
@@ -135,7 +137,7 @@ def block_pieces(docs: DataFrame, placed: DataFrame, block_tokens: int, carry: t
                         part.column("doc_id").take(rows), pa.array(piece, pa.string()), *[part.column(c).take(rows) for c in carry]]
                 yield pa.RecordBatch.from_arrays(cols, ["source", "block", "at", "n_tokens", "doc_id", "piece", *carry])
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(tx.tidy(run), schema)
 
 
 def permute(index: np.ndarray, n: np.ndarray, key: np.ndarray) -> np.ndarray:
@@ -219,7 +221,8 @@ def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, block_t
     if shards is None:
         shards = -(-int(sizes.agg(F.sum("blocks")).first()[0] or 0) // per_shard)
     placed = stored(stream_offsets(counted, n_docs, seed), "mix-offsets")
-    slots = draw_slots(sizes, weights if weights is not None else tempered(sizes), shards, per_shard, seed)
+    # written first: the size of generated rows is unknown to the planner, which would broadcast them
+    slots = stored(draw_slots(sizes, weights if weights is not None else tempered(sizes), shards, per_shard, seed), "mix-slots")
     parts = block_pieces(docs, placed, block_tokens, carry)
     blocks = parts.groupBy("source", "block").agg(F.sort_array(F.collect_list(F.struct("at", "doc_id", "n_tokens", "piece", *carry))).alias("p"))
     need = slots.groupBy("source", "block").agg(F.collect_list(F.struct("shard", "slot", "epoch")).alias("places"))
@@ -228,5 +231,5 @@ def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, block_t
     return (
         met.select("source", "block", "p", F.explode("places").alias("x"))
         .select("x.shard", "x.slot", "source", "x.epoch", "block", F.aggregate("p.n_tokens", F.lit(0), lambda s, v: s + v).alias("n_tokens"),
-                F.col("p.doc_id").alias("doc_ids"), F.concat_ws("", "p.piece").alias("text"), *[F.col("p")[0][c].alias(c) for c in carry])
+                F.col("p.doc_id").alias("doc_ids"), F.concat_ws(SEPARATOR, "p.piece").alias("text"), *[F.col("p")[0][c].alias(c) for c in carry])
     )
