@@ -197,9 +197,12 @@ def test_components_of_chains_and_stars(spark):
 
 
 def test_secret_models_held_out():
-    pair = secrets.fit(secrets.random_strings(3000, 1), secrets.ordinary_strings(["some ordinary words of a running text about things"], 6000, 2))
+    rng = random.Random(6)
+    parts = ["an", "er", "ing", "tion", "the", "ou", "re", "st", "en", "on", "al", "is", "com", "ve", "li"]
+    words = ["".join(rng.choices(parts, k=rng.randint(1, 4))) for _ in range(2000)]
+    pair = secrets.fit(secrets.random_strings(3000, 1), secrets.ordinary_strings([" ".join(words[:1000])], 6000, 2))
     good = secrets.score(pair, secrets.random_strings(1000, 91))
-    bad = secrets.score(pair, secrets.ordinary_strings(["other quite ordinary text with its usual words again"], 1000, 92))
+    bad = secrets.score(pair, secrets.ordinary_strings([" ".join(words[1000:])], 1000, 92))
     assert (good > pair.threshold).mean() > 0.97 and (bad <= pair.threshold).mean() > 0.98
 
 
@@ -265,6 +268,15 @@ def test_mix_equals_brute_force(spark, sf01):
     order = {r.doc_id: r.h for r in docs.select("doc_id", F.xxhash64(F.lit(mixing.SEED), "doc_id").alias("h")).collect()}
     buckets = {i: (h >> 17) % max(1, -(-docs.count() // mixing.BUCKET_DOCS)) for i, h in order.items()}
     streams, owners = {}, {}
+
+    def joined(s, a, z):
+        """Tokens a..z of a source, a separator where the document changes."""
+        out, last = "", None
+        for token, owner in zip(streams[s][a:z], owners[s][a:z]):
+            out += (mixing.SEPARATOR if last is not None and owner != last else "") + token
+            last = owner
+        return out
+
     for r in sorted(docs.collect(), key=lambda r: (buckets[r.doc_id], order[r.doc_id], r.doc_id)):
         body, rel, starts, per = mixing.token_starts(pa.array([r.text]))
         edges = [*starts, rel[1]]
@@ -284,7 +296,7 @@ def test_mix_equals_brute_force(spark, sf01):
                 epoch, place = divmod(i, n)
                 b = int(mixing.permute(np.array([place]), np.array([n]), np.array([mixing.source_key(s, epoch, mixing.SEED)]))[0])
                 ids = list(dict.fromkeys(owners[s][b * size : (b + 1) * size]))
-                want.append((epoch, b, "".join(streams[s][b * size : (b + 1) * size]), ids))
+                want.append((epoch, b, joined(s, b * size, (b + 1) * size), ids))
             begun[s] += c
             mine = [(r.epoch, r.block, r.text, r.doc_ids) for r in got if r.shard == shard and r.source == s]
             assert sorted(mine) == sorted(want)
