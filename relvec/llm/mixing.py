@@ -52,6 +52,9 @@ def token_starts(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, n
     begin = ~space
     begin[1:] &= space[:-1]
     rel = offs - offs[0]
+    # a row begins anew, whatever the row before it in the batch ended with
+    heads = rel[:-1][np.diff(rel) > 0]
+    begin[heads] = ~space[heads]
     # the first word of a row starts at the row's start, so that leading white space stays with it
     at = np.flatnonzero(begin)
     row = np.searchsorted(rel, at, side="right") - 1
