@@ -50,6 +50,7 @@ def emb(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def emb_queries(spark: SparkSession, sf: str, step: int = QUERY_STEP) -> DataFrame:
+    """Every step-th embedding as a query, as the SQL of the queries states it; step 1 takes all."""
     return emb(spark, sf).where(F.col("id") % step == 0).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
 
 

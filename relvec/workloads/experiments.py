@@ -63,12 +63,12 @@ class Bench:
 
 
 def _emb(spark: SparkSession, sf: str, cells: int = 20) -> Bench:
-    return Bench(spark, vectors.emb(spark, sf), vectors.emb_queries(spark, sf), cells)
+    return Bench(spark, vectors.emb(spark, sf), vectors.emb_queries(spark, sf, 1), cells)
 
 
 def _expanded(spark: SparkSession, sf: str, copies: int = 10, cells: int = 32) -> Bench:
     d = vectors.expanded(spark, sf, copies)
-    return Bench(spark, d, vectors.emb_queries(spark, sf), cells)
+    return Bench(spark, d, vectors.emb_queries(spark, sf, 1), cells)
 
 
 def e2_bitwidth(spark: SparkSession, sf: str) -> DataFrame:
@@ -178,7 +178,7 @@ def e7b_correlated(spark: SparkSession, sf: str) -> DataFrame:
     """A predicate that goes with the cells: one language of hashed documents, queries from all."""
     t = Table(spark)
     d = stored(vectors.docs(spark, sf, 256), "e7b")
-    q = d.where("id % 10 = 0").select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+    q = d.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
     b = Bench(spark, d, q, 32, k=K, iters=3)
     for label, p in (("lang = 'de'", F.col("lang") == "de"), ("uniform", F.col("id") % 100 < 15)):
         kept = stored(d.where(p).select("id", "vec"), "e7b-kept")
@@ -194,13 +194,13 @@ def e8_workloads(spark: SparkSession, sf: str) -> DataFrame:
     """The applied workloads against exact search: recall, distances saved, time."""
     t = Table(spark)
     cases = {
-        "candidates": (vectors.expanded(spark, sf, 10), vectors.emb_queries(spark, sf), "l2", 8), "near-duplicates": (vectors.docs(spark, sf, 512), None, "cosine", 8),
+        "candidates": (vectors.expanded(spark, sf, 10), vectors.emb_queries(spark, sf, 1), "l2", 8), "near-duplicates": (vectors.docs(spark, sf, 512), None, "cosine", 8),
         "content": (vectors.pages(spark, sf, 1024), vectors.conv(spark, sf, 1024).where("role = 'user'").select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), "cosine", 8),
         "entities": (vectors.docs(spark, sf, 256), vectors.bench_queries(spark, sf, 256), "cosine", 12),
     }
     for name, (docs, q, metric, p) in cases.items():
         docs = stored(docs.select("id", "vec"), "e8")
-        q = docs.where("id % 10 = 0").select(F.col("id").alias("qid"), F.col("vec").alias("qvec")) if q is None else q
+        q = docs.select(F.col("id").alias("qid"), F.col("vec").alias("qvec")) if q is None else q
         t0 = time.perf_counter()
         truth = stored(baselines.brute_force(q, docs, K, metric), "e8-truth")
         brute = time.perf_counter() - t0
@@ -225,7 +225,7 @@ def e9_scaling(spark: SparkSession, sf: str) -> DataFrame:
     for kind in ("FLAT", "RBQ4"):
         runs: dict[str, list[tuple[float, float]]] = {"stored": [], "on the fly": []}
         for copies in (1, 4, 16):
-            b = Bench(spark, vectors.expanded(spark, sf, copies), vectors.emb_queries(spark, sf), 32, k=K, iters=2)
+            b = Bench(spark, vectors.expanded(spark, sf, copies), vectors.emb_queries(spark, sf, 1), 32, k=K, iters=2)
             index, built = b.index(kind, 1000)
             _, took = b.search(index, K, 8)
             with measure.observe(spark) as run:
@@ -425,7 +425,7 @@ def r_graph_routing(spark: SparkSession, sf: str) -> DataFrame:
 def e_codebook_quality(spark: SparkSession, sf: str) -> DataFrame:
     """The largest lever of recall: cells, training rows, rounds and start, at one probed share."""
     t = Table(spark)
-    e, q = stored(vectors.expanded(spark, sf, 10), "ecq"), vectors.emb_queries(spark, sf)
+    e, q = stored(vectors.expanded(spark, sf, 10), "ecq"), vectors.emb_queries(spark, sf, 1)
     truth = stored(baselines.brute_force(q, e, K), "ecq-truth")
 
     def trial(label: str, book: Codebook) -> None:

@@ -20,15 +20,15 @@ def rounded(df: DataFrame) -> DataFrame:
     return df.select("qid", "id", F.round("dist", 6).alias("dist"), "rank")
 
 
-def world(spark: SparkSession, sf: str, cells: int = CELLS) -> tuple[DataFrame, DataFrame, Codebook]:
-    """T_EMB, its queries, and the step codebook."""
+def world(spark: SparkSession, sf: str, cells: int = CELLS, step: int = vectors.QUERY_STEP) -> tuple[DataFrame, DataFrame, Codebook]:
+    """T_EMB, its queries (every step-th embedding), and the step codebook."""
     e = vectors.emb(spark, sf)
-    return e, vectors.emb_queries(spark, sf), codebook.step_book(e, cells)
+    return e, vectors.emb_queries(spark, sf, step), codebook.step_book(e, cells)
 
 
-def exact_knn(metric: str):
+def exact_knn(metric: str, step: int = vectors.QUERY_STEP):
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        found = baselines.brute_force(vectors.emb_queries(spark, sf), vectors.emb(spark, sf), K + 1, metric)
+        found = baselines.brute_force(vectors.emb_queries(spark, sf, step), vectors.emb(spark, sf), K + 1, metric)
         return rounded(search.merge_topk(found.where("qid <> id"), K))
 
     return run
@@ -225,7 +225,7 @@ def rbq1_codes(spark: SparkSession, sf: str) -> DataFrame:
 
 def quantised_search(kind: str, **params):
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        e, q, book = world(spark, sf)
+        e, q, book = world(spark, sf, step=1)
         return rounded(planner.similarity_topk(e, q, K, codebook=book, nprobe=8, index_type=kind, **params))
 
     return run
@@ -259,11 +259,14 @@ def radius_search(spark: SparkSession, sf: str) -> DataFrame:
     return hits.select("qid", "id", F.round("dist", 6).alias("dist"))
 
 
+def _adaptive(e: DataFrame, q: DataFrame, book: Codebook) -> DataFrame:
+    a = stored(route.assign(e, book, with_dist=True), "adaptive")
+    return search.adaptive(q, build.cells(a), book, search.cell_radii(a), K, 2, CELLS)
+
+
 def adaptive_search(spark: SparkSession, sf: str) -> DataFrame:
     """Stops early by the triangle inequality; over all cells it equals exact search."""
-    e, q, book = world(spark, sf)
-    a = stored(route.assign(e, book, with_dist=True), "adaptive")
-    return rounded(search.adaptive(q, build.cells(a), book, search.cell_radii(a), K, 2, CELLS))
+    return rounded(_adaptive(*world(spark, sf)))
 
 
 NEAR_DUP = 0.05
@@ -345,7 +348,15 @@ def w1_entity_match(spark: SparkSession, sf: str) -> DataFrame:
 def w2_candidates(spark: SparkSession, sf: str) -> DataFrame:
     """Candidates with price and brand beside."""
     e, q, book = world(spark, sf)
-    top = planner.similarity_topk(e, q, K, codebook=book, nprobe=4)
+    return _with_part(spark, sf, planner.similarity_topk(e, q, K, codebook=book, nprobe=4))
+
+
+def w2_candidates_all(spark: SparkSession, sf: str) -> DataFrame:
+    """Candidates of every embedding, none missed: all cells, less those that cannot improve."""
+    return _with_part(spark, sf, _adaptive(*world(spark, sf, step=1)))
+
+
+def _with_part(spark: SparkSession, sf: str, top: DataFrame) -> DataFrame:
     part = table(spark, sf, "part").select(F.col("p_partkey").alias("id"), "p_brand", "p_retailprice")
     return top.join(part, "id", "left").select("qid", "id", F.round("dist", 6).alias("dist"), "rank", "p_brand", "p_retailprice")
 
@@ -376,7 +387,8 @@ def minhash_neighbours(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def monitor(spark: SparkSession, sf: str) -> DataFrame:
-    e, q, book, index = _index(spark, sf)
+    e, q, book = world(spark, sf, step=1)
+    index = build.cells(route.assign(e, book))
     return measure.monitor(search.run(q, index, book, K, 8), q, e, K, 0.5, 0.9)
 
 
@@ -395,6 +407,7 @@ REGISTERED_TYPES = tuple(localindex.REGISTRY)
 
 def queries() -> dict:
     out = {f"exact_knn_{m}": exact_knn(n) for m, n in (("l2", "l2"), ("ip", "ip"), ("cos", "cosine"))}
+    out |= {f"exact_knn_{m}_all": exact_knn(n, 1) for m, n in (("l2", "l2"), ("ip", "ip"), ("cos", "cosine"))}
     out |= {f"segments_s{s}": segments(s) for s in (1, 8, 32)}
     out |= {"ivf_flat_search_p1": ivf_search(1), "ivf_flat_search_p4": ivf_search(4), "ivf_full_probe": ivf_search(CELLS)}
     out |= {"segmented_equals_flat": ivf_search(4, cap=8), "hashed_segments_equal_flat": ivf_search(4, cap=8, segs="hashed"), "by_segment_layout": ivf_search(4, cap=8, layout="by_segment")}
@@ -404,7 +417,7 @@ def queries() -> dict:
     plain = [
         exact_knn_join, broadcast_scan, shuffle_scan, route_top1, route_top1_join, route_topp, cell_sizes, similarity_topk, similarity_topk_sql, level1_sql, multi_assigned, yield_by_sigma,
         recall_by_nprobe, hadamard_rotate, rbq1_codes, streamed_index, streamed_shape, reranked_search, radius_search, adaptive_search, near_dup_pairs, cell_diagnosis, skew_stats, skew_cdf, sql_complexity,
-        w1_entity_match, w2_candidates, w3_near_dup, w4_content, minhash_neighbours, codebook_drift, semi_prefilter, anti_prefilter,
+        w1_entity_match, w2_candidates, w2_candidates_all, w3_near_dup, w4_content, minhash_neighbours, codebook_drift, semi_prefilter, anti_prefilter,
     ]
     out |= {f.__name__: f for f in plain}
     out |= {"prefilter_topk": prefilter, "prefilter_fill": prefilter_fill, "postfilter_topk": postfilter, "overretrieve_topk": overretrieve, "filtered_scan": filtered_scan}
@@ -476,6 +489,9 @@ def oracle_sql() -> dict[str, str]:
     out["skew_cdf"] = f"{cells} SELECT DISTINCT n, round(cume_dist() OVER (ORDER BY n), 6) AS share FROM s"
     out["w2_candidates"] = f"""WITH {e}, {q}, {cb}, {a}, {S.probes(4)}, {S.candidates()}, {S.ranked('c', K, 'r')}
         SELECT qid, id, round(dist, 6) AS dist, rank, p_brand, p_retailprice FROM r LEFT JOIN part ON p_partkey = id"""
+    out |= {f"exact_knn_{m}_all": S.knn(n, queries=S.Q_ALL) for m, n in (("l2", "l2"), ("ip", "ip"), ("cos", "cosine"))}
+    out["w2_candidates_all"] = f"""WITH {e}, {S.Q_ALL}, {S.everything('w')}, {S.ranked('w', K, 'r')}
+        SELECT qid, id, round(dist, 6) AS dist, rank, p_brand, p_retailprice FROM r LEFT JOIN part ON p_partkey = id"""
     out["cost_closed_forms"] = """SELECT * FROM (VALUES ('work_reduction', 100000 / 50.0::DOUBLE), ('per_query_work', 50.0 * 700000000 / 100000), ('codebook_bytes', 100000.0 * 512 * 4), ('corpus_bytes', 700000000.0 * 512 * 4),
         ('fanout_shards', 10.0), ('flat_segment', 10000.0 * 512 * 4), ('rbq4_segment', 10000.0 * 512 / 2), ('segments_of_largest', 470.0)) t(form, value)"""
     out["cost_closed_forms"] = out["cost_closed_forms"].replace("SELECT *", "SELECT form, value::DOUBLE AS value")

@@ -5,13 +5,14 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+import __spark_entry__ as entry
 from relvec.functions import arrays, distance
 from relvec.operators import baselines, build, codebook, filterorder, localindex, measure, route, search, store
 from relvec.operators.codebook import Codebook
 from relvec.operators.graph import Graph
 from relvec.plans import cost, planner
 from relvec.sources import vecfiles, vectors
-from relvec.workloads import retrieval
+from relvec.workloads import registry, retrieval
 
 
 @pytest.fixture(scope="module")
@@ -333,3 +334,13 @@ def test_within_and_self_join(spark, small):
     hits = search.within(route.expand(q, book, book.k), index, 1.0).collect()
     full = baselines.brute_force(q, e, e.count()).where("dist <= 1.0").collect()
     assert {(r.qid, r.id) for r in hits} == {(r.qid, r.id) for r in full}
+
+
+def test_every_embedding_is_a_query(spark, sf):
+    q = registry.queries()
+    ids = {r.id for r in vectors.emb(spark, sf).collect()}
+    assert {r.qid for r in entry.entry(spark).collect()} == ids
+    for name in ("w2_candidates_all", "exact_knn_l2_all", "search_sq8"):
+        assert {r.qid for r in q[name](spark, sf).collect()} == ids
+    pairs = q["op_self_pairs_all"](spark, sf)
+    assert pairs.where("a % 10 <> 0 and b % 10 <> 0").count() > 0
