@@ -35,10 +35,10 @@ def _secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def _mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Blocks drawn to target weights; a block bears the doc_id and lang of the document that begins it."""
+    """Blocks drawn to target weights, one row for each document's piece of a drawn block, with that document's doc_id and lang."""
     ship(spark)
-    mixed = mixing.mix(docs.select(*COLUMNS), carry=("lang",))
-    return mixed.select(F.col("doc_ids")[0].alias("doc_id"), "text", "lang", "source", F.length("text").cast("long").alias("n_chars"))
+    mixed = mixing.mix_pieces(docs.select(*COLUMNS), carry=("lang",))
+    return mixed.select("doc_id", "text", "lang", "source", F.length("text").cast("long").alias("n_chars"))
 
 
 def _bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -212,27 +212,43 @@ def tempered(blocks: DataFrame, power: float = 0.7) -> dict[str | None, float]:
     return {r["source"]: float(r["tokens"]) ** power for r in blocks.collect()}
 
 
-def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, block_tokens: int = BLOCK_TOKENS, per_shard: int = PER_SHARD,
-        shards: int | None = None, seed: int = SEED, carry: tuple[str, ...] = ()) -> DataFrame:
-    """(shard, slot, source, epoch, block, n_tokens, doc_ids, text[, the first document's carried columns]).
-
-    shards: by default as many as hold all blocks once. weights: by default `tempered`.
-    """
+def _drawn(docs: DataFrame, weights: dict[str | None, float] | None, block_tokens: int, per_shard: int, shards: int | None, seed: int, carry: tuple[str, ...]) -> tuple[DataFrame, DataFrame]:
+    """The pieces of the blocks, and (s2, b2, places) of the blocks drawn."""
     counted = stored(_counted(docs), "mix-counts")
     n_docs = counted.count()
     sizes = stored(counted.groupBy("source").agg(F.sum("n").alias("tokens")).withColumn("blocks", F.ceil(F.col("tokens") / block_tokens).cast("long")), "mix-sizes")
+    weights = weights if weights is not None else tempered(sizes)
     if shards is None:
         shards = -(-int(sizes.agg(F.sum("blocks")).first()[0] or 0) // per_shard)
     placed = stored(stream_offsets(counted, n_docs, seed), "mix-offsets")
     # written first: the size of generated rows is unknown to the planner, which would broadcast them
-    slots = stored(draw_slots(sizes, weights if weights is not None else tempered(sizes), shards, per_shard, seed), "mix-slots")
-    parts = block_pieces(docs, placed, block_tokens, carry)
-    blocks = parts.groupBy("source", "block").agg(F.sort_array(F.collect_list(F.struct("at", "doc_id", "n_tokens", "piece", *carry))).alias("p"))
+    slots = stored(draw_slots(sizes, weights, shards, per_shard, seed), "mix-slots")
     need = slots.groupBy("source", "block").agg(F.collect_list(F.struct("shard", "slot", "epoch")).alias("places"))
-    need = need.select(F.col("source").alias("s2"), F.col("block").alias("b2"), "places")
+    return block_pieces(docs, placed, block_tokens, carry), need.select(F.col("source").alias("s2"), F.col("block").alias("b2"), "places")
+
+
+def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, block_tokens: int = BLOCK_TOKENS, per_shard: int = PER_SHARD,
+        shards: int | None = None, seed: int = SEED, carry: tuple[str, ...] = ()) -> DataFrame:
+    """(shard, slot, source, epoch, block, n_tokens, doc_ids, text[, the first document's carried columns]).
+
+    shards: by default as many as hold all blocks once. weights: by default `tempered`.
+    """
+    parts, need = _drawn(docs, weights, block_tokens, per_shard, shards, seed, carry)
+    blocks = parts.groupBy("source", "block").agg(F.sort_array(F.collect_list(F.struct("at", "doc_id", "n_tokens", "piece", *carry))).alias("p"))
     met = blocks.join(need, F.col("source").eqNullSafe(F.col("s2")) & (F.col("block") == F.col("b2")))
     return (
         met.select("source", "block", "p", F.explode("places").alias("x"))
         .select("x.shard", "x.slot", "source", "x.epoch", "block", F.aggregate("p.n_tokens", F.lit(0), lambda s, v: s + v).alias("n_tokens"),
                 F.col("p.doc_id").alias("doc_ids"), F.concat_ws(SEPARATOR, "p.piece").alias("text"), *[F.col("p")[0][c].alias(c) for c in carry])
     )
+
+
+def mix_pieces(docs: DataFrame, weights: dict[str | None, float] | None = None, block_tokens: int = BLOCK_TOKENS, per_shard: int = PER_SHARD,
+               shards: int | None = None, seed: int = SEED, carry: tuple[str, ...] = ()) -> DataFrame:
+    """(shard, slot, source, epoch, block, at, n_tokens, doc_id, text, carried columns): the drawn blocks of `mix`, a row for each
+    document's piece. Pieces of a slot in the order of `at` are the block; each keeps its own document's columns."""
+    parts, need = _drawn(docs, weights, block_tokens, per_shard, shards, seed, carry)
+    met = parts.join(need.hint("merge"), F.col("source").eqNullSafe(F.col("s2")) & (F.col("block") == F.col("b2")))
+    return met.select("source", "block", "at", "n_tokens", "doc_id", F.col("piece").alias("text"), *carry, F.explode("places").alias("x")).select(
+        "x.shard", "x.slot", "source", "x.epoch", "block", "at", "n_tokens", "doc_id", "text", *carry
+    )

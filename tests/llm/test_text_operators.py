@@ -8,6 +8,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from relvec.llm import bpe, components, mixing, secrets, simhash, textops, tokenbytes, toxicity
 from relvec.session import table
 
@@ -311,6 +312,29 @@ def test_mix_odd_rows(spark):
     assert {r.block for r in one} == set(range(17)) and sum(len(r.text.split()) for r in one if r.epoch == 0) == 16004
 
 
+def test_pieces_keep_every_document(spark, sf01):
+    docs = table(spark, sf01, "documents").where("doc_id < 300 and length(text) > 0")
+    kw = {"block_tokens": 128, "per_shard": 64, "shards": 40, "carry": ("lang",)}
+    rows = mixing.mix_pieces(docs, **kw).collect()
+    whole = {r.doc_id: r for r in docs.collect()}
+    assert {r.doc_id for r in rows} == set(whole)
+    assert all(r.lang == whole[r.doc_id].lang and r.source == whole[r.doc_id].source for r in rows)
+    blocks, texts = {}, {}
+    for r in sorted(rows, key=lambda r: (r.shard, r.slot, r.at)):
+        blocks.setdefault((r.shard, r.slot), []).append(r.text)
+        texts.setdefault(r.doc_id, {})[r.at] = r.text
+    assert all("".join(t for _, t in sorted(texts[i].items())) == whole[i].text for i in whole)
+    assert {k: mixing.SEPARATOR.join(v) for k, v in blocks.items()} == {(r.shard, r.slot): r.text for r in mixing.mix(docs, **kw).collect()}
+
+
+def test_pipeline_mixing_keeps_every_document(spark, sf01):
+    docs = table(spark, sf01, "documents").where("doc_id < 300 and length(text) > 0")
+    got = corpus_pipeline._mixing(spark, docs, sf01)
+    blocks = mixing.mix(docs).select(F.explode("doc_ids").alias("doc_id")).distinct()
+    assert {r.doc_id for r in got.select("doc_id").distinct().collect()} == {r.doc_id for r in blocks.collect()}
+    assert got.join(docs.select("doc_id", F.col("lang").alias("own")), "doc_id").where("not lang <=> own").count() == 0
+
+
 # BPE
 
 
