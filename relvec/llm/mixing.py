@@ -19,6 +19,7 @@ that weights name but that has no block gets no slots: weights are normalised ov
 
 from __future__ import annotations
 
+import math
 import zlib
 from collections.abc import Iterator
 
@@ -36,6 +37,8 @@ BLOCK_TOKENS, PER_SHARD, SEED = 512, 256, 17
 SEPARATOR = "\n"
 #: Documents in a bucket of the running sum.
 BUCKET_DOCS = 20_000
+#: Standard deviations by which the expected draws of a source exceed its blocks.
+MARGIN = 4
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 
@@ -212,6 +215,20 @@ def tempered(blocks: DataFrame, power: float = 0.7) -> dict[str | None, float]:
     return {r["source"]: float(r["tokens"]) ** power for r in blocks.collect()}
 
 
+def epoch_shards(blocks: DataFrame, weights: dict[str | None, float], per_shard: int) -> int:
+    """The least number of shards that draws every block of every weighted source at least once, but for about one source in 30,000."""
+    rows = [(int(r["blocks"]), weights.get(r["source"], 0)) for r in blocks.collect() if r["blocks"]]  # one row a source
+    rows = [(n, w) for n, w in rows if w > 0]
+    total = sum(w for _, w in rows)
+    most = 0
+    for n, w in rows:
+        p = w / total
+        # the draws of a source are binomial: their mean less MARGIN deviations must reach n
+        root = (MARGIN * math.sqrt(1 - p) + math.sqrt(MARGIN**2 * (1 - p) + 4 * n)) / 2
+        most = max(most, math.ceil((root**2 if p < 1 else n) / p / per_shard))
+    return most
+
+
 def _drawn(docs: DataFrame, weights: dict[str | None, float] | None, block_tokens: int, per_shard: int, shards: int | None, seed: int, carry: tuple[str, ...]) -> tuple[DataFrame, DataFrame]:
     """The pieces of the blocks, and (s2, b2, places) of the blocks drawn."""
     counted = stored(_counted(docs), "mix-counts")
@@ -219,7 +236,7 @@ def _drawn(docs: DataFrame, weights: dict[str | None, float] | None, block_token
     sizes = stored(counted.groupBy("source").agg(F.sum("n").alias("tokens")).withColumn("blocks", F.ceil(F.col("tokens") / block_tokens).cast("long")), "mix-sizes")
     weights = weights if weights is not None else tempered(sizes)
     if shards is None:
-        shards = -(-int(sizes.agg(F.sum("blocks")).first()[0] or 0) // per_shard)
+        shards = epoch_shards(sizes, weights, per_shard)
     placed = stored(stream_offsets(counted, n_docs, seed), "mix-offsets")
     # written first: the size of generated rows is unknown to the planner, which would broadcast them
     slots = stored(draw_slots(sizes, weights, shards, per_shard, seed), "mix-slots")
@@ -231,7 +248,7 @@ def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, block_t
         shards: int | None = None, seed: int = SEED, carry: tuple[str, ...] = ()) -> DataFrame:
     """(shard, slot, source, epoch, block, n_tokens, doc_ids, text[, the first document's carried columns]).
 
-    shards: by default as many as hold all blocks once. weights: by default `tempered`.
+    shards: by default `epoch_shards`, so that no block stays undrawn. weights: by default `tempered`.
     """
     parts, need = _drawn(docs, weights, block_tokens, per_shard, shards, seed, carry)
     blocks = parts.groupBy("source", "block").agg(F.sort_array(F.collect_list(F.struct("at", "doc_id", "n_tokens", "piece", *carry))).alias("p"))

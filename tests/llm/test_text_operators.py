@@ -335,6 +335,22 @@ def test_pipeline_mixing_keeps_every_document(spark, sf01):
     assert got.join(docs.select("doc_id", F.col("lang").alias("own")), "doc_id").where("not lang <=> own").count() == 0
 
 
+def test_default_shards_draw_every_block(spark):
+    rows = [(f"s{i}", 5000 if i == 0 else 600) for i in range(20)]
+    sizes = spark.createDataFrame([(s, n * 512, n) for s, n in rows], "source string, tokens long, blocks long")
+    weights = mixing.tempered(sizes)
+    shards = mixing.epoch_shards(sizes, weights, 64)
+    drawn = mixing.draw_slots(sizes, weights, shards, 64).groupBy("source").agg(F.count_distinct("block").alias("n"))
+    assert {r.source: r.n for r in drawn.collect()} == dict(rows)
+    assert mixing.epoch_shards(sizes.where("false"), {}, 64) == 0
+
+
+def test_mix_leaves_no_document_of_a_hot_source(spark):
+    docs = spark.range(400).select(F.col("id").alias("doc_id"), F.repeat(F.lit("word "), 40).alias("text"), F.when(F.col("id") < 200, "hot").otherwise(F.concat(F.lit("s"), F.col("id") % 19)).alias("source"))
+    got = mixing.mix(docs, block_tokens=16, per_shard=16)
+    assert got.select(F.explode("doc_ids")).distinct().count() == 400
+
+
 # BPE
 
 
