@@ -1,8 +1,9 @@
 """Secrets by two character Markov models.
 
-One first-order model is trained on random strings, one on ordinary identifiers, both from labelled samples; every
-run of secret-like characters in a text is scored by the log-likelihood ratio of the two. Counts are smoothed by
-adding ALPHA to each transition.
+One first-order model is trained on random strings, one on ordinary identifiers, both from labelled samples. In every
+run of secret-like characters of a text the segment with the highest log-likelihood ratio of the two is scored, so that
+a path or name joined to a secret does not outweigh it; the segment is widened to the letters and digits around it, and
+what lies left and right of it is searched again. Counts are smoothed by adding ALPHA to each transition.
 
 `labelled_samples` gives the default samples: seeded random strings over usual key alphabets, and the words of the
 benchmark passages and of a bounded number of labelled documents (as written, upper case, joined by underscores or
@@ -31,7 +32,8 @@ MIN_LENGTH = 20
 ALPHA = 0.5
 #: Bound on the labelled documents whose words join the ordinary sample.
 MAX_LABELLED = 1000
-RUN = re.compile(r"[A-Za-z0-9_\-+/=]{%d,}" % MIN_LENGTH)
+#: Lengths tried for the shortest run scored; the least one with this held-out accuracy is taken.
+SHORTEST, ACCURACY = 8, 0.95
 REDACTED = "[SECRET]"
 SCHEMA = "doc_id long, start int, end int, secret string, llr double"
 _CLASSES = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789_-+/="
@@ -43,11 +45,12 @@ _N = len(_CLASSES) + 1
 
 @dataclass
 class MarkovPair:
-    """Log-likelihood ratios: of the first character and of each transition; the cut is per run."""
+    """Log-likelihood ratios: of the first character and of each transition; the cut is per segment; runs under `least` are not scored."""
 
     first: np.ndarray
     step: np.ndarray
     threshold: float = 0.0
+    least: int = MIN_LENGTH
 
 
 def _counts(strings: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -61,17 +64,66 @@ def _counts(strings: list[str]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def fit(secret: list[str], ordinary: list[str]) -> MarkovPair:
-    """Train on four fifths of each sample; the cut halves the gap seen on the rest, and is never below 0."""
+    """Train on four fifths of each sample; the cut halves the gap of best segments seen on the rest, and is never below 0.
+    The least length is the shortest at which the rest, cut to it, is told apart well enough."""
     hold = lambda x, k: [s for i, s in enumerate(x) if (i % 5 == 4) == k]
     f1, s1 = _counts(hold(secret, False))
     f0, s0 = _counts(hold(ordinary, False))
     pair = MarkovPair(f1 - f0, s1 - s0)
-    good, bad = score(pair, hold(secret, True)), score(pair, hold(ordinary, True))
-    if len(good) and len(bad):
-        pair.threshold = max(0.0, float(np.quantile(bad, 0.9999) + np.quantile(good, 0.01)) / 2)
+    good, bad = hold(secret, True), hold(ordinary, True)
+    if good and bad:
+        pair.threshold = max(0.0, float(np.quantile(best_scores(pair, bad), 0.9999) + np.quantile(best_scores(pair, good), 0.01)) / 2)
+        for n in range(MIN_LENGTH - 1, SHORTEST - 1, -1):
+            found = np.mean(best_scores(pair, [s[:n] for s in good]) > pair.threshold)
+            passed = np.mean(best_scores(pair, [s[:n] for s in bad]) <= pair.threshold)
+            if (found + passed) / 2 < ACCURACY:
+                break
+            pair.least = n
     return pair
 
 
+def best_segment(pair: MarkovPair, text: str) -> tuple[int, int, float]:
+    """The segment (start, end, score) of highest log-likelihood ratio, in one pass over running sums; text is not empty."""
+    c = _CODE[np.frombuffer(text.encode("latin-1", "replace"), np.uint8)]
+    sums = np.concatenate([[0.0], np.cumsum(pair.step[c[:-1], c[1:]])])
+    gain = pair.first[c] - sums
+    total = sums + np.maximum.accumulate(gain)
+    end = int(np.argmax(total))
+    return int(np.argmax(gain[: end + 1])), end + 1, float(total[end])
+
+
+def best_scores(pair: MarkovPair, strings: list[str]) -> np.ndarray:
+    return np.array([best_segment(pair, s)[2] if s else 0.0 for s in strings])
+
+
+def bounds(pair: MarkovPair, strings: list[str]) -> np.ndarray:
+    """No segment of a string scores above this: its rises alone, after the best first character."""
+    high = MarkovPair(np.full(_N, pair.first.max()), np.maximum(pair.step, 0))
+    return score(high, strings)
+
+
+def segments(pair: MarkovPair, run: str, at: int = 0) -> list[tuple[int, int, float]]:
+    """Segments of a run over the threshold, widened to whole groups of letters and digits, in order; `at` is added to offsets."""
+    out, todo = [], [(0, len(run))]
+    while todo:
+        a, z = todo.pop()
+        if z - a < pair.least:
+            continue
+        i, j, s = best_segment(pair, run[a:z])
+        if s <= pair.threshold:
+            continue
+        i, j = a + i, a + j
+        while i > a and run[i - 1].isalnum() and run[i].isalnum():
+            i -= 1
+        while j < z and run[j].isalnum() and run[j - 1].isalnum():
+            j += 1
+        while j < z and run[j] == "=":
+            j += 1
+        out.append((at + i, at + j, s))
+        todo += [(a, i), (j, z)]
+    return sorted(out)
+
+
 def score(pair: MarkovPair, strings: list[str]) -> np.ndarray:
     """Log-likelihood ratio of each string, random against ordinary."""
     if not strings:
@@ -139,11 +191,12 @@ def train(samples: tuple[list[str], list[str]]) -> MarkovPair:
 
 def find(pair: MarkovPair, texts: list[str]) -> list[list[tuple[int, int, float]]]:
     """Spans over the threshold in each text."""
-    spots = [(i, m.start(), m.end(), m.group()) for i, t in enumerate(texts) for m in RUN.finditer(t)]
+    run = re.compile(r"[A-Za-z0-9_\-+/=]{%d,}" % pair.least)
+    spots = [(i, m.start(), m.group()) for i, t in enumerate(texts) for m in run.finditer(t)]
     out: list[list[tuple[int, int, float]]] = [[] for _ in texts]
-    for (i, a, b, _), s in zip(spots, score(pair, [x[3] for x in spots]), strict=True):
-        if s > pair.threshold:
-            out[i].append((a, b, float(s)))
+    for (i, a, r), most in zip(spots, bounds(pair, [x[2] for x in spots]), strict=True):
+        if most > pair.threshold:
+            out[i] += segments(pair, r, a)
     return out
 
 

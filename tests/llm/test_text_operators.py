@@ -230,6 +230,27 @@ def test_secret_scan_finds_tokens(spark, sf01):
     assert clean.where(F.length("text") != F.col("n_chars")).count() == docs.where(F.length("text") != F.col("n_chars")).count()
 
 
+def test_secrets_joined_to_paths_are_found(spark, sf01):
+    docs = table(spark, sf01, "documents")
+    pair = secrets.train(secrets.labelled_samples(docs, table(spark, sf01, "labels"), table(spark, sf01, "benchmark")))
+    rng = random.Random(8)
+    b62, hexa = secrets._CLASSES[:62], "0123456789abcdef"
+    for prefix in ("static/documents/archive/reports/quarterly/", "static/documents/archive/reports/quarterly/with/some/more/folders/below/", "customer_access_token_value="):
+        for chars, n in ((b62, 20), (hexa, 32), (hexa, 40), (b62, 40)):
+            keys = ["".join(rng.choices(chars, k=n)) for _ in range(300)]
+            got = secrets.find(pair, [f"see {prefix}{k} now" for k in keys])
+            start = 4 + len(prefix)
+            assert np.mean([any(a <= start and z >= start + n for a, z, _ in spans) for spans in got]) >= 0.9, (prefix, n)
+            assert not any(secrets.find(pair, [f"see {prefix}[SECRET] now"]))
+    assert pair.least < 20
+    short = secrets.find(pair, ["".join(rng.choices(b62, k=pair.least + 1)) for _ in range(300)])
+    assert np.mean([bool(x) for x in short]) >= 0.8
+    two = "a" + "".join(rng.choices(b62, k=32)) + "/documents/archive/reports/" + "".join(rng.choices(b62, k=32))
+    # a short stretch between two keys may go with them; neither key stays
+    inside = {i for a, z, _ in secrets.find(pair, [two])[0] for i in range(a, z)}
+    assert set(range(1, 33)) | set(range(len(two) - 32, len(two))) <= inside
+
+
 def test_secret_odd_rows(spark):
     docs = odd_docs(spark)
     pair = secrets.fit(secrets.random_strings(500), secrets.ordinary_strings(["word"], 500))
