@@ -50,7 +50,9 @@ def op8_simhash_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_toxic_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return toxicity.toxic_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    """Every document with its score, decision and offending offsets; only drop_toxic leaves documents out."""
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score_documents(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
 
 
 def op10_cover_topk(spark: SparkSession, sf_dir: str) -> DataFrame:

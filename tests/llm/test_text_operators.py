@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from relvec.llm import bpe, components, mixing, secrets, simhash, textops, tokenbytes, toxicity
+from relvec.llm import bpe, components, mixing, queries, secrets, simhash, textops, tokenbytes, toxicity
 from relvec.session import table
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -113,6 +113,15 @@ def test_toxicity_on_given_labels(spark, sf01):
     assert toxicity.drop_toxic(docs, labels).count() == docs.count() - len(got)
 
 
+def test_op9_scores_every_document(spark, sf01):
+    got = queries.op9_toxic_spans(spark, sf01).cache()
+    docs = table(spark, sf01, "documents")
+    assert sorted(r.doc_id for r in got.collect()) == sorted(r.doc_id for r in docs.collect())
+    rejected = {r.doc_id for r in got.where("rejected").collect()}
+    assert rejected == {r.doc_id for r in toxicity.toxic_documents(docs, table(spark, sf01, "labels")).collect()}
+    assert got.where("not rejected").count() > 0 and got.where("score is null").count() == 0
+
+
 def test_toxicity_odd_rows(spark):
     docs = odd_docs(spark)
     labels = spark.createDataFrame([(5, 1, 1), (2, None, None), (None, 1, 1), (4, 1, 0)], LABELS)
