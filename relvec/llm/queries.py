@@ -34,11 +34,13 @@ def op4_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_bpe_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return bpe.encode(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "token_ids")
+    """Tokens of every document, and whether their decoding is its text."""
+    encoded = bpe.encode(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return bpe.decode(encoded).select("doc_id", "token_ids", F.col("decoded").eqNullSafe(F.col("text")).alias("same"))
 
 
 def op6_token_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return tokenbytes.encode_binary(table(spark, sf_dir, "documents"))[0]
+    return tokenbytes.encode_checked(table(spark, sf_dir, "documents"))
 
 
 def op7_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

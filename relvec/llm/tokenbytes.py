@@ -125,8 +125,8 @@ def unpack(control: bytes, data: bytes, n: int) -> np.ndarray:
     return parts @ (np.int64(1) << (8 * steps)).astype(np.int64)
 
 
-def encode_binary(docs: DataFrame, vocabulary: str = VOCABULARY) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, n_tokens, control, data) of every document, and the rank table that decodes them."""
+def encode_binary(docs: DataFrame, vocabulary: str = VOCABULARY, keep_ids: bool = False) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, n_tokens, control, data[, ids]) of every document, and the rank table that decodes them."""
     size = tokenizer(vocabulary)[2]
     tokens = stored(token_table(docs, vocabulary), "token-ids")
     ranks = rank_table(tokens, size)
@@ -147,18 +147,24 @@ def encode_binary(docs: DataFrame, vocabulary: str = VOCABULARY) -> tuple[DataFr
                 c, d = pack(v)
                 n.append(len(v)), control.append(c), data.append(d)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(control, pa.binary()), pa.array(data, pa.binary())], ["doc_id", "n_tokens", "control", "data"]
+                [batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(control, pa.binary()), pa.array(data, pa.binary()), *([batch.column("ids")] if keep_ids else [])],
+                ["doc_id", "n_tokens", "control", "data", *(["ids"] if keep_ids else [])],
             )
 
-    return tokens.mapInArrow(run, "doc_id long, n_tokens long, control binary, data binary"), ranks
+    return tokens.mapInArrow(run, f"doc_id long, n_tokens long, control binary, data binary{', ids binary' if keep_ids else ''}"), ranks
 
 
-def decode_binary(encoded: DataFrame, ranks: DataFrame) -> DataFrame:
-    """(doc_id, token_ids) from the streams and the rank table."""
+def tokens_by_rank(ranks: DataFrame) -> np.ndarray:
     rows = ranks.collect()  # the vocabulary
     token_of = np.zeros(max((r["rank"] for r in rows), default=0) + 1, np.int32)
     for r in rows:
         token_of[r["rank"]] = r["token"]
+    return token_of
+
+
+def decode_binary(encoded: DataFrame, ranks: DataFrame) -> DataFrame:
+    """(doc_id, token_ids) from the streams and the rank table."""
+    token_of = tokens_by_rank(ranks)
     shared = encoded.sparkSession.sparkContext.broadcast(token_of)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -169,3 +175,26 @@ def decode_binary(encoded: DataFrame, ranks: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "token_ids"])
 
     return encoded.select("doc_id", "n_tokens", "control", "data").mapInArrow(run, "doc_id long, token_ids array<int>")
+
+
+def encode_checked(docs: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
+    """(doc_id, n_tokens, control, data, same, ranks): the streams of every document, decoded again and compared with its
+    token ids (`same`, null for null text), and one more row, the only one with `ranks`: the token of each rank."""
+    encoded, table = encode_binary(docs, vocabulary, keep_ids=True)
+    token_of = tokens_by_rank(table)
+    spark = docs.sparkSession
+    shared = spark.sparkContext.broadcast(token_of)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        back = shared.value
+        for batch in batches:
+            cols = [batch.column(c) for c in ("n_tokens", "control", "data", "ids")]
+            same = []
+            for n, c, d, x in zip(*cols, strict=True):
+                got = back[unpack(c.as_py(), d.as_py(), n.as_py())] if x.is_valid else None
+                same.append(None if got is None else bool(np.array_equal(got, np.frombuffer(x.as_buffer(), "<u2"))))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *cols[:3], pa.array(same, pa.bool_())], ["doc_id", "n_tokens", "control", "data", "same"])
+
+    rows = encoded.mapInArrow(run, "doc_id long, n_tokens long, control binary, data binary, same boolean")
+    last = spark.createDataFrame([(None, None, None, None, None, token_of.tolist())], "doc_id long, n_tokens long, control binary, data binary, same boolean, ranks array<int>")
+    return rows.withColumn("ranks", F.lit(None).cast("array<int>")).unionByName(last)

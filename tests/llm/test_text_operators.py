@@ -449,6 +449,24 @@ def test_binary_ids_round_trip_and_ranks(spark, sf):
     assert [r.token for r in ranks.orderBy("rank").collect()] == order
 
 
+def test_op5_and_op6_decode_what_they_encode(spark, sf):
+    docs = table(spark, sf, "documents")
+    five = queries.op5_bpe_tree(spark, sf).collect()
+    assert len(five) == docs.count() and all(r.same for r in five)
+    rows = queries.op6_token_bytes(spark, sf).collect()
+    (back,) = [np.array(r.ranks) for r in rows if r.ranks is not None]
+    coded = [r for r in rows if r.ranks is None]
+    assert len(coded) == docs.count() and all(r.same for r in coded)
+    enc = tokenbytes.tokenizer(tokenbytes.VOCABULARY)[0]
+    want = {r.doc_id: enc.encode_ordinary(r.text) for r in docs.collect()}
+    assert {r.doc_id: back[tokenbytes.unpack(r.control, r.data, r.n_tokens)].tolist() for r in coded} == want
+
+
+def test_op6_odd_rows(spark):
+    rows = tokenbytes.encode_checked(odd_docs(spark)).where("ranks is null").collect()
+    assert len(rows) == 8 and sum(r.same is None for r in rows) == 1 and all(r.same for r in rows if r.control is not None)
+
+
 def test_binary_ids_odd_rows(spark):
     docs = odd_docs(spark)
     encoded, ranks = tokenbytes.encode_binary(docs)
