@@ -137,14 +137,16 @@ def _pairs(ids: str):
     return F.flatten(each)
 
 
-def duplicate_edges(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
-    """(doc_id, kept_doc_id, distance): every document that has an earlier (least doc_id) near duplicate, and the one
-    document of its group that stays. Groups are the connected components of the verified pairs."""
+def _near(docs: DataFrame, max_distance: float, tables: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Signatures, (doc_id, rep) with the representative of each word set, and the verified pairs of representatives."""
     sigs = stored(signature_table(docs, tables), "simhash")
     reps = sigs.groupBy("whole").agg(F.min("doc_id").alias("rep"))
-    of = sigs.select("doc_id", "whole").distinct().join(reps, "whole")
+    of = sigs.select("doc_id", "whole").distinct().join(reps, "whole").select("doc_id", "rep")
     only = sigs.join(reps, "whole").where("doc_id = rep").dropDuplicates(["rep"]).select("rep", "prints")
-    pairs = stored(verified_pairs(only, max_distance, tables), "simhash-pairs")
+    return sigs, of, stored(verified_pairs(only, max_distance, tables), "simhash-pairs")
+
+
+def _star(sigs: DataFrame, of: DataFrame, pairs: DataFrame, tables: int) -> DataFrame:
     groups = link_components(pairs.select("a", "b"))
     kept = of.join(groups.withColumnRenamed("node", "rep"), "rep", "left").select(
         "doc_id", F.coalesce("component", "rep").alias("kept_doc_id")
@@ -155,6 +157,26 @@ def duplicate_edges(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables:
     return kept.join(mine, "doc_id").join(theirs, "kept_doc_id").select("doc_id", "kept_doc_id", distance("pa", "pb", tables).alias("distance"))
 
 
+def duplicate_edges(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
+    """(doc_id, kept_doc_id, distance): every document that has an earlier (least doc_id) near duplicate, and the one
+    document of its group that stays. Groups are the connected components of the verified pairs."""
+    return _star(*_near(docs, max_distance, tables), tables)
+
+
+def duplicate_pairs(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
+    """(kind, doc_id, kept_doc_id, distance, a, b, members). Rows of kind star are `duplicate_edges`; of kind pair the
+    verified pairs a < b of representatives, all within max_distance; of kind members, once for each representative a of
+    several documents, their doc_ids, which have one word set. The pairs of documents are those of the members."""
+    sigs, of, pairs = _near(docs, max_distance, tables)
+    none = lambda kind: F.lit(None).cast(kind)
+    columns = ("kind", "doc_id", "kept_doc_id", "distance", "a", "b", "members")
+    star = _star(sigs, of, pairs, tables).withColumns({"kind": F.lit("star"), "a": none("long"), "b": none("long"), "members": none("array<long>")})
+    found = pairs.withColumns({"kind": F.lit("pair"), "doc_id": none("long"), "kept_doc_id": none("long"), "members": none("array<long>")})
+    lists = of.groupBy(F.col("rep").alias("a")).agg(F.sort_array(F.collect_list("doc_id")).alias("members")).where(F.size("members") > 1)
+    lists = lists.withColumns({"kind": F.lit("members"), "doc_id": none("long"), "kept_doc_id": none("long"), "distance": none("double"), "b": none("long")})
+    return star.select(*columns).unionByName(found.select(*columns)).unionByName(lists.select(*columns))
+
+
 def drop_near_duplicates(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
     """The documents without those that have a kept near duplicate."""
     gone = duplicate_edges(docs, max_distance, tables).select("doc_id").distinct()

@@ -181,6 +181,20 @@ def test_simhash_recall_on_planted_copies(spark):
     assert left == {i for i, _ in rows} - set(edges)
 
 
+def test_simhash_reports_every_verified_pair(spark):
+    rows, _ = near_copies()
+    rows += [(len(rows), rows[0][1]), (len(rows) + 1, rows[1][1])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = simhash.duplicate_pairs(docs).collect()
+    star = {(r.doc_id, r.kept_doc_id) for r in got if r.kind == "star"}
+    assert star == {(r.doc_id, r.kept_doc_id) for r in simhash.duplicate_edges(docs).collect()}
+    pairs = {(r.a, r.b) for r in got if r.kind == "pair"}
+    assert all(r.distance <= simhash.MAX_DISTANCE for r in got if r.kind == "pair")
+    kept = {k for _, k in star}
+    assert any(a not in kept and b not in kept for a, b in pairs)
+    assert [len(rows) - 2, len(rows) - 1] == sorted(m for r in got if r.kind == "members" for m in r.members if m != r.a)
+
+
 def test_simhash_odd_rows(spark):
     docs = odd_docs(spark).unionByName(odd_docs(spark).where("doc_id = 4").withColumn("doc_id", F.lit(9).cast("long")))
     edges = [(r.doc_id, r.kept_doc_id) for r in simhash.duplicate_edges(docs).collect()]
