@@ -223,10 +223,30 @@ def rbq1_codes(spark: SparkSession, sf: str) -> DataFrame:
     return r.groupBy("id").agg(F.sum("b").alias("ones"), F.sum(F.col("b") * (F.col("pos") + 1)).alias("checksum"))
 
 
+#: Routing recall that a chosen probe count must reach on SAMPLE queries; above the 0.9 wanted, for what local indexes lose.
+ROUTED, SAMPLE = 0.95, 256
+
+
+def chosen_nprobe(queries: DataFrame, docs: DataFrame, book: Codebook, k: int, metric: str = "l2", selfless: bool = False) -> int:
+    """The least probe count whose cells hold ROUTED of the true neighbours of a sample of the queries."""
+    q = stored(queries.orderBy(F.xxhash64("qid"), "qid").limit(SAMPLE), "probe-sample")
+    truth = baselines.brute_force(q, docs, k + selfless, metric)
+    truth = stored(truth.where("qid <> id") if selfless else truth, "probe-truth")
+    met = truth.join(route.assign(docs, book).select("id", "cell_id"), "id").join(route.expand(q, book, book.k).select("qid", "cell_id", "probe_rank"), ["qid", "cell_id"])
+    found = {r["probe_rank"]: r["count"] for r in met.groupBy("probe_rank").count().collect()}
+    total, sofar = truth.count(), 0
+    for p in range(1, book.k + 1):
+        sofar += found.get(p, 0)
+        if sofar >= ROUTED * total:
+            return p
+    return book.k
+
+
 def quantised_search(kind: str, **params):
     def run(spark: SparkSession, sf: str) -> DataFrame:
         e, q, book = world(spark, sf, step=1)
-        return rounded(planner.similarity_topk(e, q, K, codebook=book, nprobe=8, index_type=kind, **params))
+        p = chosen_nprobe(q, e, book, K, selfless=True)
+        return rounded(planner.similarity_topk(e, q, K, codebook=book, nprobe=p, index_type=kind, **params))
 
     return run
 
