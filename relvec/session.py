@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -30,12 +31,17 @@ def get_session(app: str = "relvec", cores: int | str = "*", **conf: str) -> Spa
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that every executor can read: spark.checkpoint.dir, or a fresh one where unset (tests)."""
+    """The folder that every executor can read: spark.checkpoint.dir. A fresh one on this machine where unset, for a
+    session that runs in this process alone (tests); a cluster must name one."""
     sc = spark.sparkContext
     place = sc.getCheckpointDir()
     if place:
         return place
-    place = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="relvec-")
+    place = spark.conf.get("spark.checkpoint.dir", None)
+    if not place:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        place = tempfile.mkdtemp(prefix="relvec-")
     sc.setCheckpointDir(place)
     return sc.getCheckpointDir() or place
 
@@ -73,6 +79,12 @@ def ship(spark: SparkSession) -> None:
     _SHIPPED.add(sc.applicationId)
 
 
+def map_arrow(df: DataFrame, run, schema) -> DataFrame:
+    """df.mapInArrow for functions of this package, which workers receive first."""
+    ship(df.sparkSession)
+    return df.mapInArrow(run, schema)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One given Parquet table."""
     ship(spark)
