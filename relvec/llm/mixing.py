@@ -9,12 +9,14 @@
    keyed by seed, source and epoch, gives the block index. Each epoch thus uses every block of the source once.
 4. Join: slots meet blocks on (source, block index).
 
-Stream offsets come from a two-level running sum (within hash buckets of bounded expected size, then over buckets), so
-no task holds a whole source. Text is moved once, to its block.
+Positions come from a two-level running sum: hash buckets of a bounded expected size are summed first, then documents of a
+bucket are read in order behind a marker row that holds the bucket's first token number. No task holds a whole source, and
+text moves twice, to its bucket and to its block; the plan is the same at every size.
 
 Defined cases: rows with null or empty text or null doc_id give no tokens; a null source is a source of its own; rows
-that repeat a doc_id are documents of their own; empty tables give empty results; other columns are ignored. A source
-that weights name but that has no block gets no slots: weights are normalised over the sources that have blocks.
+that repeat a doc_id are documents of their own; empty tables give empty results; other columns are ignored, also those
+named like the ones made here. A very long document is cut into blocks like any other. A source that weights name but that
+has no block gets no slots: weights are normalised over the sources that have blocks.
 """
 
 from __future__ import annotations
@@ -24,8 +26,8 @@ import zlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -35,6 +37,8 @@ from relvec.session import stored
 BLOCK_TOKENS, PER_SHARD, SEED = 512, 256, 17
 #: Stands between two documents of a block, so that their words do not run together.
 SEPARATOR = "\n"
+#: Text that a Python worker cuts at a time.
+PIECE_BYTES = 1 << 20
 #: Documents in a bucket of the running sum.
 BUCKET_DOCS = 20_000
 #: Standard deviations by which the expected draws of a source exceed its blocks.
@@ -71,79 +75,86 @@ def token_starts(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, n
     return body, rel, starts, np.searchsorted(starts, rel)
 
 
-def _counted(docs: DataFrame) -> DataFrame:
-    """doc_id, source, token count, byte length: no text."""
+def source_text(source):
+    """A column that is never null and differs for each source, null included; `source_of` gives the source again."""
+    return F.when(source.isNull(), F.lit("n")).otherwise(F.concat(F.lit("s"), source))
+
+
+def source_of(key):
+    return F.when(key != "n", F.substring(key, 2, 1 << 30))
+
+
+def _usable(docs: DataFrame) -> DataFrame:
+    return docs.where("doc_id is not null and text is not null and text <> ''")
+
+
+def _order(seed: int):
+    return F.xxhash64(F.lit(seed), "doc_id")
+
+
+def _counted(docs: DataFrame, seed: int) -> DataFrame:
+    """(key, h, n): source key, order hash and token count of each document; no text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in tx.pieces(batch, "text", 8 << 20):
-                _, rel, _, per = token_starts(tx.text_column(part, "text"))
-                src = part.column("source").cast(pa.string())
-                yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id").cast(pa.int64()), src, pa.array(np.diff(per)), pa.array(np.diff(rel))], ["doc_id", "source", "n", "bytes"]
-                )
+            for part in tx.pieces(batch, "text", PIECE_BYTES):
+                _, _, _, per = token_starts(tx.text_column(part, "text"))
+                yield pa.RecordBatch.from_arrays([part.column("key"), part.column("h"), pa.array(np.diff(per))], ["key", "h", "n"])
 
-    return (
-        docs.select("doc_id", "source", "text").where("doc_id is not null and text is not null and text <> ''")
-        .mapInArrow(tx.tidy(run), "doc_id long, source string, n long, bytes long")
-    )
+    rows = _usable(docs).select(source_text(F.col("source")).alias("key"), _order(seed).alias("h"), "text")
+    return tx.map_arrow(rows, run, "key string, h long, n long")
 
 
-def stream_offsets(counted: DataFrame, n_docs: int, seed: int = SEED) -> DataFrame:
-    """The first token number of each document in its source's stream."""
-    buckets = max(1, -(-n_docs // BUCKET_DOCS))
-    c = counted.withColumn("h", F.xxhash64(F.lit(seed), "doc_id")).withColumn("bucket", F.pmod(F.shiftright("h", 17), F.lit(buckets)))
-    inside = Window.partitionBy("source", "bucket").orderBy("h", "doc_id", "bytes").rowsBetween(Window.unboundedPreceding, -1)
-    sums = c.groupBy("source", "bucket").agg(F.sum("n").alias("bn"))
-    before = sums.withColumn("base", F.coalesce(F.sum("bn").over(Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    placed = c.withColumn("within", F.coalesce(F.sum("n").over(inside), F.lit(0)))
-    placed = placed.withColumn("copy", F.row_number().over(Window.partitionBy("source", "bucket").orderBy("h", "doc_id", "bytes")))
-    b = before.select(F.col("source").alias("s2"), F.col("bucket").alias("b2"), "base")
-    return placed.join(b, F.col("source").eqNullSafe(F.col("s2")) & (F.col("bucket") == F.col("b2"))).select(
-        "doc_id", "source", "n", "bytes", "copy", (F.col("base") + F.col("within")).alias("at")
-    )
+def _bucket(buckets: int):
+    return F.pmod(F.shiftright("h", 17), F.lit(buckets))
+
+
+def bucket_starts(counted: DataFrame, buckets: int) -> DataFrame:
+    """(key, bucket, first): the first token number of each bucket in its source's stream."""
+    sums = counted.groupBy("key", _bucket(buckets).alias("bucket")).agg(F.sum("n").alias("n"))
+    before = Window.partitionBy("key").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
+    return sums.select("key", "bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("first"))
 
 
-def block_pieces(docs: DataFrame, placed: DataFrame, block_tokens: int, carry: tuple[str, ...] = ()) -> DataFrame:
-    """One row for each (document, block) overlap: source, block, at (first token), n_tokens, doc_id, piece, carried columns."""
-    key = ["doc_id", "source", "bytes"]
-    order = lambda *more: Window.partitionBy("doc_id", "source", "bytes").orderBy(*more)
-    text = docs.select("doc_id", "source", "text", *carry).where("doc_id is not null and text is not null and text <> ''").withColumn("bytes", F.octet_length("text"))
-    spots = placed.groupBy(*key).agg(F.sort_array(F.collect_list("at")).alias("ats"))
-    s = spots.select(F.col("doc_id").alias("d2"), F.col("source").alias("s2"), F.col("bytes").alias("y2"), "ats").hint("merge")
-    joined = text.join(s, (F.col("doc_id") == F.col("d2")) & F.col("source").eqNullSafe(F.col("s2")) & (F.col("bytes") == F.col("y2")))
-    # repeated rows: one text takes each of their places, so equal rows are first made distinct
-    repeated = F.size("ats") > 1
-    single = joined.where(~repeated).withColumn("at", F.col("ats")[0])
-    several = joined.where(repeated).withColumn("k", F.row_number().over(order("text"))).withColumn("at", F.element_at("ats", F.col("k"))).drop("k")
-    rows = single.unionByName(several).select("doc_id", "source", "text", "at", *carry)
+def block_pieces(docs: DataFrame, starts: DataFrame, buckets: int, block_tokens: int, seed: int = SEED, carry: tuple[str, ...] = ()) -> DataFrame:
+    """One row for each (document, block) overlap: key, block, at (first token), n_tokens, doc_id, piece, carried columns."""
     kinds = dict(docs.dtypes)
-    schema = f"source string, block long, at long, n_tokens int, doc_id long, piece string{''.join(f', {c} {kinds[c]}' for c in carry)}"
+    kept = [F.col(c).alias(f"c{i}") for i, c in enumerate(carry)]
+    text = _usable(docs).select(source_text(F.col("source")).alias("key"), _order(seed).alias("h"), F.lit(None).cast("long").alias("first"), F.col("doc_id").cast("long").alias("doc_id"), "text", *kept)
+    text = text.withColumn("bucket", _bucket(buckets))
+    marks = starts.select("key", F.lit(None).cast("long").alias("h"), "first", F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("string").alias("text"),
+                          *[F.lit(None).cast(kinds[c]).alias(f"c{i}") for i, c in enumerate(carry)], "bucket")
+    ties = [f"c{i}" for i, c in enumerate(carry) if not kinds[c].startswith("map")]
+    stream = text.unionByName(marks).repartition("key", "bucket").sortWithinPartitions("key", "bucket", F.col("first").asc_nulls_last(), "h", "doc_id", "text", *ties)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        state = 0  # the next token's number in the bucket being read
         for batch in batches:
-            for part in tx.pieces(batch, "text", 8 << 20):
-                body, rel, starts, per = token_starts(tx.text_column(part, "text"))
-                at = np.asarray(part.column("at"))
-                src, block, first, count, piece = [], [], [], [], []
-                for i in range(part.num_rows):
-                    n, a = int(per[i + 1] - per[i]), int(at[i])
-                    if not n:
-                        continue
-                    cuts = [0, *range(block_tokens - a % block_tokens, n, block_tokens), n]
-                    edge = [int(starts[per[i] + c]) if c < n else int(rel[i + 1]) for c in cuts]
-                    for c, d, e, f in zip(cuts, cuts[1:], edge, edge[1:], strict=False):
-                        src.append(i)
-                        block.append((a + c) // block_tokens)
-                        first.append(a + c)
-                        count.append(d - c)
-                        piece.append(body[e:f].tobytes().decode())
-                rows = pa.array(src, pa.int64())
-                cols = [part.column("source").cast(pa.string()).take(rows), pa.array(block, pa.int64()), pa.array(first, pa.int64()), pa.array(count, pa.int32()),
-                        part.column("doc_id").take(rows), pa.array(piece, pa.string()), *[part.column(c).take(rows) for c in carry]]
-                yield pa.RecordBatch.from_arrays(cols, ["source", "block", "at", "n_tokens", "doc_id", "piece", *carry])
-
-    return rows.mapInArrow(tx.tidy(run), schema)
+            for part in tx.pieces(batch, "text", PIECE_BYTES):
+                body, rel, begin, per = token_starts(tx.text_column(part, "text"))
+                n = np.diff(per)
+                before = np.cumsum(n) - n
+                mark = np.asarray(part.column("first").is_valid())
+                first = np.asarray(pc.fill_null(part.column("first"), 0))
+                # each row counts on from the last marker, or from the state where none came yet
+                last = np.maximum.accumulate(np.where(mark, np.arange(len(n)), -1))
+                at = np.where(last >= 0, first[last] - before[last], state) + before
+                state = int(at[-1] + n[-1])
+                row = np.repeat(np.arange(len(n)), n)
+                token = np.arange(len(row))
+                place = at[row] + token - per[row]
+                cut = np.flatnonzero((token == per[row]) | (place % block_tokens == 0))
+                if not len(cut):
+                    continue
+                # pieces follow one another without a gap: their bytes are the batch's text as it lies
+                edge = np.append(begin[cut], rel[-1]).astype(np.int64)
+                piece = pa.LargeStringArray.from_buffers(len(cut), pa.py_buffer(edge), pa.py_buffer(np.ascontiguousarray(body))).cast(pa.string())
+                rows = pa.array(row[cut])
+                cols = [part.column("key").take(rows), pa.array(place[cut] // block_tokens), pa.array(place[cut]), pa.array(np.diff(np.append(cut, len(row))).astype(np.int32)),
+                        part.column("doc_id").take(rows), piece, *[part.column(f"c{i}").take(rows) for i in range(len(carry))]]
+                yield pa.RecordBatch.from_arrays(cols, ["key", "block", "at", "n_tokens", "doc_id", "piece", *carry])
+
+    return tx.map_arrow(stream, run, f"key string, block long, at long, n_tokens int, doc_id long, piece string{''.join(f', {c} {kinds[c]}' for c in carry)}")
 
 
 def permute(index: np.ndarray, n: np.ndarray, key: np.ndarray) -> np.ndarray:
@@ -166,48 +177,48 @@ def source_key(source: str | None, epoch: int, seed: int) -> int:
 
 
 def draw_slots(blocks: DataFrame, weights: dict[str | None, float], shards: int, per_shard: int, seed: int = SEED) -> DataFrame:
-    """(shard, slot, source, epoch, block) from the block counts (source, blocks) and normalised target weights."""
+    """(shard, slot, source, epoch, block) from the block counts (source, blocks) and normalised target weights. Only
+    sources that a shard really draws make rows, at most per_shard of them."""
     spark = blocks.sparkSession
-    sizes = {r["source"]: int(r["blocks"]) for r in blocks.collect() if r["blocks"]}  # one row a source
+    sizes = {r["source"]: int(r["blocks"]) for r in blocks.select("source", "blocks").collect() if r["blocks"]}  # one row a source
     live = sorted((s for s in sizes if weights.get(s, 0) > 0), key=lambda s: (s is None, s or ""))
     total = sum(weights[s] for s in live)
-    schema = "shard long, slot long, source string, epoch long, block long"
     if not live or not total:
-        return spark.createDataFrame([], schema)
+        return spark.createDataFrame([], "shard long, slot long, source string, epoch long, block long")
     p = np.array([weights[s] / total for s in live])
     n = np.array([sizes[s] for s in live])
 
-    def counts(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            got = [np.random.default_rng([seed, int(s)]).multinomial(per_shard, p) for s in f["id"]]
-            yield pd.DataFrame({"shard": np.repeat(f["id"].to_numpy(), len(live)), "k": np.tile(np.arange(len(live)), len(f)), "c": np.concatenate(got) if got else []})
-
-    drawn = spark.range(shards).mapInPandas(counts, "shard long, k int, c long")
-    bucket = F.expr("shard div 4096")
-    per = drawn.groupBy("k", bucket.alias("g")).agg(F.sum("c").alias("gc"))
-    base = per.withColumn("base", F.coalesce(F.sum("gc").over(Window.partitionBy("k").orderBy("g").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("gc")
+    def counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for s in batch.column("id").to_pylist():
+                got = np.random.default_rng([seed, s]).multinomial(per_shard, p)
+                k = np.flatnonzero(got)
+                c = got[k]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(k), s)), pa.array(k.astype(np.int32)), pa.array(c), pa.array(np.cumsum(c) - c)], ["shard", "k", "c", "slot0"])
+
+    drawn = tx.map_arrow(spark.range(shards), counts, "shard long, k int, c long, slot0 long").withColumn("g", F.expr("shard div 4096"))
+    per = drawn.groupBy("k", "g").agg(F.sum("c").alias("gc"))
+    base = per.select("k", "g", F.coalesce(F.sum("gc").over(Window.partitionBy("k").orderBy("g").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base"))
     run = Window.partitionBy("k", "g").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
-    begun = drawn.withColumn("g", bucket).withColumn("b", F.coalesce(F.sum("c").over(run), F.lit(0))).join(base, ["k", "g"])
-    within = Window.partitionBy("shard").orderBy("k").rowsBetween(Window.unboundedPreceding, -1)
-    begun = begun.withColumn("slot0", F.coalesce(F.sum("c").over(within), F.lit(0)))
-
-    def expand(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            f = f[f["c"] > 0]
-            c = f["c"].to_numpy()
+    begun = drawn.withColumn("b", F.coalesce(F.sum("c").over(run), F.lit(0))).join(base.hint("merge"), ["k", "g"])
+
+    def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = pa.array(live, pa.string())
+        for batch in batches:
+            k, c, at, shard, slot = (np.asarray(batch.column(x)) for x in ("k", "c", "at", "shard", "slot0"))
             inside = np.arange(c.sum()) - np.repeat(np.cumsum(c) - c, c)
-            k = np.repeat(f["k"].to_numpy(), c)
-            i = np.repeat((f["base"] + f["b"]).to_numpy(), c) + inside
+            k, shard, i = np.repeat(k, c), np.repeat(shard, c), np.repeat(at, c) + inside
+            if not len(k):
+                continue
             epoch, place = i // n[k], i % n[k]
             pairs, back = np.unique(np.stack([k, epoch]), axis=1, return_inverse=True)
-            keys = np.array([source_key(live[int(a)], int(e), seed) for a, e in pairs.T], np.uint64)[back.ravel()] if len(k) else np.zeros(0, np.uint64)
+            keys = np.array([source_key(live[int(a)], int(e), seed) for a, e in pairs.T], np.uint64)[back.ravel()]
             # slots of a shard are shuffled too, so that its sources interleave
-            shard, slot = np.repeat(f["shard"].to_numpy(), c), np.repeat(f["slot0"].to_numpy(), c) + inside
-            slot = permute(slot, np.full(len(slot), per_shard), shard.astype(np.uint64) + np.uint64(seed)) if len(k) else slot
-            names = np.array(live, object)
-            yield pd.DataFrame({"shard": shard, "slot": slot, "source": names[k] if len(k) else [], "epoch": epoch, "block": permute(place, n[k], keys)})
+            slot = permute(np.repeat(slot, c) + inside, np.full(len(k), per_shard), shard.astype(np.uint64) + np.uint64(seed))
+            yield pa.RecordBatch.from_arrays([pa.array(shard), pa.array(slot), names.take(pa.array(k)), pa.array(epoch), pa.array(permute(place, n[k], keys))], ["shard", "slot", "source", "epoch", "block"])
 
-    return begun.select("shard", "k", "c", "b", "base", "slot0").mapInPandas(expand, schema)
+    rows = begun.select("shard", "k", "c", (F.col("base") + F.col("b")).alias("at"), "slot0")
+    return tx.map_arrow(rows, expand, "shard long, slot long, source string, epoch long, block long")
 
 
 def tempered(blocks: DataFrame, power: float = 0.7) -> dict[str | None, float]:
@@ -230,18 +241,18 @@ def epoch_shards(blocks: DataFrame, weights: dict[str | None, float], per_shard:
 
 
 def _drawn(docs: DataFrame, weights: dict[str | None, float] | None, block_tokens: int, per_shard: int, shards: int | None, seed: int, carry: tuple[str, ...]) -> tuple[DataFrame, DataFrame]:
-    """The pieces of the blocks, and (s2, b2, places) of the blocks drawn."""
-    counted = stored(_counted(docs), "mix-counts")
-    n_docs = counted.count()
-    sizes = stored(counted.groupBy("source").agg(F.sum("n").alias("tokens")).withColumn("blocks", F.ceil(F.col("tokens") / block_tokens).cast("long")), "mix-sizes")
+    """The pieces of the blocks, and (key, block, places) of the blocks drawn."""
+    counted = stored(_counted(docs, seed), "mix-counts")
+    sizes = counted.groupBy("key").agg(F.sum("n").alias("tokens"), F.count("*").alias("docs")).withColumn("blocks", F.ceil(F.col("tokens") / block_tokens).cast("long"))
+    sizes = stored(sizes.select(source_of(F.col("key")).alias("source"), "tokens", "docs", "blocks"), "mix-sizes")
+    buckets = max(1, -(-(sizes.agg(F.sum("docs")).first()[0] or 0) // BUCKET_DOCS))
     weights = weights if weights is not None else tempered(sizes)
     if shards is None:
         shards = epoch_shards(sizes, weights, per_shard)
-    placed = stored(stream_offsets(counted, n_docs, seed), "mix-offsets")
-    # written first: the size of generated rows is unknown to the planner, which would broadcast them
     slots = stored(draw_slots(sizes, weights, shards, per_shard, seed), "mix-slots")
-    need = slots.groupBy("source", "block").agg(F.collect_list(F.struct("shard", "slot", "epoch")).alias("places"))
-    return block_pieces(docs, placed, block_tokens, carry), need.select(F.col("source").alias("s2"), F.col("block").alias("b2"), "places")
+    need = slots.groupBy(source_text(F.col("source")).alias("key"), "block").agg(F.collect_list(F.struct("shard", "slot", "epoch")).alias("places"))
+    # merge at every size: the planner would broadcast small inputs and shuffle large ones
+    return block_pieces(docs, bucket_starts(counted, buckets), buckets, block_tokens, seed, carry), need.hint("merge")
 
 
 def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, block_tokens: int = BLOCK_TOKENS, per_shard: int = PER_SHARD,
@@ -251,10 +262,11 @@ def mix(docs: DataFrame, weights: dict[str | None, float] | None = None, block_t
     shards: by default `epoch_shards`, so that no block stays undrawn. weights: by default `tempered`.
     """
     parts, need = _drawn(docs, weights, block_tokens, per_shard, shards, seed, carry)
-    blocks = parts.groupBy("source", "block").agg(F.sort_array(F.collect_list(F.struct("at", "doc_id", "n_tokens", "piece", *carry))).alias("p"))
-    met = blocks.join(need, F.col("source").eqNullSafe(F.col("s2")) & (F.col("block") == F.col("b2")))
+    # the join finds the blocks where the grouping has put them
+    blocks = parts.groupBy("key", "block").agg(F.sort_array(F.collect_list(F.struct("at", "doc_id", "n_tokens", "piece", *carry))).alias("p"))
+    met = blocks.join(need, ["key", "block"])
     return (
-        met.select("source", "block", "p", F.explode("places").alias("x"))
+        met.select(source_of(F.col("key")).alias("source"), "block", "p", F.explode("places").alias("x"))
         .select("x.shard", "x.slot", "source", "x.epoch", "block", F.aggregate("p.n_tokens", F.lit(0), lambda s, v: s + v).alias("n_tokens"),
                 F.col("p.doc_id").alias("doc_ids"), F.concat_ws(SEPARATOR, "p.piece").alias("text"), *[F.col("p")[0][c].alias(c) for c in carry])
     )
@@ -265,7 +277,7 @@ def mix_pieces(docs: DataFrame, weights: dict[str | None, float] | None = None,
     """(shard, slot, source, epoch, block, at, n_tokens, doc_id, text, carried columns): the drawn blocks of `mix`, a row for each
     document's piece. Pieces of a slot in the order of `at` are the block; each keeps its own document's columns."""
     parts, need = _drawn(docs, weights, block_tokens, per_shard, shards, seed, carry)
-    met = parts.join(need.hint("merge"), F.col("source").eqNullSafe(F.col("s2")) & (F.col("block") == F.col("b2")))
-    return met.select("source", "block", "at", "n_tokens", "doc_id", F.col("piece").alias("text"), *carry, F.explode("places").alias("x")).select(
+    met = parts.join(need, ["key", "block"])
+    return met.select(source_of(F.col("key")).alias("source"), "block", "at", "n_tokens", "doc_id", F.col("piece").alias("text"), *carry, F.explode("places").alias("x")).select(
         "x.shard", "x.slot", "source", "x.epoch", "block", "at", "n_tokens", "doc_id", "text", *carry
     )

@@ -12,6 +12,9 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import DataFrame
+
+from relvec import session
 
 PUNCT = ".,;:!?|\"'%$#&*()[]{}=-<>/\\_`~^+@…«»“”‘’¿¡"
 _P = np.uint64(0x9E3779B97F4A7C15)
@@ -34,6 +37,11 @@ def tidy(run):
     return wrapped
 
 
+def map_arrow(df: DataFrame, run, schema) -> DataFrame:
+    """mapInArrow with the package shipped and memory given back."""
+    return session.map_arrow(df, tidy(run), schema)
+
+
 def text_column(batch: pa.RecordBatch, name: str) -> pa.Array:
     col = batch.column(name)
     if pa.types.is_null(col.type):
@@ -93,13 +101,45 @@ def rolling(matrix: np.ndarray, lengths: np.ndarray, cuts: tuple[int, ...]) -> d
     return out
 
 
-def word_hash(strings: pa.Array, width: int = 40) -> np.ndarray:
-    """A 64-bit hash of each string: its first width and last 8 bytes and its length."""
-    head, lengths = byte_matrix(strings, width)
-    tail, _ = byte_matrix(strings, 8, from_end=True)
-    h = rolling(head, lengths, (width,))[width]
-    t = rolling(tail, lengths, (8,))[8]
-    return mix(h ^ (t * _P) ^ (lengths.astype(np.uint64) << np.uint64(52)))
+_CHUNK = 1 << 16
+_BYTES = mix(np.arange(1, 257, dtype=np.uint64) * _P)
+
+
+def _powers(base: int, n: int) -> np.ndarray:
+    out = np.full(n, base, np.uint64)
+    out[0] = 1
+    return np.multiply.accumulate(out)
+
+
+_BASE = int(_P)
+_INVERSE = pow(_BASE, -1, 1 << 64)
+_UP, _DOWN = _powers(_BASE, _CHUNK), _powers(_INVERSE, _CHUNK)
+
+
+def word_hash(strings: pa.Array) -> np.ndarray:
+    """A 64-bit hash of each string over all its bytes: differences of one running polynomial sum, divided by the power at
+    the string's start. Done in chunks, so that a string of any length takes little memory."""
+    strings = strings.cast(pa.large_binary())
+    n = len(strings)
+    offs = np.frombuffer(strings.buffers()[1], np.int64)[strings.offset : strings.offset + n + 1] if n else np.zeros(1, np.int64)
+    rel = offs - offs[0]
+    buf = strings.buffers()[2] if n else None
+    data = np.frombuffer(buf, np.uint8)[offs[0] : offs[-1]] if buf is not None else np.zeros(0, np.uint8)
+    sums = np.zeros(n + 1, np.uint64)
+    total = np.uint64(0)
+    chunks = len(data) // _CHUNK + 1
+    scale, back = _powers(pow(_BASE, _CHUNK, 1 << 64), chunks), _powers(pow(_INVERSE, _CHUNK, 1 << 64), chunks)
+    for c in range(chunks):
+        part = data[c * _CHUNK : (c + 1) * _CHUNK]
+        if not len(part):
+            break
+        run = np.cumsum(_BYTES[part] * _UP[: len(part)], dtype=np.uint64) * scale[c] + total
+        lo, hi = np.searchsorted(rel, [c * _CHUNK + 1, c * _CHUNK + len(part) + 1])
+        sums[lo:hi] = run[rel[lo:hi] - c * _CHUNK - 1]
+        total = run[-1]
+    start = rel[:-1]
+    h = (sums[1:] - sums[:-1]) * _DOWN[start % _CHUNK] * back[start // _CHUNK]
+    return mix(h ^ mix(np.diff(rel).astype(np.uint64)))
 
 
 def words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:

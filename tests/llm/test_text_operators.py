@@ -303,7 +303,7 @@ def test_permutation_is_one():
 
 
 def test_mix_equals_brute_force(spark, sf01):
-    docs = table(spark, sf01, "documents").where("doc_id < 300")
+    docs = table(spark, sf01, "documents")
     weights = {f"src{i}": float(i + 1) for i in range(20)} | {None: 1.0, "absent": 3.0}
     docs = docs.withColumn("source", F.when(F.col("doc_id") % 17 != 0, F.col("source")))
     size, per_shard, shards = 128, 64, 9
@@ -387,6 +387,7 @@ def test_default_shards_draw_every_block(spark):
     drawn = mixing.draw_slots(sizes, weights, shards, 64).groupBy("source").agg(F.count_distinct("block").alias("n"))
     assert {r.source: r.n for r in drawn.collect()} == dict(rows)
     assert mixing.epoch_shards(sizes.where("false"), {}, 64) == 0
+    assert mixing.draw_slots(sizes.where("false"), {}, 4, 64).count() == 0
 
 
 def test_mix_leaves_no_document_of_a_hot_source(spark):
