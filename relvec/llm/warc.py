@@ -2,8 +2,9 @@
 
 Records of a capture name each other through concurrent-to identifiers, in any direction and over any number of
 steps (metadata may name the request, which names the response). Records are linked by the least rank (response,
-request, metadata, other; then the record id) reachable over these links. Linking runs on identifiers alone; payloads
-move once, when the linked rows are gathered.
+request, metadata, other; then a 16-byte digest of the record id) reachable over these links. Linking runs on digests
+alone; payloads move to their record's digest, where repeats are dropped, and to their capture. A capture is named by its
+record of least (rank, record id).
 
 Input columns: record_id, record_type, concurrent_to (array of ids), target_uri, record_date, headers (map), payload
 (binary). Output: capture_id, target_uri, capture_date, n_records, and arrays response, request, metadata and other of
@@ -61,22 +62,27 @@ def _rank(kind: str = "record_type"):
     return out
 
 
+def _digest(column):
+    """16 bytes in the place of an id of any length."""
+    return F.unhex(F.md5(column))
+
+
 def capture_keys(records: DataFrame) -> DataFrame:
-    """(record_id, capture_id), found on identifiers alone: the least (rank, id) is passed along links until nothing changes."""
-    ids = records.select("record_id", F.struct(_rank().alias("r"), F.col("record_id").alias("i")).alias("best")).where("record_id is not null")
-    now = stored(ids.groupBy("record_id").agg(F.min("best").alias("best")), "warc-ids")
-    links = records.where("record_id is not null").select(F.col("record_id").alias("a"), F.explode("concurrent_to").alias("b")).where("b is not null and a <> b")
-    known = links.join(now.select(F.col("record_id").alias("b")), "b", "left_semi")
+    """(h, c): the digest of each record id and that of its capture, found on digests alone: the least (rank, digest) is
+    passed along links until nothing changes."""
+    ids = records.where("record_id is not null").select(_digest("record_id").alias("h"), _rank().cast("byte").alias("r"))
+    now = stored(ids.groupBy("h").agg(F.min("r").alias("r")).select("h", F.struct("r", F.col("h").alias("i")).alias("best")), "warc-ids")
+    links = records.where("record_id is not null").select("record_id", F.explode("concurrent_to").alias("to")).where("to is not null and record_id <> to")
+    links = links.select(_digest("record_id").alias("a"), _digest("to").alias("b"))
+    known = links.join(now.select(F.col("h").alias("b")), "b", "left_semi")
     edges = stored(known.select("a", "b").unionByName(known.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "warc-links")
     while True:
-        heard = edges.join(now.select(F.col("record_id").alias("b"), "best"), "b").groupBy("a").agg(F.min("best").alias("heard"))
-        step = now.join(heard.withColumnRenamed("a", "record_id"), "record_id", "left").select(
-            "record_id", F.least("best", "heard").alias("best"), (F.col("heard") < F.col("best")).alias("moved")
-        )
+        heard = edges.join(now.select(F.col("h").alias("b"), "best"), "b").groupBy("a").agg(F.min("best").alias("heard"))
+        step = now.join(heard.withColumnRenamed("a", "h"), "h", "left").select("h", F.least("best", "heard").alias("best"), (F.col("heard") < F.col("best")).alias("moved"))
         step = stored(step, "warc-step")
         now = step.drop("moved")
         if step.where("moved").limit(1).count() == 0:
-            return now.select("record_id", F.col("best.i").alias("capture_id"))
+            return now.select("h", F.col("best.i").alias("c"))
 
 
 def assemble(records: DataFrame) -> DataFrame:
@@ -84,17 +90,17 @@ def assemble(records: DataFrame) -> DataFrame:
     rows = records.select(*FIELDS)
     keys = capture_keys(rows)
     entry = F.struct("record_date", "record_id", "record_type", "target_uri", "headers", "payload", "concurrent_to")
-    # a response usually is its capture's key: its payload moves once, to its key; the light records follow it there
     whole = F.struct(*[F.col(c) for c in FIELDS])
     light = F.struct("record_date", F.xxhash64("payload").alias("h"))
-    once = rows.where("record_id is not null").groupBy("record_id").agg(F.min_by(whole, light).alias("x"))
-    own = once.join(keys, "record_id").select("capture_id", "x.*")
+    once = rows.where("record_id is not null").groupBy(_digest("record_id").alias("h")).agg(F.min_by(whole, light).alias("x"))
+    own = once.join(keys.hint("merge"), "h").select("c", "x.*")
     nameless = rows.where("record_id is null").withColumn("to", F.explode("concurrent_to"))
-    adopted = nameless.join(keys.withColumnRenamed("record_id", "to"), "to").select("capture_id", *FIELDS)
-    linked = own.unionByName(adopted).select("capture_id", _rank().alias("kind"), entry.alias("e"))
+    adopted = nameless.withColumn("h", _digest("to")).join(keys, "h").select("c", *FIELDS)
+    linked = own.unionByName(adopted).select("c", _rank().alias("kind"), entry.alias("e"))
     lists = [F.sort_array(F.collect_list(F.when(F.col("kind") == i, F.struct(F.col("e.record_date"), F.col("e.record_id"), F.col("e.target_uri"), F.col("e.concurrent_to"), F.map_entries("e.headers").alias("h"), F.col("e.payload"))))).alias(t)
              for i, t in enumerate([*TYPES, "other"])]
-    got = linked.groupBy("capture_id").agg(F.count("*").alias("n_records"), *lists)
+    named = F.when(F.col("e.record_id").isNotNull(), F.struct("kind", F.col("e.record_id").alias("i")))
+    got = linked.groupBy("c").agg(F.min(named).alias("first"), F.count("*").alias("n_records"), *lists).withColumn("capture_id", F.col("first.i"))
 
     def plain(name: str):
         return F.transform(
