@@ -24,17 +24,19 @@ from pyspark.sql import functions as F
 
 from relvec.session import stored
 
-PER_ROOT = 1
+PER_ROOT = 2
 TEMPLATE = ("<|", "|>\n", "\n")
 
 
 def messages_of_conversations(conversations: DataFrame) -> DataFrame:
-    """Reply-tree rows of (conv_id, turn, role, text): turn t answers the turn before it; the score of an assistant's
-    message is its number of characters, other messages have none."""
-    key = F.concat_ws(":", F.lpad(F.col("conv_id").cast("string"), 12, "0"), F.lpad(F.col("turn").cast("string"), 8, "0"))
-    before = F.concat_ws(":", F.lpad(F.col("conv_id").cast("string"), 12, "0"), F.lpad((F.col("turn") - 1).cast("string"), 8, "0"))
+    """Reply-tree rows of (conv_id, turn, role, text). An odd turn answers the turn before it; even turns from 2 on take up
+    an odd turn, two of them each (2 and 4 turn 1, 6 and 8 turn 3), as when an answer is followed up twice, so that trees
+    branch. The score of an assistant's message is its number of characters, other messages have none."""
+    key = lambda turn: F.concat_ws(":", F.col("conv_id").cast("string"), turn.cast("string"))
+    turn = F.col("turn")
+    taken = F.when(turn % 2 != 0, turn - 1).otherwise(F.expr("2 * ((turn - 2) div 4) + 1"))
     return conversations.where("conv_id is not null and turn is not null").select(
-        key.alias("message_id"), F.when(F.col("turn") > 0, before).alias("parent_id"), "role", "text",
+        key(turn).alias("message_id"), F.when(turn > 0, key(taken)).alias("parent_id"), "role", "text",
         F.when(F.col("role") == "assistant", F.length("text").cast("double")).alias("score"),
     )
 
@@ -94,8 +96,8 @@ SQL = """
 WITH RECURSIVE m AS (
   SELECT conv_id, turn, role, text FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL
 ), n AS (
-  SELECT lpad(conv_id::VARCHAR, 12, '0') || ':' || lpad(turn::VARCHAR, 8, '0') AS id,
-         CASE WHEN turn > 0 THEN lpad(conv_id::VARCHAR, 12, '0') || ':' || lpad((turn - 1)::VARCHAR, 8, '0') END AS parent,
+  SELECT conv_id::VARCHAR || ':' || turn::VARCHAR AS id,
+         CASE WHEN turn > 0 THEN conv_id::VARCHAR || ':' || (CASE WHEN turn % 2 <> 0 THEN turn - 1 ELSE 2 * ((turn - 2) // 4) + 1 END)::VARCHAR END AS parent,
          '<|' || coalesce(role, 'unknown') || '|>' || chr(10) || coalesce(text, '') || chr(10) AS line,
          CASE WHEN role = 'assistant' THEN length(text)::DOUBLE END AS score
   FROM m
@@ -109,6 +111,6 @@ WITH RECURSIVE m AS (
   SELECT root, id AS leaf, CASE WHEN scored > 0 THEN total / scored ELSE 0 END AS branch_score, n_messages, conversation
   FROM walk WHERE id NOT IN (SELECT parent FROM n WHERE parent IS NOT NULL)
 )
-SELECT root, leaf, 1::INTEGER AS branch_rank, branch_score, n_messages, conversation
-FROM (SELECT *, row_number() OVER (PARTITION BY root ORDER BY branch_score DESC, leaf) AS k FROM branch) WHERE k = 1
+SELECT root, leaf, k::INTEGER AS branch_rank, branch_score, n_messages, conversation
+FROM (SELECT *, row_number() OVER (PARTITION BY root ORDER BY branch_score DESC, leaf) AS k FROM branch) WHERE k <= 2
 """

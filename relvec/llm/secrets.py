@@ -30,8 +30,8 @@ from relvec.llm import textops as tx
 
 MIN_LENGTH = 20
 ALPHA = 0.5
-#: Bound on the labelled documents whose words join the ordinary sample.
-MAX_LABELLED = 1000
+#: Bounds on the labelled documents and the benchmark passages, both clean, whose words join the ordinary sample.
+MAX_LABELLED, MAX_PASSAGES = 1000, 1000
 #: Lengths tried for the shortest run scored; the least one with this held-out accuracy is taken.
 SHORTEST, ACCURACY = 8, 0.95
 REDACTED = "[SECRET]"
@@ -177,11 +177,12 @@ def ordinary_strings(texts: list[str], n: int = 12000, seed: int = 11) -> list[s
     return out
 
 
-def labelled_samples(docs: DataFrame, labels: DataFrame, benchmark: DataFrame, max_labelled: int = MAX_LABELLED) -> tuple[list[str], list[str]]:
-    """Random and ordinary strings. Words come from the benchmark and at most max_labelled documents of good quality."""
+def labelled_samples(docs: DataFrame, labels: DataFrame, benchmark: DataFrame, max_labelled: int = MAX_LABELLED, max_passages: int = MAX_PASSAGES) -> tuple[list[str], list[str]]:
+    """Random and ordinary strings. Words come from at most max_passages benchmark passages and max_labelled documents of good quality, chosen by hash."""
     ids = labels.where("doc_id is not null and quality = 1").select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_labelled)
     rows = docs.select("doc_id", "text").where("text is not null").join(F.broadcast(ids), "doc_id").select("text").distinct().collect()
-    texts = sorted(r.text for r in rows) + sorted(r.text for r in benchmark.select("text").where("text is not null").limit(1000).collect())
+    passages = benchmark.select("text").where("text is not null").distinct().orderBy(F.xxhash64("text"), "text").limit(max_passages).collect()
+    texts = sorted(r.text for r in rows) + sorted(r.text for r in passages)
     return random_strings(), ordinary_strings(texts)
 
 
@@ -213,7 +214,7 @@ def scan(docs: DataFrame, pair: MarkovPair) -> DataFrame:
                 kinds = (pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.float64())
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["doc_id", "start", "end", "secret", "llr"])
 
-    return docs.select("doc_id", "text").mapInArrow(tx.tidy(run), SCHEMA)
+    return tx.map_arrow(docs.select("doc_id", "text"), run, SCHEMA)
 
 
 def redact(docs: DataFrame, pair: MarkovPair) -> DataFrame:
@@ -235,4 +236,4 @@ def redact(docs: DataFrame, pair: MarkovPair) -> DataFrame:
                     new["n_chars"] = pa.array(counts, part.schema.field("n_chars").type)
                 yield pa.RecordBatch.from_arrays([new.get(n, part.column(i)) for i, n in enumerate(part.schema.names)], schema=part.schema)
 
-    return docs.mapInArrow(tx.tidy(run), docs.schema)
+    return tx.map_arrow(docs, run, docs.schema)

@@ -1,7 +1,8 @@
 """Near duplicates by SimHash and meet-in-the-middle ball hashing.
 
 A document's signature is TABLES fingerprints of 32 bits: each bit is the sign of a sum, over its distinct words,
-of +1 or -1 drawn by the hash of the word. Two fingerprints within RADIUS = 2 bits meet: each emits every variant
+of +1 or -1 drawn by the hash of the word, times a weight that grows with the word's length up to four characters, since
+shorter words are mostly function words. Two fingerprints within RADIUS = 2 bits meet: each emits every variant
 within half the radius (itself and its 32 one-bit flips), and variants are shuffled. Any pair within the radius
 shares a variant, so the search is exact for "some fingerprint within the radius". Colliding pairs are made
 distinct and verified by the distance of their whole signatures, an estimate of the angle between the word sets.
@@ -12,6 +13,10 @@ triples 0.6) to 1.0 (0.8) of the pairs with 330 variants a document. Measured in
 
 Identical word sets collapse before variants are emitted, so a hot document costs one ball, however often copied.
 
+A document leaves only for one that stays and that it resembles: groups are the connected components of the verified pairs,
+the least doc_id of each stays, and those within GROUP_DISTANCE of it go. What a chain of pairs holds beyond that distance
+forms groups anew, until none is left.
+
 Defined cases: a document without words (null, blank, punctuation) is never a duplicate; rows repeating a doc_id
 are one document (they stay or go together); rows with a null doc_id take no part and stay; ties go to the least
 doc_id; empty tables give empty results; other columns are ignored.
@@ -35,26 +40,28 @@ TABLES, BITS, RADIUS = 10, 32, 2
 #: Whole-signature distance (share of differing bits) up to which a colliding pair is a near duplicate:
 #: copies with up to about 10 % edited words lie below, unrelated documents of one language above 0.38.
 MAX_DISTANCE = 0.16
-#: Words shorter than this are mostly function words; they count only in documents that have few others.
-MIN_CHARS, FEW = 4, 8
+#: Two near duplicates of one document are at most this far apart, by the triangle inequality.
+GROUP_DISTANCE = 2 * MAX_DISTANCE
+#: Weights of words of 0, 1, 2, 3 and more characters.
+WEIGHTS = np.array([0, 1, 1, 2, 8], np.int8)
 ROW_BYTES, TASK_BYTES = 24, 64 << 20
 
 
-def word_bits(distinct: pa.Array, tables: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """For the distinct words: a 64-bit hash (0 for no word), whether long, and the +1/-1 rows as int8."""
+def word_bits(distinct: pa.Array, tables: int) -> tuple[np.ndarray, np.ndarray]:
+    """For the distinct words: a 64-bit hash (0 for no word), and the weighted signs as int8."""
     norm = tx.normal_form(distinct)
     length = np.asarray(pc.utf8_length(norm))
     h = np.where(length > 0, tx.word_hash(norm) | np.uint64(1), np.uint64(0))
     halves = -(-tables // 2)
     longs = np.stack([tx.mix(h + np.uint64(0x9E3779B97F4A7C15 * (i + 1) % 2**64)) for i in range(halves)], axis=1)
     bits = np.unpackbits(longs.view(np.uint8), axis=1)[:, : tables * BITS]
-    return h, length >= MIN_CHARS, bits.astype(np.int8) * 2 - 1
+    return h, (bits.astype(np.int8) * 2 - 1) * WEIGHTS[np.minimum(length, 4)][:, None]
 
 
 def signatures(texts: pa.Array, tables: int = TABLES) -> tuple[np.ndarray, np.ndarray]:
     """Signature bits [n, tables * 32] and a hash of each document's set of words (0 for none)."""
     offsets, codes, distinct = tx.words(texts)
-    h, long, signs = word_bits(distinct, tables)
+    h, signs = word_bits(distinct, tables)
     # the same normal form written in several ways is one word
     order = np.argsort(h, kind="stable")
     fresh = np.append(True, h[order][1:] != h[order][:-1])
@@ -68,10 +75,7 @@ def signatures(texts: pa.Array, tables: int = TABLES) -> tuple[np.ndarray, np.nd
         c = c[h[c] > 0]
         if not len(c):
             continue
-        some = c[long[c]]
-        if len(some) < FEW:
-            some = c
-        out[i] = np.add.reduce(signs[some], axis=0, dtype=np.int32) > 0
+        out[i] = np.add.reduce(signs[c], axis=0, dtype=np.int32) > 0
         whole[i] = np.add.reduce(tx.mix(h[c])) | np.uint64(1)
     return out, whole
 
@@ -89,7 +93,7 @@ def signature_table(docs: DataFrame, tables: int = TABLES) -> DataFrame:
                     [part.column("doc_id").cast(pa.int64()), flat, pa.array(whole.view(np.int64))], ["doc_id", "prints", "whole"]
                 ).filter(pa.array(whole != 0))
 
-    return docs.select("doc_id", "text").where("doc_id is not null").mapInArrow(tx.tidy(run), "doc_id long, prints array<int>, whole long")
+    return tx.map_arrow(docs.select("doc_id", "text").where("doc_id is not null"), run, "doc_id long, prints array<int>, whole long")
 
 
 def distance(a: str, b: str, tables: int = TABLES):
@@ -146,20 +150,27 @@ def _near(docs: DataFrame, max_distance: float, tables: int) -> tuple[DataFrame,
     return sigs, of, stored(verified_pairs(only, max_distance, tables), "simhash-pairs")
 
 
-def _star(sigs: DataFrame, of: DataFrame, pairs: DataFrame, tables: int) -> DataFrame:
-    groups = link_components(pairs.select("a", "b"))
-    kept = of.join(groups.withColumnRenamed("node", "rep"), "rep", "left").select(
-        "doc_id", F.coalesce("component", "rep").alias("kept_doc_id")
-    )
-    kept = kept.where("doc_id <> kept_doc_id")
-    mine = sigs.dropDuplicates(["doc_id"]).select("doc_id", F.col("prints").alias("pa"))
-    theirs = sigs.dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("kept_doc_id"), F.col("prints").alias("pb"))
-    return kept.join(mine, "doc_id").join(theirs, "kept_doc_id").select("doc_id", "kept_doc_id", distance("pa", "pb", tables).alias("distance"))
+def _star(sigs: DataFrame, of: DataFrame, pairs: DataFrame, tables: int, group_distance: float = GROUP_DISTANCE) -> DataFrame:
+    prints = sigs.dropDuplicates(["doc_id"]).select("doc_id", "prints")
+    left, gone = pairs.select("a", "b"), None
+    while True:
+        groups = link_components(left).where("node <> component").withColumnsRenamed({"node": "rep", "component": "kept_doc_id"})
+        theirs = prints.select(F.col("doc_id").alias("kept_doc_id"), F.col("prints").alias("pb"))
+        met = groups.join(prints.select(F.col("doc_id").alias("rep"), F.col("prints").alias("pa")), "rep").join(theirs, "kept_doc_id")
+        met = stored(met.select("rep", "kept_doc_id", distance("pa", "pb", tables).alias("distance")), "simhash-star")
+        near, far = met.where(F.col("distance") <= group_distance), met.where(F.col("distance") > group_distance).select("rep")
+        gone = near if gone is None else gone.unionByName(near)
+        if far.isEmpty():
+            break
+        left = stored(left.join(far.withColumnRenamed("rep", "a"), "a", "left_semi").join(far.withColumnRenamed("rep", "b"), "b", "left_semi"), "simhash-left")
+    # all documents of one word set have its representative's signature
+    kept = of.join(gone, "rep", "left").select("doc_id", F.coalesce("kept_doc_id", "rep").alias("kept_doc_id"), F.coalesce("distance", F.lit(0.0)).alias("distance"))
+    return kept.where("doc_id <> kept_doc_id")
 
 
 def duplicate_edges(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
-    """(doc_id, kept_doc_id, distance): every document that has an earlier (least doc_id) near duplicate, and the one
-    document of its group that stays. Groups are the connected components of the verified pairs."""
+    """(doc_id, kept_doc_id, distance): every document that has a near duplicate which stays, the least doc_id of its
+    group, and how far it is from that one: at most GROUP_DISTANCE."""
     return _star(*_near(docs, max_distance, tables), tables)
 
 
