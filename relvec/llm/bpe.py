@@ -8,8 +8,9 @@ BPE a sequence is the encoding of its text if and only if each adjacent pair enc
 now lies within one true encoding. Else the window doubles; at worst it covers both sides.
 
 Defined cases: null text gives null tokens, empty text an empty list; a null doc_id stays null; repeated rows are
-encoded alike; an empty table gives an empty result; other columns are kept by `encode` and never clash: the
-result column is named by `out`, which must be new.
+encoded alike; an empty table gives an empty result; other columns are kept by `encode` and `decode`, whatever their names:
+the result column is named by `out`, and a column of that name in the input is an error. The text of any length is encoded
+whole: SEGMENT_BYTES chooses only where, the tokens are the same.
 """
 
 from __future__ import annotations
@@ -19,7 +20,9 @@ import os
 from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -95,38 +98,31 @@ def encode(docs: DataFrame, out: str = "token_ids", vocabulary: str = VOCABULARY
 
     def short(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in tx.pieces(batch, "text", 4 << 20):
+            for part in tx.pieces(batch, "text", 1 << 20):
                 ids = [None if t is None else encode_piece(vocabulary, t.encode()) for t in part.column("text").to_pylist()]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(ids, pa.list_(pa.int32()))], [*part.schema.names, out])
 
     size = F.coalesce(F.octet_length("text"), F.lit(0))
-    here = docs.where(size <= segment_bytes).mapInArrow(short, schema)
+    here = tx.map_arrow(docs.where(size <= segment_bytes), short, schema)
 
     long_ = docs.where(size > segment_bytes)
     # one struct carries all other columns past the cut, whatever their names
-    packed = long_.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
-    keyed = packed.select(F.monotonically_increasing_id().alias("k"), "row")
-
-    def leaves(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(batch.num_rows):
-                row = batch.column("row").slice(i, 1)
-                text = row.field("text")[0].as_py()
-                parts = cut(text.encode(), segment_bytes)
-                k = batch.column("k")[i].as_py()
-                n = len(parts)
-                rows = pa.concat_arrays([row, pa.nulls(n - 1, row.type)])
-                yield pa.RecordBatch.from_arrays([pa.array([k] * n, pa.int64()), pa.array(range(n), pa.int32()), pa.array(parts, pa.binary()), rows], ["k", "seg", "part", "row"])
-
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    packed = long_.select(F.monotonically_increasing_id().alias("k"), row.alias("row"), F.col("text").cast("binary").alias("raw"))
+    # the leaves of the halving tree: as many equal cuts as the least power of two that leaves none over segment_bytes
+    leaves = F.pow(F.lit(2.0), F.ceil(F.log2(F.octet_length("raw") / F.lit(float(segment_bytes))))).cast("long")
+    numbered = packed.select("k", "row", "raw", leaves.alias("leaves"), F.explode(F.sequence(F.lit(0).cast("long"), leaves - 1)).alias("seg"))
+    edge = lambda i: F.floor(i * F.octet_length("raw") / F.col("leaves")).cast("int")
+    part = F.substring("raw", edge(F.col("seg")) + 1, edge(F.col("seg") + 1) - edge(F.col("seg")))
     row_type = packed.schema["row"].dataType.simpleString()
-    spread = keyed.mapInArrow(leaves, f"k long, seg int, part binary, row {row_type}").repartition("k", "seg")
+    spread = numbered.select("k", "seg", part.alias("part"), F.when(F.col("seg") == 0, F.col("row")).alias("row")).repartition("k", "seg")
 
     def some(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = [encode_piece(vocabulary, p) for p in batch.column("part").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("k"), batch.column("seg"), pa.array(ids, pa.list_(pa.int32())), batch.column("row")], ["k", "seg", "ids", "row"])
 
-    encoded = spread.mapInArrow(some, f"k long, seg int, ids array<int>, row {row_type}")
+    encoded = tx.map_arrow(spread, some, f"k long, seg long, ids array<int>, row {row_type}")
     gathered = encoded.groupBy("k").agg(F.sort_array(F.collect_list(F.struct("seg", "ids"))).alias("parts"), F.first("row", ignorenulls=True).alias("row"))
 
     def joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -136,21 +132,34 @@ def encode(docs: DataFrame, out: str = "token_ids", vocabulary: str = VOCABULARY
                 ids = join_all(vocabulary, parts, window)
                 yield pa.RecordBatch.from_arrays([batch.column("row").slice(i, 1), pa.array([ids], pa.list_(pa.int32()))], ["row", out])
 
-    whole = gathered.select("parts", "row").mapInArrow(joined, f"row {row_type}, {out} array<int>")
+    whole = tx.map_arrow(gathered.select("parts", "row"), joined, f"row {row_type}, {out} array<int>")
     there = whole.select(*[F.col("row").getField(c).alias(c) for c in docs.columns], out)
     return here.unionByName(there)
 
 
 def decode(tokens: DataFrame, column: str = "token_ids", out: str = "decoded", vocabulary: str = VOCABULARY) -> DataFrame:
     """tokens with the text of each token list; null stays null. Bytes that are no UTF-8 (a list cut inside a character) become U+FFFD."""
+    if out in tokens.columns:
+        raise ValueError(f"column {out} exists")
     schema = T.StructType([*tokens.schema.fields, T.StructField(out, T.StringType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column(column).to_pylist()
-            text = [None if x is None else decode_ids(vocabulary, x).decode("utf-8", "replace") for x in ids]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(text, pa.string())], [*batch.schema.names, out])
-
-    return tokens.mapInArrow(run, schema)
+            for part in runs(batch, column):
+                ids = part.column(column).to_pylist()
+                text = [None if x is None else decode_ids(vocabulary, x).decode("utf-8", "replace") for x in ids]
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(text, pa.string())], [*part.schema.names, out])
+
+    return tx.map_arrow(tokens, run, schema)
+
+
+def runs(batch: pa.RecordBatch, column: str, most: int = 1 << 18) -> Iterator[pa.RecordBatch]:
+    """Cut a batch into runs of rows of about `most` tokens, so that memory stays bounded."""
+    ends = np.cumsum(np.asarray(pc.fill_null(pc.list_value_length(batch.column(column)), 0)), dtype=np.int64)
+    at = 0
+    while at < batch.num_rows:
+        to = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + most, side="right")))
+        yield batch.slice(at, to - at)
+        at = to
 
 

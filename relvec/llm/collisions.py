@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relvec.session import stored
+from relvec.session import ship, stored
 
 MIN_COSINE, PROJECTIONS, RELATIVE_WIDTH, RECALL, SEED = 0.95, 64, 0.25, 0.97, 5
 BLOCK = 8192
@@ -87,6 +87,7 @@ def clean_vectors(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embeddi
 def near_pairs(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", min_cosine: float = MIN_COSINE, m: int = PROJECTIONS,
                relative_width: float = RELATIVE_WIDTH, recall: float = RECALL, block: int = BLOCK, seed: int = SEED) -> DataFrame:
     """(vec_id, near_vec_id, cosine), the smaller id first, for pairs of at least min_cosine."""
+    ship(vectors.sparkSession)
     radius = math.sqrt(max(1e-12, 2 - 2 * min_cosine))
     least = needed_count(m, relative_width, recall)
     width = relative_width * radius

@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from relvec.llm.collisions import clean_vectors
+from relvec.llm import textops as tx
 from relvec.session import stored
 
 K, GROUP, LEAF, MAX_PIVOTS = 10, 4096, 128, 1024
@@ -182,7 +183,7 @@ def pack_nodes(clean: DataFrame, n: int, group: int, leaf: int) -> DataFrame:
                 v = v / np.linalg.norm(v, axis=1, keepdims=True)
                 yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("v"), pa.array(np.argmax(v @ p.T, axis=1).astype(np.int64))], ["id", "v", "pivot"])
 
-    routed = clean.mapInArrow(assign, "id long, v array<double>, pivot long")
+    routed = tx.map_arrow(clean, assign, "id long, v array<double>, pivot long")
     parts = routed.groupBy("pivot").agg(F.ceil(F.count("*") / group).alias("parts"))
     noded = routed.join(parts, "pivot").select(
         (F.col("pivot") * 2**40 + F.pmod(F.xxhash64("id"), F.col("parts"))).alias("node"), "id", "v"
@@ -228,7 +229,7 @@ def topk(vectors: DataFrame, k: int = K, id_col: str = "vec_id", vec_col: str =
                 reach = best.reach(0, r["n"])
                 yield pa.RecordBatch.from_arrays([pa.array([r["node"]]), pa.array([reach])], ["node", "reach"])
 
-    reach = stored(nodes.select("node", "ids", "vecs", "tree", "n").mapInArrow(alone, "node long, reach double"), "cover-reach")
+    reach = stored(tx.map_arrow(nodes.select("node", "ids", "vecs", "tree", "n"), alone, "node long, reach double"), "cover-reach")
     balls = nodes.select("node", "center", "radius")
     left = balls.join(reach, "node").select(F.col("node").alias("q"), F.col("center").alias("qc"), F.col("radius").alias("qr"), "reach")
     right = balls.select("node", F.col("center").alias("dc"), F.col("radius").alias("dr"))
@@ -252,4 +253,4 @@ def topk(vectors: DataFrame, k: int = K, id_col: str = "vec_id", vec_col: str =
         if side is not None:
             yield _emit(side, best)
 
-    return stream.select("q", "ids", "vecs", "tree", "n").mapInArrow(search, SCHEMA)
+    return tx.map_arrow(stream.select("q", "ids", "vecs", "tree", "n"), search, SCHEMA)

@@ -73,11 +73,11 @@ def token_table(docs: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in tx.pieces(batch, "text", 4 << 20):
+            for part in tx.pieces(batch, "text", 1 << 20):
                 ids = [None if t is None else text_ids(vocabulary, t) for t in part.column("text").to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(ids, pa.binary())], ["doc_id", "ids"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, ids binary")
+    return tx.map_arrow(docs.select("doc_id", "text"), run, "doc_id long, ids binary")
 
 
 def rank_table(tokens: DataFrame, size: int) -> DataFrame:
@@ -94,7 +94,7 @@ def rank_table(tokens: DataFrame, size: int) -> DataFrame:
         yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], ["token", "n"])
 
     spark = tokens.sparkSession
-    seen = tokens.select("ids").mapInArrow(count, "token int, n long").groupBy("token").agg(F.sum("n").alias("n"))
+    seen = tx.map_arrow(tokens.select("ids"), count, "token int, n long").groupBy("token").agg(F.sum("n").alias("n"))
     rows = {r.token: r.n for r in seen.collect()}  # at most the vocabulary
     n = np.zeros(size, np.int64)
     n[list(rows)] = list(rows.values())
@@ -151,7 +151,7 @@ def encode_binary(docs: DataFrame, vocabulary: str = VOCABULARY, keep_ids: bool
                 ["doc_id", "n_tokens", "control", "data", *(["ids"] if keep_ids else [])],
             )
 
-    return tokens.mapInArrow(run, f"doc_id long, n_tokens long, control binary, data binary{', ids binary' if keep_ids else ''}"), ranks
+    return tx.map_arrow(tokens, run, f"doc_id long, n_tokens long, control binary, data binary{', ids binary' if keep_ids else ''}"), ranks
 
 
 def tokens_by_rank(ranks: DataFrame) -> np.ndarray:
@@ -174,7 +174,7 @@ def decode_binary(encoded: DataFrame, ranks: DataFrame) -> DataFrame:
             ids = [None if n is None else back[unpack(c, d, n)] for n, c, d in zip(*cols, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "token_ids"])
 
-    return encoded.select("doc_id", "n_tokens", "control", "data").mapInArrow(run, "doc_id long, token_ids array<int>")
+    return tx.map_arrow(encoded.select("doc_id", "n_tokens", "control", "data"), run, "doc_id long, token_ids array<int>")
 
 
 def encode_checked(docs: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
@@ -195,6 +195,6 @@ def encode_checked(docs: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
                 same.append(None if got is None else bool(np.array_equal(got, np.frombuffer(x.as_buffer(), "<u2"))))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *cols[:3], pa.array(same, pa.bool_())], ["doc_id", "n_tokens", "control", "data", "same"])
 
-    rows = encoded.mapInArrow(run, "doc_id long, n_tokens long, control binary, data binary, same boolean")
+    rows = tx.map_arrow(encoded, run, "doc_id long, n_tokens long, control binary, data binary, same boolean")
     last = spark.createDataFrame([(None, None, None, None, None, token_of.tolist())], "doc_id long, n_tokens long, control binary, data binary, same boolean, ranks array<int>")
     return rows.withColumn("ranks", F.lit(None).cast("array<int>")).unionByName(last)

@@ -24,6 +24,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -32,28 +33,30 @@ from relvec.llm import textops as tx
 BITS = 18
 #: Bound on the labelled documents that training takes of each class (a sample by hash of doc_id).
 MAX_TOXIC, MAX_CLEAN = 1000, 3000
-FLOOR = 0.05
+#: Exponents tried for the marginals in the document score.
+SHARP = (1.0, 2.0, 3.0, 4.0)
 SCHEMA = "doc_id long, score double, toxic_words long, rejected boolean, spans array<struct<start:int,end:int,p:double>>"
 
 
 @dataclass
 class CrfModel:
     weights: np.ndarray = field(default_factory=lambda: np.zeros(1 << BITS, np.float32))
-    bias: float = -8.0
+    bias: float = -40.0
     start: float = 0.0
     trans: np.ndarray = field(default_factory=lambda: np.zeros((2, 2)))
     threshold: float = 0.5
     span_threshold: float = 0.5
+    sharp: float = 1.0
 
 
 def features(distinct: pa.Array) -> np.ndarray:
     """Feature indices of each distinct word; column 0 is the word itself."""
     norm = tx.normal_form(distinct)
-    head, n = tx.byte_matrix(norm, 40)
+    head, n = tx.byte_matrix(norm, 8)
     tail, _ = tx.byte_matrix(norm, 8, from_end=True)
     pre = tx.rolling(head, n, (4, 6, 8))
     suf = tx.rolling(tail, n, (4, 6))
-    digits = ((head >= 48) & (head <= 57)).any(1)
+    digits = np.asarray(pc.match_substring_regex(norm, "[0-9]"), bool)
     cols = [tx.word_hash(norm)] + [pre[k] for k in (4, 6, 8)] + [suf[k] for k in (4, 6)] + [digits.astype(np.uint64)]
     salted = [tx.mix(c ^ np.uint64(0xA5A5 * (i + 1))) >> np.uint64(64 - BITS) for i, c in enumerate(cols)]
     return np.stack(salted, axis=1).astype(np.int64)
@@ -115,10 +118,18 @@ def marginals(model: CrfModel, delta: np.ndarray, offsets: np.ndarray) -> tuple[
     return z / (1.0 + z), a, b
 
 
-def doc_scores(p: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Chance that some word is toxic, taking the marginals as independent. Marginals below FLOOR count as 0, else the
-    background of a very long clean text would add up."""
-    keep = np.concatenate([[0.0], np.cumsum(np.log1p(-np.clip(np.where(p < FLOOR, 0.0, p), 0, 1 - 1e-12)))])
+def tag(model: CrfModel, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """P(toxic) of every word of a run of texts, and row offsets into them. The empty word that stands for an empty text, or
+    for white space at an end, is never toxic."""
+    offsets, codes, distinct = tx.words(texts)
+    p, _, _ = marginals(model, emission(model, features(distinct))[codes], offsets)
+    return np.where(np.asarray(pc.binary_length(distinct))[codes] > 0, p, 0.0), offsets
+
+
+def doc_scores(p: np.ndarray, offsets: np.ndarray, sharp: float) -> np.ndarray:
+    """Chance that some word is toxic, each counting with the `sharp`-th power of its marginal. The power, calibrated on
+    documents kept from training, weighs down the background, which else adds up over a long clean text; none is left out."""
+    keep = np.concatenate([[0.0], np.cumsum(np.log1p(-np.clip(p, 0, 1 - 1e-12) ** sharp))])
     return 1.0 - np.exp(keep[offsets[1:]] - keep[offsets[:-1]])
 
 
@@ -198,25 +209,28 @@ def fit(texts: list[str], toxic: list[int], rounds: int = 40, l2: float = 0.05)
         par = par - 0.3 * (1 - step / (rounds + 1)) * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-8)
     model.weights = par[:-6].astype(np.float32)
     model.bias, model.start, model.trans = float(par[-6]), float(par[-5]), par[-4:].reshape(2, 2).copy()
-    if held.any() and marks[held].any():
-        rest = pa.array([t for t, h in zip(everything, held, strict=True) if h], pa.string())
-        offsets, codes, distinct = tx.words(rest)
-        feats, y = features(distinct), marks[held]
-    p, _, _ = marginals(model, emission(model, feats)[codes], offsets)
-    model.threshold = best_threshold(doc_scores(p, offsets), y)
+    tried_on = held if held.any() and marks[held].any() else ~held
+    y = marks[tried_on]
+    p, offsets = tag(model, pa.array([t for t, h in zip(everything, tried_on, strict=True) if h], pa.string()))
+    # of equally good powers the highest: it leaves the most room for longer texts than these
+    tried = {e: best_threshold(doc_scores(p, offsets, e), y) for e in SHARP}
+    model.sharp = max(SHARP, key=lambda e: (tried[e][1], e))
+    model.threshold = tried[model.sharp][0]
     return model
 
 
-def best_threshold(scores: np.ndarray, y: np.ndarray) -> float:
-    """The cut of best F1, at least 0.5; halfway to the next lower score."""
+def best_threshold(scores: np.ndarray, y: np.ndarray) -> tuple[float, float]:
+    """The cut of best F1, at least 0.5 and halfway to the next lower score, and the F1 that it reaches."""
     order = np.argsort(-scores, kind="stable")
     s, hit = scores[order], y[order]
     tp = np.cumsum(hit)
     f1 = 2 * tp / (np.arange(1, len(s) + 1) + max(1, y.sum()))
     f1[np.append(s[1:] == s[:-1], False)] = -1
-    k = int(np.argmax(f1))
+    k = int(np.flatnonzero(f1 >= f1.max() - 1e-12)[-1])  # of equal cuts the lowest
     low = s[k + 1] if k + 1 < len(s) else 0.0
-    return float(max(0.5, (s[k] + low) / 2))
+    cut = float(max(0.5, (s[k] + low) / 2))
+    got = s >= cut
+    return cut, float(2 * (got & hit).sum() / max(1, got.sum() + y.sum()))
 
 
 def train(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN) -> CrfModel:
@@ -248,10 +262,8 @@ def _edges(word: str) -> tuple[int, int]:
 
 def score_texts(model: CrfModel, texts: pa.Array) -> tuple[np.ndarray, list[list[tuple[int, int, float]]]]:
     """Document scores and toxic spans (character offsets, end excluded) of a run of texts."""
-    offsets, codes, distinct = tx.words(texts)
-    delta = emission(model, features(distinct))
-    p, _, _ = marginals(model, delta[codes], offsets)
-    scores = doc_scores(p, offsets)
+    p, offsets = tag(model, texts)
+    scores = doc_scores(p, offsets, model.sharp)
     spans: list[list[tuple[int, int, float]]] = [[] for _ in range(len(texts))]
     hot = np.flatnonzero(p > model.span_threshold)
     docs = np.searchsorted(offsets, hot, side="right") - 1
@@ -286,7 +298,7 @@ def score_documents(docs: DataFrame, model: CrfModel) -> DataFrame:
                     schema=arrow,
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(tx.tidy(run), SCHEMA)
+    return tx.map_arrow(docs.select("doc_id", "text"), run, SCHEMA)
 
 
 def toxic_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -303,8 +315,7 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
         m = shared.value
         for batch in batches:
             for part in tx.pieces(batch, "text", 1 << 20):
-                offsets, codes, distinct = tx.words(tx.text_column(part, "text"))
-                p, _, _ = marginals(m, emission(m, features(distinct))[codes], offsets)
-                yield part.filter(pa.array(doc_scores(p, offsets) < m.threshold))
+                p, offsets = tag(m, tx.text_column(part, "text"))
+                yield part.filter(pa.array(doc_scores(p, offsets, m.sharp) < m.threshold))
 
-    return docs.mapInArrow(tx.tidy(run), docs.schema)
+    return tx.map_arrow(docs, run, docs.schema)
