@@ -4,7 +4,7 @@ Records of a capture name each other through concurrent-to identifiers, in any d
 steps (metadata may name the request, which names the response). Records are linked by the least rank (response,
 request, metadata, other; then a 16-byte digest of the record id) reachable over these links. Linking runs on digests
 alone; payloads move to their record's digest, where repeats are dropped, and to their capture. A capture is named by its
-record of least (rank, record id).
+record of least (rank, record id). Between these two exchanges payloads lie compressed.
 
 Input columns: record_id, record_type, concurrent_to (array of ids), target_uri, record_date, headers (map), payload
 (binary). Output: capture_id, target_uri, capture_date, n_records, and arrays response, request, metadata and other of
@@ -18,10 +18,15 @@ other; empty tables give empty results; other columns are ignored.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.functions import arrow_udf
 
-from relvec.session import stored
+from relvec.session import ship, stored
 
 TYPES = ("response", "request", "metadata")
 FIELDS = ("record_id", "record_type", "concurrent_to", "target_uri", "record_date", "headers", "payload")
@@ -62,6 +67,28 @@ def _rank(kind: str = "record_type"):
     return out
 
 
+def _pack(raw: bytes) -> bytes:
+    """A payload for the exchanges: a zero byte and itself, or a one, its length and a zstd frame if that is shorter."""
+    small = pa.Codec("zstd").compress(raw, asbytes=True) if len(raw) > 64 else raw
+    return b"\1" + len(raw).to_bytes(8, "little") + small if len(small) + 8 < len(raw) else b"\0" + raw
+
+
+def _unpack(packed: bytes) -> bytes:
+    return pa.Codec("zstd").decompress(packed[9:], int.from_bytes(packed[1:9], "little"), asbytes=True) if packed[0] else packed[1:]
+
+
+@arrow_udf(T.BinaryType())
+def packed_payload(column: Iterator[pa.Array]) -> Iterator[pa.Array]:
+    for a in column:
+        yield pa.array([None if x is None else _pack(x) for x in a.to_pylist()], pa.binary())
+
+
+@arrow_udf(T.ArrayType(T.BinaryType()))
+def raw_payloads(column: Iterator[pa.Array]) -> Iterator[pa.Array]:
+    for a in column:
+        yield pa.array([None if row is None else [None if x is None else _unpack(x) for x in row] for row in a.to_pylist()], pa.list_(pa.binary()))
+
+
 def _digest(column):
     """16 bytes in the place of an id of any length."""
     return F.unhex(F.md5(column))
@@ -87,11 +114,14 @@ def capture_keys(records: DataFrame) -> DataFrame:
 
 def assemble(records: DataFrame) -> DataFrame:
     """One nested row for each capture."""
+    ship(records.sparkSession)
     rows = records.select(*FIELDS)
     keys = capture_keys(rows)
+    # the order of repeats is that of whole payloads; what moves is the packed form
+    rows = rows.select(*FIELDS[:-1], F.xxhash64("payload").alias("mark"), packed_payload("payload").alias("payload"))
     entry = F.struct("record_date", "record_id", "record_type", "target_uri", "headers", "payload", "concurrent_to")
     whole = F.struct(*[F.col(c) for c in FIELDS])
-    light = F.struct("record_date", F.xxhash64("payload").alias("h"))
+    light = F.struct("record_date", "mark")
     once = rows.where("record_id is not null").groupBy(_digest("record_id").alias("h")).agg(F.min_by(whole, light).alias("x"))
     own = once.join(keys.hint("merge"), "h").select("c", "x.*")
     nameless = rows.where("record_id is null").withColumn("to", F.explode("concurrent_to"))
@@ -100,17 +130,20 @@ def assemble(records: DataFrame) -> DataFrame:
     lists = [F.sort_array(F.collect_list(F.when(F.col("kind") == i, F.struct(F.col("e.record_date"), F.col("e.record_id"), F.col("e.target_uri"), F.col("e.concurrent_to"), F.map_entries("e.headers").alias("h"), F.col("e.payload"))))).alias(t)
              for i, t in enumerate([*TYPES, "other"])]
     named = F.when(F.col("e.record_id").isNotNull(), F.struct("kind", F.col("e.record_id").alias("i")))
+    kinds = [*TYPES, "other"]
     got = linked.groupBy("c").agg(F.min(named).alias("first"), F.count("*").alias("n_records"), *lists).withColumn("capture_id", F.col("first.i"))
 
+    got = got.withColumns({f"raw_{t}": raw_payloads(F.transform(t, lambda s: s.payload)) for t in kinds})
+
     def plain(name: str):
         return F.transform(
             name,
-            lambda s: F.struct(s.record_id.alias("record_id"), s.record_date.alias("record_date"), s.target_uri.alias("target_uri"), s.concurrent_to.alias("concurrent_to"),
-                               F.map_from_entries(s.h).alias("headers"), s.payload.alias("payload")),
+            lambda s, i: F.struct(s.record_id.alias("record_id"), s.record_date.alias("record_date"), s.target_uri.alias("target_uri"), s.concurrent_to.alias("concurrent_to"),
+                                  F.map_from_entries(s.h).alias("headers"), F.get(f"raw_{name}", i).alias("payload")),
         ).alias(name)
 
-    lead = F.coalesce(*[F.get(t, F.lit(0)) for t in [*TYPES, "other"]])
-    return got.select("capture_id", lead.target_uri.alias("target_uri"), lead.record_date.alias("capture_date"), "n_records", *[plain(t) for t in [*TYPES, "other"]])
+    lead = F.coalesce(*[F.get(t, F.lit(0)) for t in kinds])
+    return got.select("capture_id", lead.target_uri.alias("target_uri"), lead.record_date.alias("capture_date"), "n_records", *[plain(t) for t in kinds])
 
 
 def summary(captures: DataFrame) -> DataFrame:
