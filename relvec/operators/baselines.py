@@ -12,50 +12,45 @@ from pyspark.sql import functions as F
 from relvec.functions import arrays, distance
 from relvec.operators import build, localindex, search
 from relvec.operators.codebook import Codebook
+from relvec.session import map_arrow, stored
 
-#: Query blocks up to this size are broadcast; more queries are taken in several passes.
-QUERY_BYTES = 64 << 20
+#: Bytes of vectors in a block of either side.
+BLOCK_BYTES = 4 << 20
+BLOCK_ROWS = 4096
 
 
-def _scan(docs: DataFrame, ids: np.ndarray, q: np.ndarray, k: int, metric: str) -> DataFrame:
-    shared = docs.sparkSession.sparkContext.broadcast((ids, q))
+def _blocks(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
+    """(ids, vecs, n): rows of an Arrow batch side by side as binaries of a bounded size."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        qid, qq = shared.value
         for b in batches:
             if not b.num_rows:
                 continue
-            own = np.asarray(b.column("id"))
-            i, d = distance.nearest(qq, arrays.matrix(b.column("vec")), k, metric, own)
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(qid, i.shape[1])), pa.array(own[i].ravel()), pa.array(d.ravel())], ["qid", "id", "dist"])
+            ids, x = np.asarray(b.column("id")).astype("<i8"), arrays.matrix(b.column("vec"))
+            rows = max(1, min(BLOCK_ROWS, BLOCK_BYTES // max(1, 4 * x.shape[1])))
+            for a in range(0, len(ids), rows):
+                yield pa.RecordBatch.from_arrays([pa.array([ids[a : a + rows].tobytes()]), pa.array([x[a : a + rows].tobytes()]), pa.array([len(ids[a : a + rows])])], ["ids", "vecs", "n"])
 
-    return docs.select(F.col("id").cast("long").alias("id"), F.col("vec").cast("array<float>").alias("vec")).mapInArrow(run, "qid long, id long, dist double")
+    rows = df.where(F.col(vec_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).cast("array<float>").alias("vec"))
+    return map_arrow(rows, run, "ids binary, vecs binary, n long")
 
 
 def brute_force(queries: DataFrame, docs: DataFrame, k: int, metric: str = "l2") -> DataFrame:
-    """Exact search: query blocks of a checked size go to every partition of documents; each keeps k per query and batch."""
-    rows = queries.select(F.col("qid").cast("long").alias("qid"), F.col("qvec").cast("array<float>").alias("qvec")).where("qvec is not null")
-    parts, block = [], []
-
-    def flush():
-        if block:
-            parts.append(_scan(docs, np.array([r.qid for r in block]), np.array([r.qvec for r in block], np.float32), k, metric))
-            block.clear()
-
-    size = 0
-    for r in rows.toLocalIterator():
-        size += 4 * len(r.qvec) + 8
-        block.append(r)
-        if size > QUERY_BYTES:
-            flush()
-            size = 0
-    flush()
-    if not parts:
-        return docs.sparkSession.createDataFrame([], "qid long, id long, dist double, rank int")
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return search.merge_topk(out, k)
+    """Exact search: blocks of queries meet blocks of documents, each pair keeps k for every query. Query blocks are stored
+    first, so the planner knows their size: small ones are broadcast, larger ones meet in a block product; none pass
+    through the driver."""
+    q = stored(_blocks(queries, "qid", "qvec"), "brute-queries").select(F.col("ids").alias("qids"), F.col("vecs").alias("qvecs"), F.col("n").alias("qn"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(b.num_rows):
+                ids, qids = (np.frombuffer(b.column(c)[i].as_buffer(), "<i8") for c in ("ids", "qids"))
+                x, qq = (np.frombuffer(b.column(c)[i].as_buffer(), "<f4").reshape(len(n), -1) for c, n in (("vecs", ids), ("qvecs", qids)))
+                at, d = distance.nearest(qq, x, k, metric, ids)
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(qids, at.shape[1])), pa.array(ids[at].ravel()), pa.array(d.ravel())], ["qid", "id", "dist"])
+
+    met = _blocks(docs, "id", "vec").crossJoin(q).select("ids", "vecs", "qids", "qvecs")
+    return search.merge_topk(map_arrow(met, run, "qid long, id long, dist double"), k)
 
 
 def brute_force_sql(queries: DataFrame, docs: DataFrame, k: int, metric: str = "l2", keep: tuple[str, ...] = ()) -> DataFrame:

@@ -5,17 +5,19 @@ from __future__ import annotations
 import hashlib
 import math
 import os
+import tempfile
 import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.functions import arrow_udf
 
 from relvec.functions import arrays, distance
-from relvec.session import shared_dir
+from relvec.session import map_arrow
 
 #: Up to this size a codebook is a Spark broadcast; a larger one is a file that workers map into memory once per host.
 BROADCAST_BYTES = 64 << 20
@@ -32,7 +34,7 @@ class Codebook:
 
     def __post_init__(self):
         distance.check(self.metric)
-        object.__setattr__(self, "centroids", np.ascontiguousarray(self.centroids, np.float64))
+        object.__setattr__(self, "centroids", np.ascontiguousarray(self.centroids, np.float32))
         if self.cell_ids is None:
             object.__setattr__(self, "cell_ids", np.arange(len(self.centroids), dtype=np.int32))
         if self.counts is None:
@@ -94,11 +96,10 @@ class Shared:
         if book.centroids.nbytes <= limit:
             self.broadcast = spark.sparkContext.broadcast((book.centroids, book.cell_ids))
         else:
+            # the driver's file server hands the file out; nothing else reads this folder
             self.name = f"codebook-{book.version}-{uuid.uuid4().hex[:8]}.npy"
-            root = shared_dir(spark)
-            local = root[5:] if root.startswith("file:") else root
-            full = os.path.join(local, self.name)
-            np.save(full, np.concatenate([book.cell_ids[:, None].astype(float), book.centroids], axis=1))
+            full = os.path.join(tempfile.mkdtemp(prefix="relvec-book-"), self.name)
+            np.save(full, np.concatenate([book.cell_ids[:, None].astype("<i4").view("<f4"), book.centroids], axis=1))
             spark.sparkContext.addFile(full)
 
     def get(self) -> tuple[np.ndarray, np.ndarray]:
@@ -107,7 +108,7 @@ class Shared:
         from pyspark import SparkFiles
 
         m = np.load(SparkFiles.get(self.name), mmap_mode="r")
-        return m[:, 1:], np.asarray(m[:, 0]).astype(np.int32)
+        return m[:, 1:], np.ascontiguousarray(m[:, 0]).view("<i4")
 
 
 def step_book(df: DataFrame, k: int, metric: str = "l2", id_col: str = "id", vec_col: str = "vec") -> Codebook:
@@ -124,6 +125,7 @@ def scaled_k(n: int, ref_n: int, ref_k: int) -> int:
 
 
 def default_k(n: int) -> int:
+    """The square root of the number of rows, at most 65,536: more cells want an explicit codebook and the graph router."""
     return int(min(65_536, max(1, round(math.sqrt(max(n, 1))))))
 
 
@@ -139,10 +141,12 @@ def _sample(df: DataFrame, most: int | None, seed: int, id_col: str) -> DataFram
 
 def _init(df: DataFrame, k: int, init: str, seed: int, metric: str) -> np.ndarray:
     if init == "spread":
-        ranked = df.withColumn("__r", F.row_number().over(Window.orderBy("id")) - 1)
+        from relvec.sources.vectors import number_rows
+
+        ranked = number_rows(df.withColumnRenamed("id", "key"), ["key"])
         n = df.count()
         step = max(1, n // k)
-        rows = ranked.where((F.col("__r") % step == 0) & (F.col("__r") < step * k)).orderBy("id").select("vec").collect()
+        rows = ranked.where((F.col("id") % step == 0) & (F.col("id") < step * k)).orderBy("id").select("vec").collect()
         return np.array([r.vec for r in rows], np.float64)
     if init == "sample":
         rows = df.orderBy(F.xxhash64(F.lit(seed), "id"), "id").limit(k).select("vec").collect()
@@ -185,7 +189,7 @@ def _cost_column(df: DataFrame, c: np.ndarray, metric: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([b.column("id"), b.column("vec"), pa.array(d[:, 0] ** 2)], ["id", "vec", "cost"])
 
     kind = dict(df.dtypes)["vec"]
-    return df.select("id", "vec").mapInArrow(run, f"id long, vec {kind}, cost double")
+    return map_arrow(df.select("id", "vec"), run, f"id long, vec {kind}, cost double")
 
 
 def partial_sums(df: DataFrame, c: np.ndarray, metric: str) -> tuple[np.ndarray, np.ndarray, float]:
@@ -210,18 +214,18 @@ def partial_sums(df: DataFrame, c: np.ndarray, metric: str) -> tuple[np.ndarray,
             cost += np.bincount(i, weights=dist[:, 0] ** 2 if metric == "l2" else dist[:, 0], minlength=k)
         live = np.flatnonzero(counts)
         if len(live):
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(live.astype(np.int32)), arrays.lists(sums[live].ravel(), np.full(len(live), d), pa.float64()), pa.array(counts[live]), pa.array(cost[live])],
-                ["cell", "total", "n", "cost"],
-            )
-
-    parts = df.select("vec").mapInArrow(run, "cell int, total array<double>, n long, cost double")
-    # element-wise sum by position, then back to one row a cell: K rows reach the driver
-    by = parts.select("cell", "n", "cost", F.posexplode("total")).groupBy("cell", "pos").agg(F.sum("col").alias("s"), F.sum("n").alias("n"), F.sum("cost").alias("cost"))
-    got = by.groupBy("cell").agg(F.array_sort(F.collect_list(F.struct("pos", "s"))).getField("s").alias("s"), F.max("n").alias("n"), F.max("cost").alias("cost")).collect()
+            whole = np.concatenate([sums[live], counts[live, None], cost[live, None]], axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(live.astype(np.int32)), arrays.lists(whole.ravel(), np.full(len(live), d + 2), pa.float64())], ["cell", "total"])
+
+    @arrow_udf("array<double>")
+    def added(rows: pa.Array) -> list[float]:
+        return arrays.matrix(rows, np.float64).sum(0).tolist()
+
+    # arrays of a cell are added whole, count and cost at their end: one row a cell reaches the driver
+    parts = map_arrow(df.select("vec"), run, "cell int, total array<double>")
     sums, counts, cost = np.zeros((k, d)), np.zeros(k, np.int64), 0.0
-    for r in got:
-        sums[r.cell], counts[r.cell], cost = r.s, r.n, cost + r.cost
+    for r in parts.groupBy("cell").agg(added("total").alias("s")).collect():
+        sums[r.cell], counts[r.cell], cost = r.s[:-2], int(r.s[-2]), cost + r.s[-1]
     return sums, counts, cost
 
 

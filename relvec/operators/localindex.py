@@ -57,6 +57,28 @@ def search(payload: bytes, q: np.ndarray, k: int, **params) -> tuple[np.ndarray,
     return get(meta["type"]).search(meta, data, np.asarray(q, np.float64), k, **params)
 
 
+def within(payload: bytes, q: np.ndarray, radius: float, **params) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+    """(query row, id, distance) of every hit within the radius, and the distances computed. Raw vectors are compared
+    block by block and only hits are kept; other types rank all their rows by their own estimates first."""
+    meta, data = arrays.load(payload)
+    q = np.asarray(q, np.float64)
+    if meta["type"] != "FLAT":
+        hit, d, work = get(meta["type"]).search(meta, data, q, max(1, len(data["ids"])), **params)
+        row, col = np.nonzero((hit >= 0) & (d <= radius))
+        return row, hit[row, col], d[row, col], work
+    rows, cols, dists = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]
+    for a in range(0, len(q), 1024):
+        for c in range(0, len(data["ids"]), 8192):
+            x = data["x"][c : c + 8192]
+            i, j = np.nonzero(distance.block(q[a : a + 1024], x, meta["metric"]) <= radius + 1e-6)
+            for s in range(0, len(i), 65_536):
+                ii, jj = i[s : s + 65_536], j[s : s + 65_536]
+                d = np.round(distance.rows(q[a + ii], x[jj][:, None], meta["metric"])[:, 0], 12)
+                ok = d <= radius
+                rows.append(a + ii[ok]), cols.append(c + jj[ok]), dists.append(d[ok])
+    return np.concatenate(rows), data["ids"][np.concatenate(cols)], np.concatenate(dists), len(q) * len(data["ids"])
+
+
 def _pad(ids: np.ndarray, d: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
     if d.shape[1] >= k:
         return ids[:, :k], d[:, :k]

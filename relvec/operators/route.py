@@ -18,6 +18,7 @@ from pyspark.sql.functions import arrow_udf
 from relvec.functions import arrays, distance
 from relvec.operators.codebook import Codebook, Shared
 from relvec.operators.graph import Graph
+from relvec.session import ship
 
 GRAPH_FROM = 50_000
 PROBES = "array<struct<cell_id:int,cell_dist:double>>"
@@ -102,19 +103,37 @@ def probe_udf(router: Router, p: int):
     return route
 
 
+def cell_udf(router: Router):
+    """Vector column -> its nearest cell."""
+
+    @arrow_udf("int")
+    def route_cell(it: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for col in it:
+            cells = router(arrays.matrix(col, np.float64), 1)[0] if len(col) else np.zeros((0, 1))
+            yield pa.array(cells.ravel().astype(np.int32))
+
+    return route_cell
+
+
 def assign(df: DataFrame, book: Codebook, router: str = "auto", p: int = 1, with_dist: bool = False, id_col: str = "id", vec_col: str = "vec", **options) -> DataFrame:
     """df with cell_id (and cell_dist). p > 1 puts a document into several cells, one row each."""
-    route = probe_udf(Router(book, router, df.sparkSession, **options), p)
+    ship(df.sparkSession)
+    made = Router(book, router, df.sparkSession, **options)
     cols = list(df.columns)
+    if p == 1 and not with_dist:
+        # never null: else a join on cell_id infers a filter on it, which is pushed below and routes every row again
+        return df.select(*cols, F.coalesce(cell_udf(made)(vec_col), F.lit(-1)).alias("cell_id"))
+    route = probe_udf(made, p)
     if p == 1:
         hit = df.withColumn("__probe", route(vec_col)[0])
     else:
         hit = df.withColumn("__probe", F.explode(route(vec_col)))
-    return hit.select(*cols, F.col("__probe.cell_id").alias("cell_id"), *([F.col("__probe.cell_dist").alias("cell_dist")] if with_dist else []))
+    return hit.select(*cols, F.coalesce("__probe.cell_id", F.lit(-1)).alias("cell_id"), *([F.col("__probe.cell_dist").alias("cell_dist")] if with_dist else []))
 
 
 def expand(queries: DataFrame, book: Codebook, nprobe: int, router: str = "auto", qid_col: str = "qid", vec_col: str = "qvec", **options) -> DataFrame:
     """(qid, qvec, probe_rank, cell_id, cell_dist): one row for each of the nprobe cells of a query."""
+    ship(queries.sparkSession)
     route = probe_udf(Router(book, router, queries.sparkSession, **options), nprobe)
     out = queries.select(F.col(qid_col).alias("qid"), F.col(vec_col).alias("qvec"), F.posexplode(route(vec_col)).alias("r", "probe"))
     return out.select("qid", "qvec", (F.col("r") + 1).alias("probe_rank"), "probe.cell_id", "probe.cell_dist")

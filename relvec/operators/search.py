@@ -33,8 +33,8 @@ def pack_queries(expanded: DataFrame, chunk: int = PACK) -> DataFrame:
     return packed.select("cell_id", "chunk", F.col("q.qid").alias("qids"), F.col("q.qvec").alias("qvecs"))
 
 
-def probe_udf(k: int, params: dict):
-    """(payload, qids, qvecs) -> at most k hits for each query."""
+def probe_udf(k: int, params: dict, radius: float | None = None):
+    """(payload, qids, qvecs) -> at most k hits for each query, or all hits within a radius."""
 
     @arrow_udf(HIT)
     def probe(it: Iterator[tuple[pa.Array, pa.Array, pa.Array]]) -> Iterator[pa.Array]:
@@ -43,10 +43,13 @@ def probe_udf(k: int, params: dict):
             for i in range(len(payloads)):
                 ids = np.asarray(qids[i].values)
                 q = arrays.matrix(qvecs[i].values, np.float64)
-                hit, d, scanned = localindex.search(payloads[i].as_buffer(), q, k, **params)
-                ok = hit >= 0
-                rows = np.nonzero(ok)[0]
-                parts.append((ids[rows], hit[ok], d[ok], np.full(len(rows), scanned // max(1, len(q)))))
+                if radius is None:
+                    hit, d, scanned = localindex.search(payloads[i].as_buffer(), q, k, **params)
+                    ok = hit >= 0
+                    rows, hit, d = np.nonzero(ok)[0], hit[ok], d[ok]
+                else:
+                    rows, hit, d, scanned = localindex.within(payloads[i].as_buffer(), q, radius, **params)
+                parts.append((ids[rows], hit, d, np.full(len(rows), scanned // max(1, len(q)))))
                 lengths.append(len(rows))
             cols = [np.concatenate(c) if parts else np.zeros(0) for c in zip(*parts, strict=True)] if parts else [np.zeros(0)] * 4
             flat = pa.StructArray.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64()), pa.array(cols[3], pa.int64())], names=["qid", "id", "dist", "scanned"])
@@ -56,10 +59,16 @@ def probe_udf(k: int, params: dict):
     return probe
 
 
-def probe(expanded: DataFrame, index: DataFrame, k: int, params: dict | None = None, strategy: str = "auto", chunk: int = PACK, explain_hits: bool = False) -> DataFrame:
-    """(qid, id, dist) candidates, at most k for each query and segment; with cell_id, seg_id, scanned, probe_rank and
-    cell_dist beside when explain_hits is set."""
+def probe(expanded: DataFrame, index: DataFrame, k: int, params: dict | None = None, strategy: str = "auto", chunk: int = PACK, explain_hits: bool = False,
+          radius: float | None = None, by_segment: bool = False) -> DataFrame:
+    """(qid, id, dist) candidates, at most k for each query and segment, or all within a radius; with cell_id, seg_id, scanned, probe_rank and
+    cell_dist beside when explain_hits is set. by_segment sends the queries of a cell to each of its segments, as the index
+    lies by (cell, segment); its rows should be cheap to make twice, such as from stored cells."""
     packed = pack_queries(expanded, chunk)
+    on = ["cell_id"]
+    if by_segment:
+        on = ["cell_id", "seg_id"]
+        packed = packed.join(index.select(*on).distinct(), "cell_id")
     if strategy == "broadcast":
         packed = F.broadcast(packed)
     elif strategy in ("auto", "shuffle_hash"):
@@ -68,8 +77,8 @@ def probe(expanded: DataFrame, index: DataFrame, k: int, params: dict | None = N
         packed = packed.hint("merge")
     else:
         raise ValueError(f"strategy {strategy!r}")
-    met = index.select("cell_id", "seg_id", "payload").join(packed, "cell_id")
-    hits = met.select("cell_id", "seg_id", F.explode(probe_udf(k, params or {})("payload", "qids", "qvecs")).alias("h"))
+    met = index.select("cell_id", "seg_id", "payload").join(packed, on)
+    hits = met.select("cell_id", "seg_id", F.explode(probe_udf(k, params or {}, radius)("payload", "qids", "qvecs")).alias("h"))
     if not explain_hits:
         return hits.select("h.qid", "h.id", "h.dist")
     rows = hits.select("cell_id", "seg_id", "h.*")
@@ -99,10 +108,22 @@ def strategy_for(n_queries: int, nprobe: int, dim: int, limit: int = BROADCAST_Q
     return "broadcast" if n_queries * nprobe * (4 * dim + 24) <= limit else "shuffle_hash"
 
 
-def within(expanded: DataFrame, index: DataFrame, radius: float, k: int = 10_000, params: dict | None = None) -> DataFrame:
-    """All candidates of the probed cells within the radius; k bounds what one segment returns to one query and should
-    be at least the segment cap, which makes it no bound."""
-    return probe(expanded, index, k, params).where(F.col("dist") <= radius)
+def within(expanded: DataFrame, index: DataFrame, radius: float, params: dict | None = None) -> DataFrame:
+    """All candidates of the probed cells within the radius: the kernel drops the others, so only hits leave Python."""
+    return probe(expanded, index, 1, params, radius=radius)
+
+
+def reachable(expanded: DataFrame, radii: DataFrame, radius: float, metric: str = "l2") -> DataFrame:
+    """The probes whose cells can hold something within the radius, by the triangle inequality (of angles under cosine).
+    radii: (cell_id, radius) as from `cell_radii`. What is left out holds no hit, so the search stays exact."""
+    if metric == "l2":
+        near = F.col("cell_dist") - F.col("radius") <= radius + 1e-6
+    elif metric == "cosine":
+        angle = lambda c: F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), 1 - c)))
+        near = angle(F.col("cell_dist")) - angle(F.col("radius")) <= angle(F.lit(float(radius))) + 1e-6
+    else:
+        raise ValueError(f"no triangle inequality for {metric!r}")
+    return expanded.join(F.broadcast(radii), "cell_id").where(near).drop("radius")
 
 
 def self_join(result: DataFrame, max_dist: float | None = None) -> DataFrame:

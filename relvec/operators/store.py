@@ -40,15 +40,15 @@ def directory(spark: SparkSession, name: str) -> DataFrame:
 
 
 def read(spark: SparkSession, name: str, book: Codebook | None = None, cells: DataFrame | None = None, cache: bool = False) -> DataFrame:
-    """The stored index. With a codebook, its version is checked; with cells, only those (via the directory) are kept."""
+    """The stored index. With a codebook, its version is checked; with cells, only those are read."""
     if book is not None:
         have = manifest(spark, name)["codebook_version"]
         if have != book.version:
             raise ValueError(f"index {name} was built with codebook {have}, not {book.version}")
     index = spark.table(name)
     if cells is not None:
-        wanted = directory(spark, name).join(cells.select("cell_id").distinct(), "cell_id", "left_semi").select("cell_id")
-        index = index.join(F.broadcast(wanted), "cell_id", "left_semi")
+        # at most K ids; as literals they reach the scan, whose files are sorted by cell
+        index = index.where(F.col("cell_id").isin([r.cell_id for r in cells.select("cell_id").distinct().collect()]))
     return index.cache() if cache else index
 
 

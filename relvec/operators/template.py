@@ -17,11 +17,10 @@ from relvec.session import stored
 def partitioned_topk(left: DataFrame, right: DataFrame, labels: Callable[[DataFrame], DataFrame], score: Callable[[DataFrame], DataFrame], k: int) -> DataFrame:
     """labels adds a row for each partition label of a record (column `part`); score turns joined pairs (qid, id, and both
     sides' columns, prefixed q_ and d_) into a column `dist`. Smaller is closer."""
-    q = labels(left)
-    q = q.select([F.col(c).alias("part" if c == "part" else f"q_{c}") for c in q.columns])
-    d = labels(right)
-    d = d.select([F.col(c).alias("part" if c == "part" else f"d_{c}") for c in d.columns])
-    met = q.join(d, "part").where("q_id <> d_id").drop("part").groupBy("q_id", "d_id").agg(*[F.first(c).alias(c) for c in [*q.columns, *d.columns] if c not in ("part", "q_id", "d_id")])
+    q, d = (side.select([F.col(c).alias(f"{p}_{c}") for c in side.columns]) for side, p in ((left, "q"), (right, "d")))
+    asked, held = (labels(side).select("part", F.col("id").alias(f"{p}_id")) for side, p in ((left, "q"), (right, "d")))
+    # ids meet first; each pair fetches its columns once, however many partitions it shares
+    met = asked.join(held, "part").where("q_id <> d_id").select("q_id", "d_id").distinct().join(q, "q_id").join(d, "d_id")
     rows = score(met).select(F.col("q_id").alias("qid"), F.col("d_id").alias("id"), "dist")
     w = Window.partitionBy("qid").orderBy("dist", "id")
     return rows.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
@@ -38,8 +37,9 @@ def shingles(text: str = "text"):
     return F.array_distinct(F.slice(grams, 1, F.greatest(n - 2, F.lit(1))))
 
 
-def minhash_topk(docs: DataFrame, k: int = 5, bands: int = 16, rows: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The k documents of highest shingle Jaccard for each document, among those that share a band."""
+def minhash_topk(docs: DataFrame, k: int = 5, bands: int = 16, rows: int = 3, min_jaccard: float = 0.6, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The k documents of highest shingle Jaccard, at least min_jaccard, for each document. A pair at that floor shares a band
+    with a chance of 1 - (1 - min_jaccard^rows)^bands, 0.98 by default, and closer pairs with more."""
     base = docs.where(F.col(text_col).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), shingles(text_col).alias("s"))
     # minima by a plain grouped aggregate over exploded shingles: compiled code, partial sums before the exchange
     flat = base.select("id", F.explode("s").alias("h"))
@@ -52,6 +52,6 @@ def minhash_topk(docs: DataFrame, k: int = 5, bands: int = 16, rows: int = 3, id
 
     def score(pairs: DataFrame) -> DataFrame:
         both = F.size(F.array_intersect("q_s", "d_s"))
-        return pairs.withColumn("dist", F.lit(1.0) - both / (F.size("q_s") + F.size("d_s") - both))
+        return pairs.withColumn("dist", F.lit(1.0) - both / (F.size("q_s") + F.size("d_s") - both)).where(F.col("dist") <= 1 - min_jaccard + 1e-12)
 
     return partitioned_topk(base, base, labels, score, k)

@@ -14,8 +14,9 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relvec.operators import build, codebook, route, search, store
+from relvec.operators import build, codebook, localindex, route, search, store
 from relvec.operators.codebook import Codebook
+from relvec.session import ship, stored
 
 
 @dataclass(frozen=True)
@@ -46,20 +47,20 @@ class Route:
 @dataclass(frozen=True)
 class Pack:
     child: Route
-    distribute_by: str | None = None
+    distribute_by: tuple[str, ...] = ()
 
 
 @dataclass(frozen=True)
 class Scan:
     table: str
-    distribute_by: str | None = None
+    distribute_by: tuple[str, ...] = ()
 
 
 @dataclass(frozen=True)
 class Probe:
     index: Pack | Scan
     queries: Route
-    distribute_by: str | None = None
+    distribute_by: tuple[str, ...] = ()
 
 
 @dataclass(frozen=True)
@@ -78,10 +79,16 @@ def choose_mode(plan: Merge, s: Search) -> Merge:
     return replace(plan, child=replace(plan.child, index=Scan(s.index_table))) if s.index_table else plan
 
 
-def distribute(plan: Merge) -> Merge:
-    """Both sides of the join live by cell."""
+LAYOUTS = {"by_cell": ("cell_id",), "by_segment": ("cell_id", "seg_id")}
+
+
+def distribute(plan: Merge, s: Search) -> Merge:
+    """Both sides of the join live by cell, or by segment where a hot cell is to be spread; a stored index lies by cell."""
+    if s.layout not in LAYOUTS:
+        raise ValueError(f"layout {s.layout!r}")
     p = plan.child
-    return replace(plan, child=replace(p, index=replace(p.index, distribute_by="cell_id"), distribute_by="cell_id"))
+    keys = LAYOUTS["by_cell"] if isinstance(p.index, Scan) else LAYOUTS[s.layout]
+    return replace(plan, child=replace(p, index=replace(p.index, distribute_by=keys), distribute_by=keys))
 
 
 def assemble(plan: Merge, s: Search) -> DataFrame:
@@ -97,39 +104,56 @@ def assemble(plan: Merge, s: Search) -> DataFrame:
     if isinstance(plan.child.index, Scan):
         if s.predicate is not None:
             raise ValueError("a stored index holds the rows it was built from; filter on the fly, or build one for the predicate")
-        index = store.read(spark, plan.child.index.table, book)
-    else:
-        assigned = route.assign(docs.select("id", "vec"), book, s.router)
-        index = build.cells(assigned, s.index_type, s.metric, s.segment_cap, s.params, s.layout, book.version)
+        # which cells are probed is known before the scan: at most K ids, which the scan then skips by
+        expanded = stored(route.expand(queries, book, plan.child.queries.probes, s.router), "probes")
+        index = store.read(spark, plan.child.index.table, book, expanded)
+        return search.merge_topk(search.probe(expanded, index, plan.k, s.params), plan.k)
+    assigned = route.assign(docs.select("id", "vec"), book, s.router)
+    spread = plan.child.distribute_by != ("cell_id",)
+    if spread:
+        assigned = stored(assigned, "routed")  # read twice: for the payloads and for the list of segments
+    index = build.cells(assigned, s.index_type, s.metric, guarded_cap(s.segment_cap, book.dim, s.index_type), s.params, "by_segment" if spread else "by_cell", book.version)
     expanded = route.expand(queries, book, plan.child.queries.probes, s.router)
-    return search.merge_topk(search.probe(expanded, index, plan.k, s.params), plan.k)
+    return search.merge_topk(search.probe(expanded, index, plan.k, s.params, by_segment=spread), plan.k)
+
+
+def guarded_cap(cap: int | None, dim: int, index_type: str) -> int:
+    """The segment cap, lowered where a payload would pass what a worker should hold; rows are split, none are left out."""
+    most = build.max_cap(dim, index_type)
+    if index_type.upper().startswith("HNSW"):
+        most = min(most, localindex.MAX_GRAPH_ROWS)
+    return most if cap is None else min(cap, most)
 
 
 def similarity_topk(documents: DataFrame, queries: DataFrame, top_k: int, *, codebook: Codebook | None = None, index_table: str | None = None, nprobe: int = 50, index_type: str = "FLAT",
                     metric: str = "l2", segment_cap: int | None = build.CAP, filter: Column | str | None = None, router: str = "auto", layout: str = "by_cell", **params) -> DataFrame:
-    """The top_k documents of each query: (qid, id, dist, rank)."""
+    """The top_k documents of each query: (qid, id, dist, rank). Segments are cut so that no payload passes build.MAX_PAYLOAD
+    and no graph index localindex.MAX_GRAPH_ROWS rows, whatever the cap asked for."""
     if top_k < 1 or nprobe < 1:
         raise ValueError("top_k and nprobe must be positive")
     if codebook is not None:
         metric = codebook.metric
     s = Search(documents, queries, top_k, codebook, index_table, nprobe, index_type, metric, segment_cap, filter, router, layout, params)
-    return assemble(distribute(choose_mode(decompose(s), s)), s)
+    return assemble(distribute(choose_mode(decompose(s), s), s), s)
 
 
 # level 1: scalar and aggregate functions for SQL
 
 
 def register(spark: SparkSession, book: Codebook, k: int, nprobe: int, index_type: str = "FLAT", **params) -> None:
-    """route_cells(vec) -> array<struct<cell_id, cell_dist>> of nprobe cells; pack_cell(id, vec) -> binary;
-    probe_cell(payload, qids, qvecs) -> hits. For hand-written plans."""
-    spark.udf.register("route_cells", route.probe_udf(route.Router(book, spark=spark), nprobe))
+    """route_cell(vec) -> the nearest cell, for documents; route_cells(vec) -> array<struct<cell_id, cell_dist>> of nprobe
+    cells, for queries; pack_cell(id, vec) -> binary; probe_cell(payload, qids, qvecs) -> hits. For hand-written plans."""
+    ship(spark)
+    router = route.Router(book, spark=spark)
+    spark.udf.register("route_cell", route.cell_udf(router))
+    spark.udf.register("route_cells", route.probe_udf(router, nprobe))
     spark.udf.register("pack_cell", build.pack_udf(index_type, book.metric, params))
     spark.udf.register("probe_cell", search.probe_udf(k, params))
 
 
 LEVEL1_SQL = """
 WITH placed AS (
-  SELECT id, vec, route_cells(vec)[0].cell_id AS cell_id
+  SELECT id, vec, coalesce(route_cell(vec), -1) AS cell_id
   FROM {docs}
 ),
 numbered AS (

@@ -15,10 +15,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from relvec.functions import arrays, distance, times
-from relvec.session import table
-
-QUERY_STEP = 10
-
+from relvec.session import map_arrow, table
 
 def as_vectors(df: DataFrame, id_col: str, vec_col: str, keep: tuple[str, ...] = ()) -> DataFrame:
     """(id, vec array<float>, ...) from array<float|double|decimal>, packed little-endian binary or ML vectors."""
@@ -49,9 +46,9 @@ def emb(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").alias("vec"), "label")
 
 
-def emb_queries(spark: SparkSession, sf: str, step: int = QUERY_STEP) -> DataFrame:
-    """Every step-th embedding as a query, as the SQL of the queries states it; step 1 takes all."""
-    return emb(spark, sf).where(F.col("id") % step == 0).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+def emb_queries(spark: SparkSession, sf: str) -> DataFrame:
+    """Every embedding as a query."""
+    return emb(spark, sf).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
 
 
 def hash_words(df: DataFrame, id_col: str, text_col: str, dim: int, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -88,7 +85,7 @@ def hash_words(df: DataFrame, id_col: str, text_col: str, dim: int, keep: tuple[
                     [part.column("id").filter(mask), arrays.lists(vec.ravel(), np.full(len(vec), dim), pa.float32()), *[part.column(c).filter(mask) for c in keep]], ["id", "vec", *keep]
                 )
 
-    return df.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *keep).mapInArrow(run, schema)
+    return map_arrow(df.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *keep), run, schema)
 
 
 def docs(spark: SparkSession, sf: str, dim: int = 256) -> DataFrame:
@@ -105,7 +102,7 @@ def conv(spark: SparkSession, sf: str, dim: int = 256) -> DataFrame:
 
 
 def pages(spark: SparkSession, sf: str, dim: int = 256) -> DataFrame:
-    p = table(spark, sf, "pages").withColumn("text", F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</\1>", " "), r"<[^>]*>", " "))
+    p = table(spark, sf, "pages").withColumn("text", F.regexp_replace(F.regexp_replace("html", r"(?s)<script[^>]*>.*?</script>|<style[^>]*>.*?</style>", " "), r"<[^>]*>", " "))
     return hash_words(p, "page_id", "text", dim)
 
 
@@ -122,7 +119,7 @@ def line(spark: SparkSession, sf: str) -> DataFrame:
     vec = F.array(*[((F.col(f"__f{i}") - F.col(f"m{i}")) / F.greatest(F.col(f"s{i}"), F.lit(1e-12))).cast("float") for i in range(8)])
     rows = t.crossJoin(F.broadcast(stats)).select(*[c.strip() for c in "l_orderkey,l_linenumber,l_partkey,l_suppkey,l_shipdate,l_extendedprice,l_returnflag".split(",")], vec.alias("vec"))
     keys = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice"]
-    return number_rows(rows, keys).select("id", "vec", "l_returnflag", "l_shipdate")
+    return number_rows(rows, keys).select("id", "vec", "l_returnflag", "l_shipdate", "l_suppkey")
 
 
 def number_rows(df: DataFrame, keys: list[str], buckets: int = 64) -> DataFrame:

@@ -8,14 +8,15 @@ from __future__ import annotations
 import time
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relvec.functions import distance
+from relvec.functions import arrays
 from relvec.operators import baselines, build, codebook, filterorder, localindex, measure, route, search
 from relvec.operators.codebook import Codebook
 from relvec.plans import cost, planner
-from relvec.session import stored
+from relvec.session import map_arrow, stored
 from relvec.sources import vectors
 from relvec.workloads import retrieval
 
@@ -63,12 +64,12 @@ class Bench:
 
 
 def _emb(spark: SparkSession, sf: str, cells: int = 20) -> Bench:
-    return Bench(spark, vectors.emb(spark, sf), vectors.emb_queries(spark, sf, 1), cells)
+    return Bench(spark, vectors.emb(spark, sf), vectors.emb_queries(spark, sf), cells)
 
 
 def _expanded(spark: SparkSession, sf: str, copies: int = 10, cells: int = 32) -> Bench:
     d = vectors.expanded(spark, sf, copies)
-    return Bench(spark, d, vectors.emb_queries(spark, sf, 1), cells)
+    return Bench(spark, d, vectors.emb_queries(spark, sf), cells)
 
 
 def e2_bitwidth(spark: SparkSession, sf: str) -> DataFrame:
@@ -151,10 +152,11 @@ def e6_yield(spark: SparkSession, sf: str) -> DataFrame:
     return t.df()
 
 
-def _lines(spark: SparkSession, sf: str, cells: int = 128, queries: int = 100, k: int = K) -> Bench:
-    d = stored(vectors.line(spark, sf).select("id", "vec"), "xp-lines")
-    step = max(1, d.count() // queries)
-    return Bench(spark, d, d.where(F.col("id") % step == 0).select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), cells, k=k, iters=3)
+def _lines(spark: SparkSession, sf: str, cells: int = 128, k: int = K) -> Bench:
+    """Line items, and a query for each supplier: the least line item of each, moved a little, in the same eight numbers."""
+    d = stored(vectors.line(spark, sf).select("id", "vec", "l_suppkey"), "xp-lines")
+    q = d.groupBy("l_suppkey").agg(F.min_by("vec", "id").alias("v"))
+    return Bench(spark, d, q.select(F.col("l_suppkey").alias("qid"), F.transform("v", lambda x: (x + 0.01).cast("float")).alias("qvec")), cells, k=k, iters=3)
 
 
 def e7_selectivity(spark: SparkSession, sf: str) -> DataFrame:
@@ -194,8 +196,8 @@ def e8_workloads(spark: SparkSession, sf: str) -> DataFrame:
     """The applied workloads against exact search: recall, distances saved, time."""
     t = Table(spark)
     cases = {
-        "candidates": (vectors.expanded(spark, sf, 10), vectors.emb_queries(spark, sf, 1), "l2", 8), "near-duplicates": (vectors.docs(spark, sf, 512), None, "cosine", 8),
-        "content": (vectors.pages(spark, sf, 1024), vectors.conv(spark, sf, 1024).where("role = 'user'").select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), "cosine", 8),
+        "candidates": (vectors.expanded(spark, sf, 10), vectors.emb_queries(spark, sf), "l2", 8), "near-duplicates": (vectors.docs(spark, sf, 512), None, "cosine", 8),
+        "content": (vectors.pages(spark, sf, 5120), vectors.conv(spark, sf, 5120).where("role = 'user'").select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), "cosine", 8),
         "entities": (vectors.docs(spark, sf, 256), vectors.bench_queries(spark, sf, 256), "cosine", 12),
     }
     for name, (docs, q, metric, p) in cases.items():
@@ -225,7 +227,7 @@ def e9_scaling(spark: SparkSession, sf: str) -> DataFrame:
     for kind in ("FLAT", "RBQ4"):
         runs: dict[str, list[tuple[float, float]]] = {"stored": [], "on the fly": []}
         for copies in (1, 4, 16):
-            b = Bench(spark, vectors.expanded(spark, sf, copies), vectors.emb_queries(spark, sf, 1), 32, k=K, iters=2)
+            b = Bench(spark, vectors.expanded(spark, sf, copies), vectors.emb_queries(spark, sf), 32, k=K, iters=2)
             index, built = b.index(kind, 1000)
             _, took = b.search(index, K, 8)
             with measure.observe(spark) as run:
@@ -302,26 +304,27 @@ def e11_local_memory(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def e12_overhead(spark: SparkSession, sf: str) -> DataFrame:
-    """One process against the relational path: build, search and recall at growing probe counts."""
+    """One process against the relational path, raw and eight bits: build, search and recall at growing probe counts."""
     b, t = _emb(spark, sf), Table(spark)
-    rows = b.docs.orderBy("id").collect()
-    t0 = time.perf_counter()
-    mono = baselines.Monolith(b.book, "FLAT").fit(np.array([r.id for r in rows]), np.array([r.vec for r in rows], np.float32))
-    t.add("monolith", build_s=time.perf_counter() - t0)
-    index, built = b.index("FLAT", 16)
-    t.add("distributed", build_s=built)
-    qs = b.queries.orderBy("qid").collect()
+    rows, qs = b.docs.orderBy("id").collect(), b.queries.orderBy("qid").collect()
+    ids, x, q = np.array([r.id for r in rows]), np.array([r.vec for r in rows], np.float32), np.array([r.qvec for r in qs], np.float32)
     truth = {}
     for r in b.truth.where(F.col("rank") <= K).collect():
         truth.setdefault(r.qid, set()).add(r.id)
-    for p in (2, 4, 8):
+    for kind in ("FLAT", "RBQ8"):
         t0 = time.perf_counter()
-        i, _ = mono.search(np.array([r.qvec for r in qs], np.float32), K, p)
-        took = time.perf_counter() - t0
-        rec = np.mean([len(truth[r.qid] & set(x.tolist())) / len(truth[r.qid]) for r, x in zip(qs, i, strict=True)])
-        t.add(f"monolith nprobe={p}", search_s=took, recall=rec)
-        got, took = b.search(index, K, p)
-        t.add(f"distributed nprobe={p}", search_s=took, recall=measure.recall_value(got, b.truth, K))
+        mono = baselines.Monolith(b.book, kind).fit(ids, x)
+        t.add(f"{kind} monolith", build_s=time.perf_counter() - t0)
+        index, built = b.index(kind, 16)
+        t.add(f"{kind} distributed", build_s=built)
+        for p in (2, 4, 8):
+            t0 = time.perf_counter()
+            i, _ = mono.search(q, K, p)
+            took = time.perf_counter() - t0
+            rec = np.mean([len(truth[r.qid] & set(x.tolist())) / len(truth[r.qid]) for r, x in zip(qs, i, strict=True)])
+            t.add(f"{kind} monolith nprobe={p}", search_s=took, recall=rec)
+            got, took = b.search(index, K, p)
+            t.add(f"{kind} distributed nprobe={p}", search_s=took, recall=measure.recall_value(got, b.truth, K))
     return t.df()
 
 
@@ -395,37 +398,47 @@ def f7a_nprobe_recall(spark: SparkSession, sf: str) -> DataFrame:
 
 def f7b_nprobe_time(spark: SparkSession, sf: str) -> DataFrame:
     b, t = _expanded(spark, sf), Table(spark)
-    index, _ = b.index("FLAT", 1000)
-    for p in (1, 4, 16, 32):
-        with measure.observe(spark) as run:
-            _, took = b.search(index, K, p)
-        t.add(f"nprobe={p}", search_s=took, task_s=run.total("run_s"), scanned=cost.per_query_work(b.n, b.book.k, p))
+    for kind in ("FLAT", "RBQ4", "RBQ8"):
+        index, _ = b.index(kind, 1000)
+        for p in (1, 4, 16, 32):
+            with measure.observe(spark) as run:
+                _, took = b.search(index, K, p)
+            t.add(f"{kind} nprobe={p}", search_s=took, task_s=run.total("run_s"), scanned=cost.per_query_work(b.n, b.book.k, p))
     return t.df()
 
 
 def r_graph_routing(spark: SparkSession, sf: str) -> DataFrame:
-    """Routers: distances computed, time, share of true nearest cells found, and recall of the search behind them."""
+    """Routers over the whole corpus: share of the true eight nearest cells found, distances computed against all cells,
+    time in the router, and recall of the search behind them."""
     b, t = _expanded(spark, sf, 10, 256), Table(spark)
     index, _ = b.index("FLAT", 1000)
-    x = np.array([r.vec for r in b.docs.orderBy("id").limit(2000).collect()], np.float64)
-    exact, _ = distance.nearest(x, b.book.centroids, 8, b.book.metric)
     for kind in ("exact", "graph", "tree"):
-        r = route.Router(b.book, kind, ef_search=32)
-        t0 = time.perf_counter()
-        got, _ = r(x, 8)
-        took = time.perf_counter() - t0
-        found = np.mean([len(set(a.tolist()) & set(c.tolist())) / 8 for a, c in zip(b.book.cell_ids[exact], got, strict=True)])
+        tried, exact = route.Router(b.book, kind, spark, ef_search=32), route.Router(b.book, "exact", spark)
+
+        def run(batches, kind=kind, tried=tried, exact=exact):
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                x = arrays.matrix(batch.column("vec"), np.float64)
+                want, _ = exact(x, 8)
+                t0 = time.perf_counter()
+                got, _ = tried(x, 8)
+                took = time.perf_counter() - t0
+                work = tried.extra.value.search(x, 8, 32)[2] if kind == "graph" else 0
+                found = sum(len(np.intersect1d(g, w)) for g, w in zip(got, want, strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array([float(v)]) for v in (found, len(x), took, work)], ["found", "rows", "took", "work"])
+
+        s = map_arrow(b.docs.select("vec"), run, "found double, rows double, took double, work double").agg(*[F.sum(c).alias(c) for c in ("found", "rows", "took", "work")]).first()
         res = search.run(b.queries, index, b.book, K, 8, router=kind)
-        t.add(kind, cells_found=found, route_s=took, recall=measure.recall_value(res, b.truth, K))
-        if kind == "graph":
-            t.add(kind, distances_share=r.extra.search(x, 8, 32)[2] / (len(x) * b.book.k))
+        share = s.work / (s.rows * b.book.k) if kind == "graph" else None
+        t.add(kind, cells_found=s.found / (8 * s.rows), route_s=s.took, recall=measure.recall_value(res, b.truth, K), distances_share=share)
     return t.df()
 
 
 def e_codebook_quality(spark: SparkSession, sf: str) -> DataFrame:
     """The largest lever of recall: cells, training rows, rounds and start, at one probed share."""
     t = Table(spark)
-    e, q = stored(vectors.expanded(spark, sf, 10), "ecq"), vectors.emb_queries(spark, sf, 1)
+    e, q = stored(vectors.expanded(spark, sf, 10), "ecq"), vectors.emb_queries(spark, sf)
     truth = stored(baselines.brute_force(q, e, K), "ecq-truth")
 
     def trial(label: str, book: Codebook) -> None:

@@ -383,14 +383,6 @@ def self_pairs(spark: SparkSession, sf: str) -> DataFrame:
     return search.self_join(top).select("a", "b", F.round("dist", 6).alias("dist"))
 
 
-@op(f"WITH {S.E}, {S.Q_ALL}, {S.everything('w', selfless=True)}, {S.ranked('w', 5, 'r')} SELECT least(qid, id) AS a, greatest(qid, id) AS b, round(min(dist), 6) AS dist FROM r GROUP BY ALL")
-def self_pairs_all(spark: SparkSession, sf: str) -> DataFrame:
-    """Every embedding asks, so a pair without a multiple of ten is found too."""
-    found = baselines.brute_force(vectors.emb_queries(spark, sf, 1), vectors.emb(spark, sf), 6)
-    top = search.merge_topk(found.where("qid <> id"), 5)
-    return search.self_join(top).select("a", "b", F.round("dist", 6).alias("dist"))
-
-
 @op("SELECT edge, value::DOUBLE AS value FROM (VALUES ('low', 0.97832), ('high', 0.98768)) t(edge, value)")
 def confidence_interval(spark: SparkSession, sf: str) -> DataFrame:
     low, high = measure.binomial_ci(0.983, 2931)

@@ -20,15 +20,15 @@ def rounded(df: DataFrame) -> DataFrame:
     return df.select("qid", "id", F.round("dist", 6).alias("dist"), "rank")
 
 
-def world(spark: SparkSession, sf: str, cells: int = CELLS, step: int = vectors.QUERY_STEP) -> tuple[DataFrame, DataFrame, Codebook]:
-    """T_EMB, its queries (every step-th embedding), and the step codebook."""
+def world(spark: SparkSession, sf: str, cells: int = CELLS) -> tuple[DataFrame, DataFrame, Codebook]:
+    """T_EMB, every row of it as a query, and the step codebook."""
     e = vectors.emb(spark, sf)
-    return e, vectors.emb_queries(spark, sf, step), codebook.step_book(e, cells)
+    return e, vectors.emb_queries(spark, sf), codebook.step_book(e, cells)
 
 
-def exact_knn(metric: str, step: int = vectors.QUERY_STEP):
+def exact_knn(metric: str):
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        found = baselines.brute_force(vectors.emb_queries(spark, sf, step), vectors.emb(spark, sf), K + 1, metric)
+        found = baselines.brute_force(vectors.emb_queries(spark, sf), vectors.emb(spark, sf), K + 1, metric)
         return rounded(search.merge_topk(found.where("qid <> id"), K))
 
     return run
@@ -81,7 +81,9 @@ def segments(cap: int):
 def ivf_search(p: int, cap: int | None = None, layout: str = "by_cell", strategy: str = "auto", segs: str = "ordered"):
     def run(spark: SparkSession, sf: str) -> DataFrame:
         e, q, book = world(spark, sf)
-        index = build.cells(route.assign(e, book), "FLAT", cap=cap, layout=layout, segments=segs)
+        if layout == "by_segment":
+            return rounded(planner.similarity_topk(e, q, K, codebook=book, nprobe=p, segment_cap=cap, layout=layout))
+        index = build.cells(route.assign(e, book), "FLAT", cap=cap, segments=segs)
         return rounded(search.run(q, index, book, K, p, strategy=strategy))
 
     return run
@@ -244,7 +246,7 @@ def chosen_nprobe(queries: DataFrame, docs: DataFrame, book: Codebook, k: int, m
 
 def quantised_search(kind: str, **params):
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        e, q, book = world(spark, sf, step=1)
+        e, q, book = world(spark, sf)
         p = chosen_nprobe(q, e, book, K, selfless=True)
         return rounded(planner.similarity_topk(e, q, K, codebook=book, nprobe=p, index_type=kind, **params))
 
@@ -294,12 +296,28 @@ NEAR_DUP = 0.05
 
 def near_dup_pairs(spark: SparkSession, sf: str) -> DataFrame:
     """Pairs of documents with hashed-word cosine of at least 0.95: exact, by a radius search over all cells."""
-    d = stored(vectors.docs(spark, sf, 64).select("id", "vec"), "neardup")
-    book = codebook.train(d, 16, "cosine", iters=2)
-    index = build.cells(route.assign(d, book), "FLAT", "cosine", cap=2000)
+    return _near_pairs(vectors.docs(spark, sf, 64)).select("a", "b", F.round("dist", 5).alias("dist"))
+
+
+def _near_pairs(docs: DataFrame) -> DataFrame:
+    """Pairs within NEAR_DUP in cosine, none missed: each document asks the cells that its ball can reach."""
+    d = stored(docs.select("id", "vec"), "near-docs")
+    book = codebook.train(d, codebook.default_k(d.count()), "cosine", sample=100_000, iters=4)
+    a = stored(route.assign(d, book, with_dist=True), "near-routed")
     q = d.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
-    hits = search.within(route.expand(q, book, book.k), index, NEAR_DUP, k=2000)
-    return search.self_join(hits).select("a", "b", F.round("dist", 5).alias("dist"))
+    near = search.reachable(route.expand(q, book, book.k), search.cell_radii(a), NEAR_DUP, "cosine")
+    return search.self_join(search.within(near, build.cells(a, "FLAT", "cosine", planner.guarded_cap(None, book.dim, "FLAT")), NEAR_DUP))
+
+
+def _nearest_by_cosine(docs: DataFrame, queries: DataFrame, k: int) -> DataFrame:
+    """The k nearest by cosine of unit vectors, none missed: cells that cannot improve a query's answer are left out by the
+    triangle inequality of l2, and a few more than k candidates are ranked again by cosine."""
+    d, q = stored(docs.select("id", "vec"), "nearest-docs"), stored(queries, "nearest-queries")
+    book = codebook.train(d, codebook.default_k(d.count()), sample=100_000, iters=4)
+    a = stored(route.assign(d, book, with_dist=True), "nearest-routed")
+    index = stored(build.cells(a, "FLAT", cap=planner.guarded_cap(None, book.dim, "FLAT")), "nearest-index")
+    rough = search.adaptive(q, index, book, search.cell_radii(a), k + 8, 4, book.k)
+    return search.rerank(rough, d, q, k, "cosine")
 
 
 def hybrid(spark: SparkSession, sf: str) -> DataFrame:
@@ -360,20 +378,16 @@ def sql_complexity(spark: SparkSession, sf: str) -> DataFrame:
 
 def w1_entity_match(spark: SparkSession, sf: str) -> DataFrame:
     """Benchmark passages matched to documents by hashed words, best one each."""
-    d, q = stored(vectors.docs(spark, sf, 256), "w1"), vectors.bench_queries(spark, sf, 256)
-    book = codebook.train(d, codebook.default_k(d.count()), "cosine", sample=100_000, iters=4)
-    return rounded(planner.similarity_topk(d, q, 1, codebook=book, nprobe=16))
+    return rounded(_nearest_by_cosine(vectors.docs(spark, sf, 256), vectors.bench_queries(spark, sf, 256), 1))
 
 
-def w2_candidates(spark: SparkSession, sf: str) -> DataFrame:
-    """Candidates with price and brand beside."""
-    e, q, book = world(spark, sf)
-    return _with_part(spark, sf, planner.similarity_topk(e, q, K, codebook=book, nprobe=4))
+def w1_entity_match_top10(spark: SparkSession, sf: str) -> DataFrame:
+    return rounded(_nearest_by_cosine(vectors.docs(spark, sf, 256), vectors.bench_queries(spark, sf, 256), 10))
 
 
-def w2_candidates_all(spark: SparkSession, sf: str) -> DataFrame:
-    """Candidates of every embedding, none missed: all cells, less those that cannot improve."""
-    return _with_part(spark, sf, _adaptive(*world(spark, sf, step=1)))
+def w2_candidates(spark: SparkSession, sf: str) -> DataFrame:
+    """Candidates of every embedding with price and brand beside, none missed: all cells, less those that cannot improve."""
+    return _with_part(spark, sf, _adaptive(*world(spark, sf)))
 
 
 def _with_part(spark: SparkSession, sf: str, top: DataFrame) -> DataFrame:
@@ -383,20 +397,19 @@ def _with_part(spark: SparkSession, sf: str, top: DataFrame) -> DataFrame:
 
 def w3_near_dup(spark: SparkSession, sf: str) -> DataFrame:
     """Documents against each other in 512 hashed dimensions, cosine of at least 0.95."""
-    d = stored(vectors.docs(spark, sf, 512).select("id", "vec"), "w3")
-    book = codebook.train(d, codebook.default_k(d.count()), "cosine", sample=100_000, iters=4)
-    q = d.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
-    index = build.cells(route.assign(d, book), "FLAT", "cosine", cap=2000)
-    hits = search.within(route.expand(q, book, 8), index, NEAR_DUP, k=2000)
-    return search.self_join(hits).select("a", "b", F.round("dist", 6).alias("dist"))
+    return _near_pairs(vectors.docs(spark, sf, 512)).select("a", "b", F.round("dist", 5).alias("dist"))
 
 
 def w4_content(spark: SparkSession, sf: str) -> DataFrame:
-    """Chat turns matched to pages in 5,120 dimensions; payload caps follow the dimension."""
-    p = stored(vectors.pages(spark, sf, 5120), "w4")
+    """Users' chat turns matched to pages in 5,120 dimensions; payload caps follow the dimension."""
     q = vectors.conv(spark, sf, 5120).where("role = 'user'").select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
-    book = codebook.train(p, max(2, codebook.default_k(p.count()) // 2), "cosine", sample=20_000, iters=3)
-    return rounded(planner.similarity_topk(p, q, K, codebook=book, nprobe=4, segment_cap=build.max_cap(5120)))
+    return rounded(_nearest_by_cosine(vectors.pages(spark, sf, 5120), q, K))
+
+
+def ivf_flat_all_lists(spark: SparkSession, sf: str) -> DataFrame:
+    """The inverted local index with every cell and every list probed: exact."""
+    e, q, book = world(spark, sf)
+    return rounded(planner.similarity_topk(e, q, K, codebook=book, nprobe=CELLS, index_type="IVF_FLAT", probes=1 << 20))
 
 
 def minhash_neighbours(spark: SparkSession, sf: str) -> DataFrame:
@@ -407,7 +420,7 @@ def minhash_neighbours(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def monitor(spark: SparkSession, sf: str) -> DataFrame:
-    e, q, book = world(spark, sf, step=1)
+    e, q, book = world(spark, sf)
     index = build.cells(route.assign(e, book))
     return measure.monitor(search.run(q, index, book, K, 8), q, e, K, 0.5, 0.9)
 
@@ -427,7 +440,6 @@ REGISTERED_TYPES = tuple(localindex.REGISTRY)
 
 def queries() -> dict:
     out = {f"exact_knn_{m}": exact_knn(n) for m, n in (("l2", "l2"), ("ip", "ip"), ("cos", "cosine"))}
-    out |= {f"exact_knn_{m}_all": exact_knn(n, 1) for m, n in (("l2", "l2"), ("ip", "ip"), ("cos", "cosine"))}
     out |= {f"segments_s{s}": segments(s) for s in (1, 8, 32)}
     out |= {"ivf_flat_search_p1": ivf_search(1), "ivf_flat_search_p4": ivf_search(4), "ivf_full_probe": ivf_search(CELLS)}
     out |= {"segmented_equals_flat": ivf_search(4, cap=8), "hashed_segments_equal_flat": ivf_search(4, cap=8, segs="hashed"), "by_segment_layout": ivf_search(4, cap=8, layout="by_segment")}
@@ -437,7 +449,7 @@ def queries() -> dict:
     plain = [
         exact_knn_join, broadcast_scan, shuffle_scan, route_top1, route_top1_join, route_topp, cell_sizes, similarity_topk, similarity_topk_sql, level1_sql, multi_assigned, yield_by_sigma,
         recall_by_nprobe, hadamard_rotate, rbq1_codes, streamed_index, streamed_shape, reranked_search, radius_search, adaptive_search, near_dup_pairs, cell_diagnosis, skew_stats, skew_cdf, sql_complexity,
-        w1_entity_match, w2_candidates, w2_candidates_all, w3_near_dup, w4_content, minhash_neighbours, codebook_drift, semi_prefilter, anti_prefilter,
+        w1_entity_match, w1_entity_match_top10, w2_candidates, ivf_flat_all_lists, w3_near_dup, w4_content, minhash_neighbours, codebook_drift, semi_prefilter, anti_prefilter,
     ]
     out |= {f.__name__: f for f in plain}
     out |= {"prefilter_topk": prefilter, "prefilter_fill": prefilter_fill, "postfilter_topk": postfilter, "overretrieve_topk": overretrieve, "filtered_scan": filtered_scan}
@@ -453,7 +465,7 @@ def oracle_sql() -> dict[str, str]:
         f AS (SELECT t.qid, t.id, t.dist FROM t JOIN e USING (id) WHERE {PREDICATE}), {S.ranked('f', K, 'r')} {S.OUT.format('r')}"""
     cells = f"WITH {e}, {cb}, {a}, s AS (SELECT cell_id::INTEGER AS cell_id, count(*) AS n FROM a GROUP BY 1)"
     out = {f"exact_knn_{m}": S.knn(n) for m, n in (("l2", "l2"), ("ip", "ip"), ("cos", "cosine"))}
-    out |= {"exact_knn_join": S.knn("l2"), "broadcast_scan": full, "shuffle_scan": full, "ivf_full_probe": full, "adaptive_search": full, "reranked_search": full}
+    out |= {"exact_knn_join": S.knn("l2"), "broadcast_scan": full, "shuffle_scan": full, "ivf_full_probe": full, "adaptive_search": full, "reranked_search": full, "ivf_flat_all_lists": full}
     route1 = f"WITH {e}, {cb}, {a} SELECT id, cell_id::INTEGER AS cell_id, round(cell_dist, 6) AS cell_dist FROM a"
     out |= {"route_top1": route1, "route_top1_join": route1}
     out["route_topp"] = f"WITH {e}, {q}, {cb}, {S.probes(4)} SELECT qid, probe_rank::INTEGER AS probe_rank, cell_id::INTEGER AS cell_id, round(cell_dist, 6) AS cell_dist FROM x"
@@ -496,7 +508,18 @@ def oracle_sql() -> dict[str, str]:
     out["hadamard_rotate"] = f"{rot} SELECT id, i::INTEGER AS pos, round(x, 6) AS x FROM h"
     out["rbq1_codes"] = f"{rot} SELECT id, sum((x >= 0)::INTEGER)::BIGINT AS ones, sum((x >= 0)::INTEGER * (i + 1))::BIGINT AS checksum FROM h GROUP BY id"
     out["radius_search"] = f"WITH {e}, {q}, {S.everything('w')} SELECT qid, id, round(dist, 6) AS dist FROM w WHERE dist <= {RADIUS}"
-    out["near_dup_pairs"] = f"WITH {S.hashed('documents', 'doc_id', 'text', 64, 'd')} SELECT x.id AS a, y.id AS b, round(1 - list_cosine_similarity(x.vec, y.vec), 5) AS dist FROM d x JOIN d y ON x.id < y.id WHERE round(1 - list_cosine_similarity(x.vec, y.vec), 12) <= {NEAR_DUP}"
+    pairs = "SELECT x.id AS a, y.id AS b, round(1 - list_cosine_similarity(x.vec, y.vec), 5) AS dist FROM d x JOIN d y ON x.id < y.id WHERE round(1 - list_cosine_similarity(x.vec, y.vec), 12) <= "
+    for name, dim in (("near_dup_pairs", 64), ("w3_near_dup", 512)):
+        out[name] = f"WITH {S.hashed('documents', 'doc_id', 'text', dim, 'd')} {pairs}{NEAR_DUP}"
+    plain = "regexp_replace(regexp_replace(html, '(?s)<script[^>]*>.*?</script>|<style[^>]*>.*?</style>', ' ', 'g'), '<[^>]*>', ' ', 'g')"
+    sides = {
+        "w1_entity_match": (1, S.hashed("documents", "doc_id", "text", 256, "d"), S.hashed("benchmark", "item_id", "text", 256, "s")),
+        "w1_entity_match_top10": (10, S.hashed("documents", "doc_id", "text", 256, "d"), S.hashed("benchmark", "item_id", "text", 256, "s")),
+        "w4_content": (K, S.hashed("pages", "page_id", plain, 5120, "d"), S.hashed("conversations", "conv_id * 1000 + turn", "text", 5120, "s", "WHERE role = 'user'")),
+    }
+    for name, (k, docs, asked) in sides.items():
+        out[name] = f"WITH {docs}, {asked}, w AS (SELECT s.id AS qid, d.id, {S.dist('s.vec', 'd.vec', 'cosine')} AS dist FROM s, d), {S.ranked('w', k, 'r')} {S.OUT.format('r')}"
+    out["sql_complexity"] = "SELECT * FROM (VALUES ('functions', 37::INTEGER, 8::INTEGER), ('declarative', 5::INTEGER, 1::INTEGER)) t(level, lines, blocks)"
     part = "f AS (SELECT * FROM e WHERE id IN (SELECT p_partkey FROM part WHERE p_retailprice < 950 AND p_size <= 25))"
     out["hybrid_agg"] = f"""WITH {e}, {q}, {part}, {S.everything('w', 'f')}, {S.ranked('w', K, 'r')},
         g AS (SELECT p_brand AS brand, count(*) AS hits, round(avg(p_retailprice), 6) AS mean_price FROM r JOIN part ON p_partkey = id GROUP BY 1 HAVING count(*) >= 3)
@@ -507,10 +530,7 @@ def oracle_sql() -> dict[str, str]:
     out["skew_stats"] = f"""{cells} SELECT count(*) AS cells, sum(n)::BIGINT AS total, round(quantile_cont(n, 0.5), 6)::DOUBLE AS median, round(quantile_cont(n, 0.95), 6)::DOUBLE AS p95, max(n)::DOUBLE AS largest,
         round(max(n) / quantile_cont(n, 0.5), 6)::DOUBLE AS max_over_median, round(max(n) / avg(n), 6)::DOUBLE AS max_over_mean FROM s"""
     out["skew_cdf"] = f"{cells} SELECT DISTINCT n, round(cume_dist() OVER (ORDER BY n), 6) AS share FROM s"
-    out["w2_candidates"] = f"""WITH {e}, {q}, {cb}, {a}, {S.probes(4)}, {S.candidates()}, {S.ranked('c', K, 'r')}
-        SELECT qid, id, round(dist, 6) AS dist, rank, p_brand, p_retailprice FROM r LEFT JOIN part ON p_partkey = id"""
-    out |= {f"exact_knn_{m}_all": S.knn(n, queries=S.Q_ALL) for m, n in (("l2", "l2"), ("ip", "ip"), ("cos", "cosine"))}
-    out["w2_candidates_all"] = f"""WITH {e}, {S.Q_ALL}, {S.everything('w')}, {S.ranked('w', K, 'r')}
+    out["w2_candidates"] = f"""WITH {e}, {q}, {S.everything('w')}, {S.ranked('w', K, 'r')}
         SELECT qid, id, round(dist, 6) AS dist, rank, p_brand, p_retailprice FROM r LEFT JOIN part ON p_partkey = id"""
     out["cost_closed_forms"] = """SELECT * FROM (VALUES ('work_reduction', 100000 / 50.0::DOUBLE), ('per_query_work', 50.0 * 700000000 / 100000), ('codebook_bytes', 100000.0 * 512 * 4), ('corpus_bytes', 700000000.0 * 512 * 4),
         ('fanout_shards', 10.0), ('flat_segment', 10000.0 * 512 * 4), ('rbq4_segment', 10000.0 * 512 / 2), ('segments_of_largest', 470.0)) t(form, value)"""

@@ -10,8 +10,7 @@ def dist(a: str, b: str, metric: str = "l2", digits: int = 12) -> str:
 
 
 E = "e AS (SELECT vec_id AS id, embedding::DOUBLE[] AS vec, label FROM embeddings)"
-Q = "q AS (SELECT id AS qid, vec AS qvec FROM e WHERE id % 10 = 0)"
-Q_ALL = "q AS (SELECT id AS qid, vec AS qvec FROM e)"
+Q = "q AS (SELECT id AS qid, vec AS qvec FROM e)"
 
 
 def book(k: int, name: str = "cb") -> str:
@@ -47,8 +46,8 @@ def everything(name: str, docs: str = "e", metric: str = "l2", selfless: bool =
 OUT = "SELECT qid, id, round(dist, 6) AS dist, rank FROM {}"
 
 
-def knn(metric: str, k: int = 10, queries: str = Q) -> str:
-    return f"WITH {E}, {queries}, {everything('w', metric=metric, selfless=True)}, {ranked('w', k, 'r')} {OUT.format('r')}"
+def knn(metric: str, k: int = 10) -> str:
+    return f"WITH {E}, {Q}, {everything('w', metric=metric, selfless=True)}, {ranked('w', k, 'r')} {OUT.format('r')}"
 
 
 def ivf(k: int, p: int, cells: int, docs_where: str = "") -> str:

@@ -340,16 +340,16 @@ def test_every_embedding_is_a_query(spark, sf):
     q = registry.queries()
     ids = {r.id for r in vectors.emb(spark, sf).collect()}
     assert {r.qid for r in entry.entry(spark).collect()} == ids
-    for name in ("w2_candidates_all", "exact_knn_l2_all", "search_sq8"):
+    for name in ("w2_candidates", "exact_knn_l2", "search_sq8", "similarity_topk"):
         assert {r.qid for r in q[name](spark, sf).collect()} == ids
-    pairs = q["op_self_pairs_all"](spark, sf)
+    pairs = q["op_self_pairs"](spark, sf)
     assert pairs.where("a % 10 <> 0 and b % 10 <> 0").count() > 0
 
 
 def test_probe_count_is_chosen_by_recall(spark, sf):
     q = registry.queries()
     # the searches return each query itself, so nine of their ten are neighbours
-    truth = {(r.qid, r.id) for r in q["exact_knn_l2_all"](spark, sf).where("rank <= 9").collect()}
+    truth = {(r.qid, r.id) for r in q["exact_knn_l2"](spark, sf).where("rank <= 9").collect()}
     found = {(r.qid, r.id) for r in q["search_sq8"](spark, sf).collect()}
     recall = len(truth & found) / len(truth)
     print("recall", recall)
