@@ -11,6 +11,7 @@ from relvec.operators import baselines, build, codebook, filterorder, localindex
 from relvec.operators.codebook import Codebook
 from relvec.operators.graph import Graph
 from relvec.plans import cost, planner
+from relvec.session import table
 from relvec.sources import vecfiles, vectors
 from relvec.workloads import registry, retrieval
 
@@ -184,6 +185,69 @@ def test_plans(spark, small):
         planner.sql(spark, "SELECT * FROM similarity_topk(pl_docs, 3)")
 
 
+def routings(df):
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return text.count("ArrowEvalPython [route_cell("), text.count("ArrowEvalPython [route(") + text.count("ArrowEvalPython [route_cells(")
+
+
+def test_each_side_is_routed_once(spark, sf01, small):
+    e, q, book = small
+    for options in ({}, {"filter": "label < 5"}, {"index_type": "RBQ4"}):
+        assert routings(planner.similarity_topk(e, q, 5, codebook=book, nprobe=2, **options)) == (1, 1)
+    assert routings(registry.queries()["level1_sql"](spark, sf01)) == (1, 1)
+    # spread by segment the cells are stored first; payloads still stay where they are packed
+    spread = planner.similarity_topk(e, q, 5, codebook=book, nprobe=2, layout="by_segment", segment_cap=8)
+    assert routings(spread) == (0, 1) and planner.index_side_exchanges(spread) == 0
+
+
+def test_radius_search_keeps_every_hit(spark, small):
+    e, q, book = small
+    a = route.assign(e, book, with_dist=True).cache()
+    want = {(r.qid, r.id) for r in baselines.brute_force(q, e, e.count()).where("dist <= 1.1").collect()}
+    for kind in ("FLAT", "IVF_FLAT"):
+        index = build.cells(a, kind, params=None)
+        near = search.reachable(route.expand(q, book, book.k), search.cell_radii(a), 1.1)
+        got = search.within(near, index, 1.1, {"probes": 1000} if kind == "IVF_FLAT" else None)
+        assert {(r.qid, r.id) for r in got.collect()} == want
+    i, _, d, work = localindex.within(localindex.fit("FLAT", np.arange(20_000), points(20_000, 4)), points(3, 4, 9), 5.0)
+    assert len(i) and (d <= 5.0).all() and work == 60_000
+
+
+def test_brute_force_by_blocks_equals_numpy(spark):
+    x, y = points(9000, 8), points(40, 8, 5)
+    docs = frame(spark, x).repartition(3)
+    q = frame(spark, y).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+    want, _ = distance.nearest(y.astype(np.float32), x.astype(np.float32), 7, "l2")
+    for limit in ("10m", "-1"):
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", limit)
+        got = {}
+        for r in baselines.brute_force(q, docs, 7).orderBy("qid", "rank").collect():
+            got.setdefault(r.qid, []).append(r.id)
+        assert got == {i: w.tolist() for i, w in enumerate(want)}
+    spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert baselines.brute_force(q.where("false"), docs, 3).count() == 0 == baselines.brute_force(q, docs.where("false"), 3).count()
+
+
+def test_minhash_neighbours_against_brute_force(spark, sf01):
+    from relvec.operators import template
+
+    docs = table(spark, sf01, "documents")
+    base = {r.doc_id: set(r.s) for r in docs.where("text is not null").select("doc_id", template.shingles().alias("s")).collect()}
+    got = {(r.qid, r.id): r.dist for r in template.minhash_topk(docs, 1000).collect()}
+    want = {(a, b) for a, s in base.items() for b, t in base.items() if a != b and min(len(s), len(t)) >= 0.6 * max(len(s), len(t)) and len(s & t) >= 0.6 * len(s | t)}
+    assert set(got) <= want and len(set(got) & want) >= 0.9 * len(want) > 0
+
+
+def test_codebook_ships_as_32_bit_floats(spark, monkeypatch):
+    from relvec.operators import codebook
+
+    book = Codebook(points(50, 16), cell_ids=np.arange(50, dtype=np.int32) + 20_000_000)
+    assert book.nbytes() == book.centroids.nbytes
+    shared = codebook.Shared(spark, book, limit=0)
+    c, ids = shared.get()
+    assert np.array_equal(c, book.centroids) and np.array_equal(ids, book.cell_ids)
+
+
 def test_filters_reach_the_scan(spark, sf01, small):
     _, q, book = small
     docs = vectors.emb(spark, sf01)
