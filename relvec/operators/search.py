@@ -1,7 +1,8 @@
 """Probing packed indexes: pack queries per cell, join on the cell, search locally, merge the global top k.
 
-The queries of a cell are gathered into one row (or rows of at most PACK queries) before the join, so every index payload
-crosses to Python once per chunk, not once per query. Queries are the build side; index rows stream and never move.
+The queries of a cell are gathered into one row (or rows of at most PACK queries and PACK_BYTES) before the join, so every
+index payload crosses to Python once per chunk, not once per query. Index rows never move. By default the two sides are
+merged: payloads lie sorted by cell already, and queries of any number and width can spill, where a hash table could not.
 """
 
 from __future__ import annotations
@@ -19,6 +20,8 @@ from relvec.operators import localindex, route
 from relvec.operators.codebook import Codebook
 
 PACK = 4096
+#: Bytes of query vectors in one packed row.
+PACK_BYTES = 8 << 20
 #: Packed queries up to this size (by a count at planning time) may be broadcast.
 BROADCAST_QUERIES = 32 << 20
 HIT = "array<struct<qid:long,id:long,dist:double,scanned:long>>"
@@ -28,6 +31,8 @@ _HIT_TYPE = pa.list_(pa.struct([("qid", pa.int64()), ("id", pa.int64()), ("dist"
 def pack_queries(expanded: DataFrame, chunk: int = PACK) -> DataFrame:
     """(cell_id, chunk, qids, qvecs): the queries of a cell side by side."""
     w = Window.partitionBy("cell_id").orderBy("qid")
+    # as many queries as fit PACK_BYTES at the width of the first one of the cell
+    chunk = F.least(F.lit(chunk), F.greatest(F.lit(1), F.floor(F.lit(PACK_BYTES) / (4 * F.greatest(F.lit(1), F.first(F.size("qvec")).over(w))))))
     numbered = expanded.select("cell_id", "qid", F.col("qvec").cast("array<float>").alias("qvec")).repartition("cell_id").withColumn("chunk", F.floor((F.row_number().over(w) - 1) / chunk))
     packed = numbered.groupBy("cell_id", "chunk").agg(F.sort_array(F.collect_list(F.struct("qid", "qvec"))).alias("q"))
     return packed.select("cell_id", "chunk", F.col("q.qid").alias("qids"), F.col("q.qvec").alias("qvecs"))
@@ -71,9 +76,9 @@ def probe(expanded: DataFrame, index: DataFrame, k: int, params: dict | None = N
         packed = packed.join(index.select(*on).distinct(), "cell_id")
     if strategy == "broadcast":
         packed = F.broadcast(packed)
-    elif strategy in ("auto", "shuffle_hash"):
+    elif strategy == "shuffle_hash":
         packed = packed.hint("shuffle_hash")
-    elif strategy == "sort_merge":
+    elif strategy in ("auto", "sort_merge"):
         packed = packed.hint("merge")
     else:
         raise ValueError(f"strategy {strategy!r}")
@@ -104,8 +109,8 @@ def run(queries: DataFrame, index: DataFrame, book: Codebook, k: int, nprobe: in
 
 
 def strategy_for(n_queries: int, nprobe: int, dim: int, limit: int = BROADCAST_QUERIES) -> str:
-    """broadcast while the expanded queries are small, else a shuffled hash join built on them."""
-    return "broadcast" if n_queries * nprobe * (4 * dim + 24) <= limit else "shuffle_hash"
+    """broadcast while the expanded queries are small, else a merge join, which can spill."""
+    return "broadcast" if n_queries * nprobe * (4 * dim + 24) <= limit else "sort_merge"
 
 
 def within(expanded: DataFrame, index: DataFrame, radius: float, params: dict | None = None) -> DataFrame:
@@ -113,7 +118,7 @@ def within(expanded: DataFrame, index: DataFrame, radius: float, params: dict |
     return probe(expanded, index, 1, params, radius=radius)
 
 
-def reachable(expanded: DataFrame, radii: DataFrame, radius: float, metric: str = "l2") -> DataFrame:
+def reachable(expanded: DataFrame, queries: DataFrame, radii: DataFrame, radius: float, metric: str = "l2") -> DataFrame:
     """The probes whose cells can hold something within the radius, by the triangle inequality (of angles under cosine).
     radii: (cell_id, radius) as from `cell_radii`. What is left out holds no hit, so the search stays exact."""
     if metric == "l2":
@@ -123,7 +128,9 @@ def reachable(expanded: DataFrame, radii: DataFrame, radius: float, metric: str
         near = angle(F.col("cell_dist")) - angle(F.col("radius")) <= angle(F.lit(float(radius))) + 1e-6
     else:
         raise ValueError(f"no triangle inequality for {metric!r}")
-    return expanded.join(F.broadcast(radii), "cell_id").where(near).drop("radius")
+    probes = expanded.select("qid", "probe_rank", "cell_id", "cell_dist").join(F.broadcast(radii), "cell_id").where(near).drop("radius")
+    # vectors join again after the cut: before it there are as many probes as cells
+    return probes.join(queries.select("qid", "qvec"), "qid")
 
 
 def self_join(result: DataFrame, max_dist: float | None = None) -> DataFrame:
@@ -140,8 +147,10 @@ def adaptive(queries: DataFrame, index: DataFrame, book: Codebook, radii: DataFr
     expanded = route.expand(queries, book, most, router)
     head = probe(expanded.where(F.col("probe_rank") <= first), index, k, params)
     bound = merge_topk(head, k).groupBy("qid").agg(F.when(F.count("*") >= k, F.max("dist")).otherwise(F.lit(float("inf"))).alias("bound"))
-    rest = expanded.where(F.col("probe_rank") > first).join(radii, "cell_id").join(bound, "qid", "left")
-    useful = rest.where(F.col("cell_dist") - F.col("radius") <= F.coalesce("bound", F.lit(float("inf")))).select("qid", "qvec", "probe_rank", "cell_id", "cell_dist")
+    # as many probes as cells: no vectors here, they join again after the cut
+    rest = expanded.where(F.col("probe_rank") > first).select("qid", "probe_rank", "cell_id", "cell_dist").join(F.broadcast(radii), "cell_id").join(bound, "qid", "left")
+    useful = rest.where(F.col("cell_dist") - F.col("radius") <= F.coalesce("bound", F.lit(float("inf")))).select("qid", "probe_rank", "cell_id", "cell_dist")
+    useful = useful.join(queries.select("qid", "qvec"), "qid")
     return merge_topk(head.unionByName(probe(useful, index, k, params)), k)
 
 

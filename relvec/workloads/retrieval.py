@@ -305,7 +305,7 @@ def _near_pairs(docs: DataFrame) -> DataFrame:
     book = codebook.train(d, codebook.default_k(d.count()), "cosine", sample=100_000, iters=4)
     a = stored(route.assign(d, book, with_dist=True), "near-routed")
     q = d.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
-    near = search.reachable(route.expand(q, book, book.k), search.cell_radii(a), NEAR_DUP, "cosine")
+    near = search.reachable(route.expand(q, book, book.k), q, search.cell_radii(a), NEAR_DUP, "cosine")
     return search.self_join(search.within(near, build.cells(a, "FLAT", "cosine", planner.guarded_cap(None, book.dim, "FLAT")), NEAR_DUP))
 
 
@@ -443,7 +443,7 @@ def queries() -> dict:
     out |= {f"segments_s{s}": segments(s) for s in (1, 8, 32)}
     out |= {"ivf_flat_search_p1": ivf_search(1), "ivf_flat_search_p4": ivf_search(4), "ivf_full_probe": ivf_search(CELLS)}
     out |= {"segmented_equals_flat": ivf_search(4, cap=8), "hashed_segments_equal_flat": ivf_search(4, cap=8, segs="hashed"), "by_segment_layout": ivf_search(4, cap=8, layout="by_segment")}
-    out |= {"join_broadcast": ivf_search(4, strategy="broadcast"), "join_sort_merge": ivf_search(4, strategy="sort_merge")}
+    out |= {"join_broadcast": ivf_search(4, strategy="broadcast"), "join_sort_merge": ivf_search(4, strategy="sort_merge"), "join_shuffle_hash": ivf_search(4, strategy="shuffle_hash")}
     out |= {"lloyd_step1": lloyd(1), "lloyd_step2": lloyd(2)}
     out |= {f"search_{k.lower()}": quantised_search(k) for k in ("RBQ1", "RBQ4", "RBQ8", "SQ8", "HNSW", "HNSW_SQ")} | {"search_ivf_flat": quantised_search("IVF_FLAT", probes=4)}
     plain = [
@@ -474,7 +474,7 @@ def oracle_sql() -> dict[str, str]:
         out[f"segments_s{s}"] = f"WITH {e}, {cb}, {a} SELECT id, cell_id::INTEGER AS cell_id, ((row_number() OVER (PARTITION BY cell_id ORDER BY id) - 1) // {s})::INTEGER AS seg_id FROM a"
     out["streamed_shape"] = f"{cells} SELECT cell_id, ((n + 15) // 16)::BIGINT AS segments, n::BIGINT AS n FROM s"
     out["ivf_flat_search_p1"] = S.ivf(K, 1, CELLS)
-    for name in ("ivf_flat_search_p4", "segmented_equals_flat", "hashed_segments_equal_flat", "by_segment_layout", "join_broadcast", "join_sort_merge", "similarity_topk", "similarity_topk_sql", "level1_sql"):
+    for name in ("ivf_flat_search_p4", "segmented_equals_flat", "hashed_segments_equal_flat", "by_segment_layout", "join_broadcast", "join_sort_merge", "join_shuffle_hash", "similarity_topk", "similarity_topk_sql", "level1_sql"):
         out[name] = p4
     out["multi_assigned"] = f"""WITH {e}, {q}, {cb}, a AS (SELECT id, vec, cell_id FROM (SELECT d.*, cb.cell_id, row_number() OVER (PARTITION BY d.id ORDER BY {S.dist('d.vec', 'cb.c')}, cb.cell_id) AS r FROM e d, cb) WHERE r <= 2),
         {S.probes(2)}, {S.candidates('c0')}, c AS (SELECT DISTINCT * FROM c0), {S.ranked('c', K, 'r')} {S.OUT.format('r')}"""

@@ -175,7 +175,7 @@ def test_plans(spark, small):
     df = planner.similarity_topk(e, q, 5, codebook=book, nprobe=2)
     text = df._jdf.queryExecution().executedPlan().toString()
     assert "ArrowAggregatePython" in text and planner.index_side_exchanges(df) == 0
-    assert text.count("WindowGroupLimit") == 2 and "ShuffledHashJoin" in text
+    assert text.count("WindowGroupLimit") == 2 and "SortMergeJoin" in text
     e.createOrReplaceTempView("pl_docs")
     q.createOrReplaceTempView("pl_q")
     via = planner.sql(spark, planner.LEVEL2_SQL.format(docs="pl_docs", queries="pl_q", k=5).replace("top_k => 5", "top_k => 5, nprobe => 2"), codebook=book)
@@ -206,7 +206,7 @@ def test_radius_search_keeps_every_hit(spark, small):
     want = {(r.qid, r.id) for r in baselines.brute_force(q, e, e.count()).where("dist <= 1.1").collect()}
     for kind in ("FLAT", "IVF_FLAT"):
         index = build.cells(a, kind, params=None)
-        near = search.reachable(route.expand(q, book, book.k), search.cell_radii(a), 1.1)
+        near = search.reachable(route.expand(q, book, book.k), q, search.cell_radii(a), 1.1)
         got = search.within(near, index, 1.1, {"probes": 1000} if kind == "IVF_FLAT" else None)
         assert {(r.qid, r.id) for r in got.collect()} == want
     i, _, d, work = localindex.within(localindex.fit("FLAT", np.arange(20_000), points(20_000, 4)), points(3, 4, 9), 5.0)
