@@ -5,9 +5,8 @@ one to four little-endian bytes; its length less one is two bits of a control by
 lowest bits first. Control and data bytes are separate streams, so a decoder looks up four lengths at once in a table of
 256 rows. Vocabulary tables (counts, ranks) are bounded by the vocabulary, whatever the corpus.
 
-Texts are tokenised once: words with the space before them are looked up in a cache of encodings, which gives exactly
-the encoding of the whole text, since the tokenizer's pattern never joins across these cuts. The ids are written to
-shared storage as two-byte integers, then counted, then encoded.
+Texts are tokenised once, whole. The ids are written to shared storage as two-byte integers, so a vocabulary of over 65,536
+tokens is refused, then counted, then encoded.
 
 Defined cases: null text gives null control and data and null n_tokens; empty text gives empty streams and 0; a null
 doc_id stays null; repeated rows are encoded alike; an empty table gives an empty result; other columns are ignored.
@@ -17,7 +16,6 @@ from __future__ import annotations
 
 import base64
 import os
-import re
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -32,25 +30,9 @@ from relvec.session import stored
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: The public splitting pattern of this vocabulary.
 PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-_CUT = re.compile(r" ?[^\s]+|\s+(?!\S)|\s+")
-#: Encodings of distinct words that a worker keeps.
-CACHE = 300_000
 _LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
 
 
-class _Words(dict):
-    def __init__(self, enc):
-        super().__init__()
-        self.enc = enc
-
-    def __missing__(self, word: str) -> bytes:
-        got = np.array(self.enc.encode_ordinary(word), dtype="<u4").astype("<u2").tobytes()
-        if len(self) >= CACHE:
-            self.clear()
-        self[word] = got
-        return got
-
-
 @lru_cache(maxsize=2)
 def tokenizer(path: str):
     import tiktoken
@@ -60,12 +42,12 @@ def tokenizer(path: str):
     if max(ranks.values()) >= 1 << 16:
         raise ValueError("ids of this vocabulary take more than two bytes")
     enc = tiktoken.Encoding(os.path.basename(path) + "-split", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
-    return enc, _Words(enc), max(ranks.values()) + 1
+    return enc, max(ranks.values()) + 1
 
 
 def text_ids(path: str, text: str) -> bytes:
     """The ids of a text as two-byte integers."""
-    return b"".join(map(tokenizer(path)[1].__getitem__, _CUT.findall(text)))
+    return tokenizer(path)[0].encode_to_numpy(text, disallowed_special=()).astype("<u2").tobytes()
 
 
 def token_table(docs: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
@@ -127,7 +109,7 @@ def unpack(control: bytes, data: bytes, n: int) -> np.ndarray:
 
 def encode_binary(docs: DataFrame, vocabulary: str = VOCABULARY, keep_ids: bool = False) -> tuple[DataFrame, DataFrame]:
     """(doc_id, n_tokens, control, data[, ids]) of every document, and the rank table that decodes them."""
-    size = tokenizer(vocabulary)[2]
+    size = tokenizer(vocabulary)[1]
     tokens = stored(token_table(docs, vocabulary), "token-ids")
     ranks = rank_table(tokens, size)
     lookup = np.zeros(size, np.uint32)

@@ -444,7 +444,7 @@ def test_pack_round_trip_with_long_values():
         assert len(c) == -(-n // 4) and np.array_equal(tokenbytes.unpack(c, d, n), v)
 
 
-def test_cached_words_equal_whole_encoding(spark, sf01):
+def test_ids_are_those_of_the_whole_text(spark, sf01):
     enc = tokenbytes.tokenizer(tokenbytes.VOCABULARY)[0]
     texts = [r.text for r in table(spark, sf01, "documents").collect()]
     texts += ["", "  two  spaces ", "tab\tend\n\n x", "it's we'll 12 345", "a\x1cb \x1d c", " nbsp  em", "trail \n", "漢字 kana 🙂 !?"]
