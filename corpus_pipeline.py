@@ -2,6 +2,13 @@
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame, which is written as Parquet and read again as the
 next stage's docs. All but the last return the columns of documents.
+
+Defined cases, for every stage: columns other than those of documents are left out, whatever their names; an empty table
+gives an empty result. Toxicity keeps null and empty texts and null ids (score 0). Near-dedup keeps documents without
+words and rows with a null doc_id; rows that repeat a doc_id stay or go together. Secrets keeps every row; a null text
+stays null. Mixing leaves out rows with a null doc_id or a null or empty text, since they have no tokens; a null source
+is a source of its own, and rows that repeat a doc_id are documents of their own. BPE gives null tokens for null text and an
+empty list for empty text. Very long texts are processed whole in every stage.
 """
 
 from __future__ import annotations
