@@ -1,4 +1,8 @@
-"""Connected components of an edge table by alternating large-star and small-star steps."""
+"""Connected components of an edge table by alternating large-star and small-star steps.
+
+Defined cases: edges with a null end and loops are left out, so a node with loops only has no row; repeated and reversed
+edges count once; an empty table gives an empty result; columns other than a and b are ignored.
+"""
 
 from __future__ import annotations
 

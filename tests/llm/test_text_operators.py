@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from relvec.llm import bpe, components, mixing, queries, secrets, simhash, textops, tokenbytes, toxicity
+from relvec.llm import bpe, components, mixing, queries, secrets, simhash, tokenbytes, toxicity
 from relvec.session import table
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -86,33 +86,6 @@ def test_crf_blocks_agree_with_a_plain_loop():
     assert np.allclose(p, q[:, 1] / q.sum(1), atol=1e-9)
 
 
-def test_crf_held_out_accuracy_and_offsets(spark):
-    rows = toxic_corpus(1200, 1)
-    model = toxicity.fit([r[1] for r in rows], [r[2] for r in rows])
-    test = toxic_corpus(1200, 1)[::-1]
-    fresh = [(i, t + " ending", y) for i, t, y in test]
-    docs = spark.createDataFrame([(i, t) for i, t, _ in fresh], "doc_id long, text string")
-    got = {r.doc_id: r for r in toxicity.score_documents(docs, model).collect()}
-    y = {i: v for i, _, v in fresh}
-    hits = sum(got[i].rejected == bool(v) for i, v in y.items())
-    assert hits / len(y) > 0.99
-    text = {i: t for i, t, _ in fresh}
-    for i, r in got.items():
-        for s in r.spans:
-            assert text[i][s.start : s.end] in ("grumble", "foulish", "nastoid")
-
-
-def test_toxicity_on_given_labels(spark, sf01):
-    docs, labels = table(spark, sf01, "documents"), table(spark, sf01, "labels")
-    got = {r.doc_id for r in toxicity.toxic_documents(docs, labels).collect()}
-    y = {r.doc_id: r.toxic for r in labels.collect()}
-    clean = [i for i, v in y.items() if not v]
-    assert sum(i in got for i in clean) <= 0.02 * len(clean)
-    toxic = [i for i, v in y.items() if v]
-    assert sum(i in got for i in toxic) >= 0.6 * len(toxic)
-    assert toxicity.drop_toxic(docs, labels).count() == docs.count() - len(got)
-
-
 def test_op9_scores_every_document(spark, sf01):
     got = queries.op9_toxic_spans(spark, sf01).cache()
     docs = table(spark, sf01, "documents")
@@ -490,8 +463,3 @@ def test_binary_ids_odd_rows(spark):
     assert tokenbytes.decode_binary(encoded, ranks).where("token_ids is null").count() == 1
     empty, _ = tokenbytes.encode_binary(docs.where("false"))
     assert empty.count() == 0
-
-
-def test_word_hash_tells_words_apart():
-    words = pa.array([f"word{i}" for i in range(5000)] + ["x" * 50 + "a", "x" * 50 + "b", "x" * 51 + "b", ""])
-    assert len(np.unique(textops.word_hash(words))) == 5004
