@@ -118,16 +118,20 @@ def within(expanded: DataFrame, index: DataFrame, radius: float, params: dict |
     return probe(expanded, index, 1, params, radius=radius)
 
 
+def _may_hold(bound, metric: str):
+    """Whether a cell (cell_dist from the query, radius) can hold something within the bound."""
+    if metric == "l2":
+        return F.col("cell_dist") - F.col("radius") <= bound + 1e-6
+    if metric == "cosine":
+        angle = lambda c: F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), 1 - c)))
+        return angle(F.col("cell_dist")) - angle(F.col("radius")) <= angle(bound) + 1e-6
+    raise ValueError(f"no triangle inequality for {metric!r}")
+
+
 def reachable(expanded: DataFrame, queries: DataFrame, radii: DataFrame, radius: float, metric: str = "l2") -> DataFrame:
     """The probes whose cells can hold something within the radius, by the triangle inequality (of angles under cosine).
     radii: (cell_id, radius) as from `cell_radii`. What is left out holds no hit, so the search stays exact."""
-    if metric == "l2":
-        near = F.col("cell_dist") - F.col("radius") <= radius + 1e-6
-    elif metric == "cosine":
-        angle = lambda c: F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), 1 - c)))
-        near = angle(F.col("cell_dist")) - angle(F.col("radius")) <= angle(F.lit(float(radius))) + 1e-6
-    else:
-        raise ValueError(f"no triangle inequality for {metric!r}")
+    near = _may_hold(F.lit(float(radius)), metric)
     probes = expanded.select("qid", "probe_rank", "cell_id", "cell_dist").join(F.broadcast(radii), "cell_id").where(near).drop("radius")
     # vectors join again after the cut: before it there are as many probes as cells
     return probes.join(queries.select("qid", "qvec"), "qid")
@@ -143,13 +147,13 @@ def self_join(result: DataFrame, max_dist: float | None = None) -> DataFrame:
 
 def adaptive(queries: DataFrame, index: DataFrame, book: Codebook, radii: DataFrame, k: int, first: int = 2, most: int = 50, params: dict | None = None, router: str = "auto") -> DataFrame:
     """Stop at the cell that cannot improve: probe `first` cells, then only those of the rest whose distance less the
-    cell's radius is below the kth distance so far (triangle inequality; l2 only). radii: (cell_id, radius)."""
+    cell's radius is not above the kth distance so far (triangle inequality; of angles under cosine). radii: (cell_id, radius)."""
     expanded = route.expand(queries, book, most, router)
     head = probe(expanded.where(F.col("probe_rank") <= first), index, k, params)
-    bound = merge_topk(head, k).groupBy("qid").agg(F.when(F.count("*") >= k, F.max("dist")).otherwise(F.lit(float("inf"))).alias("bound"))
+    bound = merge_topk(head, k).groupBy("qid").agg(F.when(F.count("*") >= k, F.max("dist")).alias("bound"))
     # as many probes as cells: no vectors here, they join again after the cut
     rest = expanded.where(F.col("probe_rank") > first).select("qid", "probe_rank", "cell_id", "cell_dist").join(F.broadcast(radii), "cell_id").join(bound, "qid", "left")
-    useful = rest.where(F.col("cell_dist") - F.col("radius") <= F.coalesce("bound", F.lit(float("inf")))).select("qid", "probe_rank", "cell_id", "cell_dist")
+    useful = rest.where(F.col("bound").isNull() | _may_hold(F.col("bound"), book.metric)).select("qid", "probe_rank", "cell_id", "cell_dist")
     useful = useful.join(queries.select("qid", "qvec"), "qid")
     return merge_topk(head.unionByName(probe(useful, index, k, params)), k)
 

@@ -310,14 +310,13 @@ def _near_pairs(docs: DataFrame) -> DataFrame:
 
 
 def _nearest_by_cosine(docs: DataFrame, queries: DataFrame, k: int) -> DataFrame:
-    """The k nearest by cosine of unit vectors, none missed: cells that cannot improve a query's answer are left out by the
-    triangle inequality of l2, and a few more than k candidates are ranked again by cosine."""
+    """The k nearest by cosine, none missed: cells that cannot improve a query's answer are left out by the triangle
+    inequality of angles."""
     d, q = stored(docs.select("id", "vec"), "nearest-docs"), stored(queries, "nearest-queries")
-    book = codebook.train(d, codebook.default_k(d.count()), sample=100_000, iters=4)
+    book = codebook.train(d, codebook.default_k(d.count()), "cosine", sample=100_000, iters=4)
     a = stored(route.assign(d, book, with_dist=True), "nearest-routed")
-    index = stored(build.cells(a, "FLAT", cap=planner.guarded_cap(None, book.dim, "FLAT")), "nearest-index")
-    rough = search.adaptive(q, index, book, search.cell_radii(a), k + 8, 4, book.k)
-    return search.rerank(rough, d, q, k, "cosine")
+    index = stored(build.cells(a, "FLAT", "cosine", planner.guarded_cap(None, book.dim, "FLAT")), "nearest-index")
+    return search.adaptive(q, index, book, search.cell_radii(a), k, 4, book.k)
 
 
 def hybrid(spark: SparkSession, sf: str) -> DataFrame:
