@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from relvec.functions import distance
-from relvec.operators import baselines, build, codebook, filterorder, localindex, measure, route, search
+from relvec.operators import ablation, baselines, build, codebook, filterorder, localindex, measure, route, search
 from relvec.operators.codebook import Codebook
 from relvec.plans import cost, planner
 from relvec.session import stored, table
@@ -65,6 +65,25 @@ def route_topp(spark: SparkSession, sf: str) -> DataFrame:
     return route.expand(q, book, 4).select("qid", "probe_rank", "cell_id", F.round("cell_dist", 6).alias("cell_dist"))
 
 
+def route_top1_pandas(spark: SparkSession, sf: str) -> DataFrame:
+    e, _, book = world(spark, sf)
+    return ablation.assign_pandas(e, book).select("id", "cell_id")
+
+
+def route_table_function(spark: SparkSession, sf: str) -> DataFrame:
+    """Routing by a table function in SQL."""
+    _, q, book = world(spark, sf)
+    q.createOrReplaceTempView("relvec_queries2")
+    ablation.register_table_function(spark, book, 4)
+    return spark.sql("SELECT qid, probe_rank, cell_id, round(cell_dist, 6) AS cell_dist FROM relvec_queries2, LATERAL nearest_cells(qvec)")
+
+
+def cogrouped_search(spark: SparkSession, sf: str) -> DataFrame:
+    """Build and probe in one cogrouped map."""
+    e, q, book = world(spark, sf)
+    return rounded(ablation.cogrouped_search(route.assign(e, book), route.expand(q, book, 4), book, K))
+
+
 def cell_sizes(spark: SparkSession, sf: str) -> DataFrame:
     e, _, book = world(spark, sf)
     return route.assign(e, book).groupBy("cell_id").agg(F.count("*").alias("n"))
@@ -446,7 +465,7 @@ def queries() -> dict:
     out |= {"lloyd_step1": lloyd(1), "lloyd_step2": lloyd(2)}
     out |= {f"search_{k.lower()}": quantised_search(k) for k in ("RBQ1", "RBQ4", "RBQ8", "SQ8", "HNSW", "HNSW_SQ")} | {"search_ivf_flat": quantised_search("IVF_FLAT", probes=4)}
     plain = [
-        exact_knn_join, broadcast_scan, shuffle_scan, route_top1, route_top1_join, route_topp, cell_sizes, similarity_topk, similarity_topk_sql, level1_sql, multi_assigned, yield_by_sigma,
+        route_top1_pandas, route_table_function, cogrouped_search, exact_knn_join, broadcast_scan, shuffle_scan, route_top1, route_top1_join, route_topp, cell_sizes, similarity_topk, similarity_topk_sql, level1_sql, multi_assigned, yield_by_sigma,
         recall_by_nprobe, hadamard_rotate, rbq1_codes, streamed_index, streamed_shape, reranked_search, radius_search, adaptive_search, near_dup_pairs, cell_diagnosis, skew_stats, skew_cdf, sql_complexity,
         w1_entity_match, w1_entity_match_top10, w2_candidates, ivf_flat_all_lists, w3_near_dup, w4_content, minhash_neighbours, codebook_drift, semi_prefilter, anti_prefilter,
     ]
@@ -468,12 +487,14 @@ def oracle_sql() -> dict[str, str]:
     route1 = f"WITH {e}, {cb}, {a} SELECT id, cell_id::INTEGER AS cell_id, round(cell_dist, 6) AS cell_dist FROM a"
     out |= {"route_top1": route1, "route_top1_join": route1}
     out["route_topp"] = f"WITH {e}, {q}, {cb}, {S.probes(4)} SELECT qid, probe_rank::INTEGER AS probe_rank, cell_id::INTEGER AS cell_id, round(cell_dist, 6) AS cell_dist FROM x"
+    out["route_table_function"] = out["route_topp"]
+    out["route_top1_pandas"] = f"WITH {e}, {cb}, {a} SELECT id, cell_id::INTEGER AS cell_id FROM a"
     out["cell_sizes"] = f"{cells} SELECT * FROM s"
     for s in (1, 8, 32):
         out[f"segments_s{s}"] = f"WITH {e}, {cb}, {a} SELECT id, cell_id::INTEGER AS cell_id, ((row_number() OVER (PARTITION BY cell_id ORDER BY id) - 1) // {s})::INTEGER AS seg_id FROM a"
     out["streamed_shape"] = f"{cells} SELECT cell_id, ((n + 15) // 16)::BIGINT AS segments, n::BIGINT AS n FROM s"
     out["ivf_flat_search_p1"] = S.ivf(K, 1, CELLS)
-    for name in ("ivf_flat_search_p4", "segmented_equals_flat", "hashed_segments_equal_flat", "by_segment_layout", "join_broadcast", "join_sort_merge", "join_shuffle_hash", "similarity_topk", "similarity_topk_sql", "level1_sql"):
+    for name in ("ivf_flat_search_p4", "segmented_equals_flat", "hashed_segments_equal_flat", "by_segment_layout", "join_broadcast", "join_sort_merge", "join_shuffle_hash", "similarity_topk", "similarity_topk_sql", "level1_sql", "cogrouped_search"):
         out[name] = p4
     out["multi_assigned"] = f"""WITH {e}, {q}, {cb}, a AS (SELECT id, vec, cell_id FROM (SELECT d.*, cb.cell_id, row_number() OVER (PARTITION BY d.id ORDER BY {S.dist('d.vec', 'cb.c')}, cb.cell_id) AS r FROM e d, cb) WHERE r <= 2),
         {S.probes(2)}, {S.candidates('c0')}, c AS (SELECT DISTINCT * FROM c0), {S.ranked('c', K, 'r')} {S.OUT.format('r')}"""

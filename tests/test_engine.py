@@ -418,3 +418,37 @@ def test_probe_count_is_chosen_by_recall(spark, sf):
     recall = len(truth & found) / len(truth)
     print("recall", recall)
     assert recall >= 0.9
+
+
+def test_late_events_are_dropped(spark, tmp_path):
+    """The watermark follows the newest event less an hour; what comes older than it afterwards is in no window."""
+    from relvec.streaming import live
+
+    day = 1_700_006_400
+    schema = "event_id long, ts timestamp, event_type string, value double"
+
+    def put(i, rows):
+        made = spark.createDataFrame(rows, "event_id long, s long, event_type string, value double")
+        made.select("event_id", F.timestamp_seconds("s").alias("ts"), "event_type", "value").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+
+    (tmp_path / "in").mkdir()
+    source = live.replay(spark, str(tmp_path / "in"), spark.createDataFrame([], schema).schema)
+    run = lambda: live.windowed_rates(source).writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination()
+    put(0, [(1, day + 60, "a", 1.0), (2, day + 5 * 3600, "a", 1.0)])
+    run()
+    put(1, [(3, day + 120, "a", 1.0), (4, day + 5 * 3600 - 1800, "a", 1.0), (5, day + 12 * 3600, "a", 1.0)])
+    run()
+    put(2, [(6, day + 13 * 3600, "a", 1.0)])
+    run()
+    got = {r.s: r.n for r in spark.read.parquet(str(tmp_path / "out")).select(F.unix_seconds("start").alias("s"), "n").collect()}
+    # event 3 came four hours late and is gone; event 4 was within the hour
+    assert got == {day: 1, day + 4 * 3600: 1, day + 5 * 3600: 1}
+
+
+def test_ablations_at_their_edges(spark, small):
+    from relvec.operators import ablation
+
+    e, q, book = small
+    a, x = route.assign(e, book), route.expand(q, book, 2)
+    assert ablation.cogrouped_search(a.where("false"), x, book, 3).count() == 0 == ablation.cogrouped_search(a, x.where("false"), book, 3).count()
+    assert ablation.assign_pandas(e.where("false"), book).count() == 0
