@@ -24,6 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from relvec.session import ship, stored
 
@@ -75,13 +76,18 @@ def count_block(a: np.ndarray, b: np.ndarray, width: float, least: int, same: bo
 
 
 def clean_vectors(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
-    """(id, v): one usable vector of the usual length for each id."""
-    v = F.col(vec_col).cast("array<double>")
+    """(id, v): one usable vector of the usual length for each id. Elements stay floats if they are, else become doubles.
+    Only rows of a repeated id move, besides the ids: the others are read in place."""
+    kind = df.schema[vec_col].dataType
+    v = F.col(vec_col) if isinstance(kind, T.ArrayType) and isinstance(kind.elementType, T.FloatType) else F.col(vec_col).cast("array<double>")
     rows = df.select(F.col(id_col).cast("long").alias("id"), v.alias("v")).where("id is not null and v is not null")
-    norm = F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x)
+    norm = F.aggregate(F.col("v").cast("array<double>"), F.lit(0.0), lambda s, x: s + x * x)
     rows = rows.where(norm.isNotNull() & (norm > 0) & (norm < F.lit(float("inf"))) & ~F.isnan(norm))
     dim = rows.agg(F.mode(F.size("v"), True)).first()[0]
-    return rows.where(F.size("v") == F.lit(dim or 0)).groupBy("id").agg(F.min("v").alias("v"))
+    rows = rows.where(F.size("v") == F.lit(dim or 0))
+    twice = stored(rows.groupBy("id").count().where("count > 1").select("id"), "repeated")
+    least = rows.join(twice, "id", "left_semi").groupBy("id").agg(F.min("v").alias("v"))
+    return rows.join(twice, "id", "left_anti").select("id", "v").unionByName(least)
 
 
 def near_pairs(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", min_cosine: float = MIN_COSINE, m: int = PROJECTIONS,
@@ -91,7 +97,7 @@ def near_pairs(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embed
     radius = math.sqrt(max(1e-12, 2 - 2 * min_cosine))
     least = needed_count(m, relative_width, recall)
     width = relative_width * radius
-    clean = stored(clean_vectors(vectors, id_col, vec_col), "collide")
+    clean = stored(clean_vectors(vectors, id_col, vec_col).withColumn("v", F.col("v").cast("array<double>")), "collide")
     head = clean.select(F.size("v")).first()
     if head is None:
         return vectors.sparkSession.createDataFrame([], SCHEMA)

@@ -1,14 +1,19 @@
-"""Exact top-k search of every row among all rows, by dual-tree traversal of cover trees.
+"""Exact top-k search among all rows, by dual-tree traversal of cover trees.
 
 Vectors are normalised; the score is the cosine and distances are Euclidean between unit vectors, which order alike.
+Queries are the rows whose id is divisible by `every`; they are searched against all rows.
 
 Top level: pivots chosen far apart from a hash sample are the cover's upper nodes; each vector goes to its nearest
 pivot, and nodes over `group` vectors are split by hash under the same centre. Each node is packed once, with a local
 cover tree over its vectors: children lie within half the covering radius of their centre, centres further apart than
-that. Round one searches each node in itself; the worst kth score of each query node then prunes node pairs: a data
-node stays only if centre distance minus both covering radii is within it. Round two streams the remaining data nodes
-past each query node, nearest first, and walks both local trees together with the same rule at every pair of tree
-nodes, against a worst kth score that tightens as it goes. Leaves meet in one matrix product.
+that. Queries are packed in nodes of their own in the same way. Round one searches for each query node the data node with the
+nearest centre. Each later round takes a share of the data nodes, chosen by hash and GROWTH times as large as all before,
+and leaves out the node pairs whose centre distance minus both covering radii is beyond the worst kth score of the query
+node so far. Both local trees are walked together with the same rule at every pair of tree nodes. Leaves meet in one
+32-bit matrix product; what comes near the kth score is scored anew in 64 bits.
+
+Disk: vectors move once, to their nodes. Rounds read packed nodes in place (a cartesian product of the two stored tables) and
+exchange only scores that beat the kth score of the rounds before: about GROWTH * k of a query and round.
 
 Nothing is approximate: a pair is pruned only if no member can enter a top k. Scores equal to nine decimals tie and the
 smaller id wins.
@@ -26,12 +31,15 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
 from relvec.llm.collisions import clean_vectors
 from relvec.llm import textops as tx
 from relvec.session import stored
 
 K, GROUP, LEAF, MAX_PIVOTS = 10, 4096, 128, 1024
+QUERY_GROUP, GROWTH = 2048, 8
 SLACK = 1e-9
 SCHEMA = "query_id long, vec_id long, score double, rank int"
 _PACK = "node long, ids binary, vecs binary, tree binary, n int, center array<double>, radius double"
@@ -86,40 +94,49 @@ def build_tree(x: np.ndarray, leaf: int = LEAF) -> tuple[np.ndarray, np.ndarray,
 
 
 class Side:
-    """A packed node: ids and unit vectors in tree order, and its tree."""
+    """A packed node: ids and unit vectors in tree order, and its tree. kind: the type of the packed vectors' elements."""
 
-    def __init__(self, ids: bytes, vecs: bytes, tree: bytes, n: int):
+    def __init__(self, ids: bytes, vecs: bytes, tree: bytes, n: int, kind: type = np.float64):
         self.ids = np.frombuffer(ids, np.int64)
-        self.x = np.frombuffer(vecs, np.float64).reshape(n, -1)
+        self.x = unit(np.frombuffer(vecs, kind).reshape(n, -1))
+        self.short = self.x.astype(np.float32)
         t = np.frombuffer(tree, np.float64).reshape(-1, 6)
         self.spans, self.radius = t[:, :5].astype(np.int64), t[:, 5]
         self.centers = self.x[self.spans[:, 4]]
 
 
+def unit(x: np.ndarray) -> np.ndarray:
+    x = x.astype(np.float64)
+    return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+
 class Best:
-    """The k best of each query so far, scores rounded to nine decimals."""
+    """The k best of each query so far, scores rounded to nine decimals. bound: scores that a query's kth has reached elsewhere."""
 
-    def __init__(self, n: int, k: int):
+    def __init__(self, n: int, k: int, bound: np.ndarray | None = None):
         self.k = k
         self.score = np.full((n, k), -np.inf)
         self.id = np.full((n, k), np.iinfo(np.int64).max)
+        self.bound = np.full(n, -np.inf) if bound is None else bound
+
+    def least(self, a: int, b: int) -> np.ndarray:
+        """The score that a new neighbour must reach, for a run of queries."""
+        return np.maximum(self.score[a:b, -1], self.bound[a:b]) - SLACK
 
     def reach(self, a: int, b: int) -> float:
         """The distance that holds the worst kth score of a run of queries."""
-        worst = self.score[a:b, -1].min()
-        return math.inf if worst == -np.inf else math.sqrt(max(0.0, 2 - 2 * (worst - SLACK))) + SLACK
+        worst = self.least(a, b).min()
+        return math.inf if worst == -np.inf else math.sqrt(max(0.0, 2 - 2 * worst)) + SLACK
 
-    def take(self, a: int, s: np.ndarray, q_ids: np.ndarray, d_ids: np.ndarray) -> None:
-        row, col = np.nonzero(s >= (self.score[a : a + len(s), -1] - SLACK)[:, None])
-        keep = q_ids[row] != d_ids[col]
-        row, col = row[keep], col[keep]
+    def take(self, a: int, row: np.ndarray, d_ids: np.ndarray, s: np.ndarray) -> None:
+        """Pairs of a query, counted from a, and a neighbour, with their scores."""
         if not len(row):
             return
         hit = np.unique(row)
         old = np.repeat(hit, self.k)
         r = np.concatenate([row, old])
-        sc = np.concatenate([np.round(s[row, col], 9), self.score[a + hit].ravel()])
-        ids = np.concatenate([d_ids[col], self.id[a + hit].ravel()])
+        sc = np.concatenate([np.round(s, 9), self.score[a + hit].ravel()])
+        ids = np.concatenate([d_ids, self.id[a + hit].ravel()])
         order = np.lexsort((ids, -sc, r))
         r, sc, ids = r[order], sc[order], ids[order]
         begin = np.searchsorted(r, hit)
@@ -128,6 +145,25 @@ class Best:
         self.id[a + hit] = ids[pick].reshape(-1, self.k)
 
 
+def meet(q: Side, d: Side, a: int, b: int, c: int, e: int, best: Best) -> None:
+    """All pairs of the queries from a to b and the vectors from c to e."""
+    least = best.least(a, b)
+    if np.isfinite(least).all():
+        # products of unit vectors in 32 bits are off by less than this
+        near = q.short[a:b] @ d.short[c:e].T >= (least - (q.x.shape[1] + 8) * 2.0**-23).astype(np.float32)[:, None]
+        row, col = np.nonzero(near)
+        few = len(row) <= near.size >> 4
+        s = np.einsum("ij,ij->i", q.x[a + row], d.x[c + col]) if few else (q.x[a:b] @ d.x[c:e].T)[row, col]
+        keep = s >= least[row]
+        row, col, s = row[keep], col[keep], s[keep]
+    else:
+        whole = q.x[a:b] @ d.x[c:e].T
+        row, col = np.nonzero(whole >= least[:, None])
+        s = whole[row, col]
+    keep = q.ids[a + row] != d.ids[c + col]
+    best.take(a, row[keep], d.ids[c + col[keep]], s[keep])
+
+
 def dual_search(q: Side, d: Side, best: Best) -> int:
     """Walk both trees; returns how many vector pairs were compared."""
     work = 0
@@ -141,7 +177,7 @@ def dual_search(q: Side, d: Side, best: Best) -> int:
         if not qn and not dn:
             for a in range(qa, qb, 1024):
                 for c in range(da, db, 512):
-                    best.take(a, q.x[a : min(a + 1024, qb)] @ d.x[c : min(c + 512, db)].T, q.ids[a : min(a + 1024, qb)], d.ids[c : min(c + 512, db)])
+                    meet(q, d, a, min(a + 1024, qb), c, min(c + 512, db), best)
             work += int((qb - qa) * (db - da))
             continue
         if dn and (not qn or d.radius[j] >= q.radius[i]):
@@ -167,90 +203,116 @@ def choose_pivots(x: np.ndarray, most: int) -> np.ndarray:
     return x[centers]
 
 
-def pack_nodes(clean: DataFrame, n: int, group: int, leaf: int) -> DataFrame:
+def pack_nodes(clean: DataFrame, n: int, group: int, leaf: int, kind: type) -> DataFrame:
     """One row for each node: its vectors in tree order and its tree."""
     spark = clean.sparkSession
     count = max(1, min(MAX_PIVOTS, -(-n // group)))
     sample = clean.orderBy(F.xxhash64("id"), "id").limit(8 * count).select("v").collect()  # at most 8 * MAX_PIVOTS rows
-    x = np.array([r.v for r in sample], float)
-    pivots = spark.sparkContext.broadcast(choose_pivots(x / np.linalg.norm(x, axis=1, keepdims=True), count))
+    pivots = spark.sparkContext.broadcast(choose_pivots(unit(np.array([r.v for r in sample])), count))
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         p = pivots.value
         for batch in batches:
             if batch.num_rows:
-                v = np.asarray(batch.column("v").flatten()).reshape(batch.num_rows, -1)
-                v = v / np.linalg.norm(v, axis=1, keepdims=True)
+                v = unit(np.asarray(batch.column("v").flatten()).reshape(batch.num_rows, -1))
                 yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("v"), pa.array(np.argmax(v @ p.T, axis=1).astype(np.int64))], ["id", "v", "pivot"])
 
-    routed = tx.map_arrow(clean, assign, "id long, v array<double>, pivot long")
-    parts = routed.groupBy("pivot").agg(F.ceil(F.count("*") / group).alias("parts"))
-    noded = routed.join(parts, "pivot").select(
+    routed = tx.map_arrow(clean, assign, T.StructType([*clean.schema.fields, T.StructField("pivot", T.LongType())]))
+    parts = routed.groupBy("pivot").agg(F.ceil(F.count("*") / group).alias("parts"))  # at most MAX_PIVOTS rows
+    noded = routed.join(F.broadcast(parts), "pivot").select(
         (F.col("pivot") * 2**40 + F.pmod(F.xxhash64("id"), F.col("parts"))).alias("node"), "id", "v"
     )
 
     def pack(t: pa.Table) -> pa.Table:
         t = t.sort_by("id").combine_chunks()
         ids = np.asarray(t.column("id"))
-        v = np.asarray(t.column("v").combine_chunks().flatten()).reshape(len(ids), -1)
-        v = v / np.linalg.norm(v, axis=1, keepdims=True)
+        raw = np.asarray(t.column("v").combine_chunks().flatten()).astype(kind).reshape(len(ids), -1)
+        v = unit(raw)
         order, tree, radius = build_tree(v, leaf)
-        v, ids = np.ascontiguousarray(v[order]), np.ascontiguousarray(ids[order])
+        raw, ids = np.ascontiguousarray(raw[order]), np.ascontiguousarray(ids[order])
         flat = np.concatenate([tree.astype(float), radius[:, None]], axis=1)
         return pa.table(
-            {"node": t.column("node").slice(0, 1), "ids": [ids.tobytes()], "vecs": [v.tobytes()], "tree": [flat.tobytes()], "n": pa.array([len(ids)], pa.int32()),
-             "center": [v[tree[0, 4]].tolist()], "radius": [float(radius[0])]}
+            {"node": t.column("node").slice(0, 1), "ids": [ids.tobytes()], "vecs": [raw.tobytes()], "tree": [flat.tobytes()], "n": pa.array([len(ids)], pa.int32()),
+             "center": [v[order[tree[0, 4]]].tolist()], "radius": [float(radius[0])]}
         )
 
     return noded.groupBy("node").applyInArrow(pack, _PACK)
 
 
-def _emit(q: Side, best: Best) -> pa.RecordBatch:
-    ok = best.score > -np.inf
-    rows, ranks = np.nonzero(ok)
-    cols = [pa.array(q.ids[rows]), pa.array(best.id[ok]), pa.array(best.score[ok]), pa.array((ranks + 1).astype(np.int32))]
-    return pa.RecordBatch.from_arrays(cols, ["query_id", "vec_id", "score", "rank"])
+def _kth(r: dict, k: int) -> Best:
+    """An empty list of best for a packed query node, with the kth scores found before."""
+    ids = np.frombuffer(r["ids"], np.int64)
+    bound = np.full(len(ids), -np.inf)
+    if r["kth"]:
+        order = np.argsort(ids)
+        bound[order[np.searchsorted(ids[order], [x["query_id"] for x in r["kth"]])]] = [x["score"] for x in r["kth"]]
+    return Best(len(ids), k, bound)
 
 
-def topk(vectors: DataFrame, k: int = K, id_col: str = "vec_id", vec_col: str = "embedding", group: int = GROUP, leaf: int = LEAF) -> DataFrame:
-    """(query_id, vec_id, score, rank): the k nearest others of every vector."""
-    clean = stored(clean_vectors(vectors, id_col, vec_col), "cover")
-    n = clean.count()
-    if not n:
-        return vectors.sparkSession.createDataFrame([], SCHEMA)
-    nodes = stored(pack_nodes(clean, n, group, leaf), "cover-nodes")
+def _emit(q: int, side: Side, best: Best) -> pa.RecordBatch:
+    # a kth score of before may have been beaten by less than k here: only what reaches it counts
+    ok = (best.score > -np.inf) & (best.score >= best.bound[:, None] - SLACK)
+    rows, _ = np.nonzero(ok)
+    cols = [pa.array(np.full(len(rows), q, np.int64)), pa.array(side.ids[rows]), pa.array(best.id[ok]), pa.array(best.score[ok])]
+    return pa.RecordBatch.from_arrays(cols, ["q", "query_id", "vec_id", "score"])
 
-    def alone(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for r in batch.to_pylist():
-                side = Side(r["ids"], r["vecs"], r["tree"], r["n"])
-                best = Best(r["n"], k)
-                dual_search(side, side, best)
-                reach = best.reach(0, r["n"])
-                yield pa.RecordBatch.from_arrays([pa.array([r["node"]]), pa.array([reach])], ["node", "reach"])
-
-    reach = stored(tx.map_arrow(nodes.select("node", "ids", "vecs", "tree", "n"), alone, "node long, reach double"), "cover-reach")
-    balls = nodes.select("node", "center", "radius")
-    left = balls.join(reach, "node").select(F.col("node").alias("q"), F.col("center").alias("qc"), F.col("radius").alias("qr"), "reach")
-    right = balls.select("node", F.col("center").alias("dc"), F.col("radius").alias("dr"))
+
+def topk(vectors: DataFrame, k: int = K, id_col: str = "vec_id", vec_col: str = "embedding", group: int = GROUP, leaf: int = LEAF, every: int = 1) -> DataFrame:
+    """(query_id, vec_id, score, rank): the k nearest others of every vector whose id is divisible by `every`."""
+    clean = clean_vectors(vectors, id_col, vec_col)
+    kind = np.float32 if isinstance(clean.schema["v"].dataType.elementType, T.FloatType) else np.float64
+    asked = clean.where(F.pmod("id", F.lit(every)) == 0)
+    n, asking = clean.agg(F.count("*"), F.count_if(F.pmod("id", F.lit(every)) == 0)).first()
+    if not asking:
+        return vectors.sparkSession.createDataFrame([], SCHEMA)
+    nodes = stored(pack_nodes(clean, n, group, leaf, kind), "cover-nodes")
+    sides = nodes if every == 1 else stored(pack_nodes(asked, asking, min(group, QUERY_GROUP), leaf, kind), "cover-queries")
+    sides = sides.withColumnsRenamed({"node": "q", "center": "qc", "radius": "qr"})
+    data = nodes.select("node", F.col("ids").alias("d_ids"), F.col("vecs").alias("d_vecs"), F.col("tree").alias("d_tree"), F.col("n").alias("d_n"), F.col("center").alias("dc"), F.col("radius").alias("dr"))
     gap = F.sqrt(F.aggregate(F.zip_with("qc", "dc", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v))
-    low = F.when(F.col("q") == F.col("node"), F.lit(-1.0)).otherwise(F.greatest(F.lit(0.0), gap - F.col("qr") - F.col("dr")))
-    pairs = left.crossJoin(right).withColumn("low", low).where("low <= reach").select("q", "node", "low")
-    # the first row of a query node is the node itself, then data nodes from near to far
-    stream = pairs.join(nodes.select("node", "ids", "vecs", "tree", "n"), "node").repartition("q").sortWithinPartitions("q", "low", "node")
+    home = sides.select("q", "qc").crossJoin(data.select("node", "dc")).groupBy("q").agg(F.min_by("node", F.struct(gap, "node")).alias("home"))
+    home = stored(home, "cover-home")
+    sides = sides.join(F.broadcast(home), "q")
+    columns = ("q", "ids", "vecs", "tree", "n", "kth", "d_ids", "d_vecs", "d_tree", "d_n")
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, side, best = None, None, None
+        open_: dict[int, tuple[Side, Best]] = {}  # the query nodes of one partition
         for batch in batches:
             for i in range(batch.num_rows):
-                r = batch.slice(i, 1).to_pylist()[0]
-                other = Side(r["ids"], r["vecs"], r["tree"], r["n"])
-                if r["q"] != at:
-                    if side is not None:
-                        yield _emit(side, best)
-                    at, side, best = r["q"], other, Best(r["n"], k)
-                dual_search(side, other, best)
-        if side is not None:
-            yield _emit(side, best)
-
-    return tx.map_arrow(stream.select("q", "ids", "vecs", "tree", "n"), search, SCHEMA)
+                row = batch.slice(i, 1)
+                q = row.column("q")[0].as_py()
+                if q not in open_:
+                    r = row.to_pylist()[0]
+                    open_[q] = (Side(r["ids"], r["vecs"], r["tree"], r["n"], kind), _kth(r, k))
+                d = row.select(["d_ids", "d_vecs", "d_tree", "d_n"]).to_pylist()[0]
+                side, best = open_[q]
+                dual_search(side, Side(d["d_ids"], d["d_vecs"], d["d_tree"], d["d_n"], kind), best)
+        for q, (side, best) in open_.items():
+            yield _emit(q, side, best)
+
+    def ranked(found: DataFrame) -> DataFrame:
+        order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+        return stored(found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k), "cover-top")
+
+    kth = "array<struct<query_id:bigint,score:double>>"
+    # a row for each query node: small enough to broadcast, so that only the data nodes asked for move
+    near = data.join(F.broadcast(home.select(F.col("home").alias("node")).distinct()), "node", "left_semi")
+    first = sides.withColumn("kth", F.lit(None).cast(kth)).join(near, F.col("home") == F.col("node"))
+    found = "q long, query_id long, vec_id long, score double"
+    top = ranked(tx.map_arrow(first.select(*columns), search, found))
+    count, taken = nodes.count(), 0
+    while taken < count:
+        # shares of the data nodes by hash, each GROWTH times all before
+        upto = min(count, max(taken, 1) * GROWTH)
+        share = F.pmod(F.xxhash64(F.lit("share"), "node"), F.lit(2**30)) * count / 2**30
+        some = data.where((share >= taken) & (share < upto))
+        bounds = top.where(F.col("rank") == k).groupBy("q").agg(
+            F.collect_list(F.struct("query_id", "score")).alias("kth"), F.min("score").alias("worst"), F.count("*").cast("int").alias("full")
+        )
+        reach = F.when(F.col("full") == F.col("n"), F.sqrt(F.greatest(F.lit(0.0), 2 - 2 * (F.col("worst") - SLACK))) + SLACK).otherwise(F.lit(math.inf))
+        at = stored(sides.join(bounds, "q", "left").withColumn("reach", reach), "cover-round")
+        pairs = at.crossJoin(some).where((F.col("node") != F.col("home")) & (gap - F.col("qr") - F.col("dr") <= F.col("reach")))
+        more = tx.map_arrow(pairs.select(*columns), search, found)
+        top = ranked(top.select("q", "query_id", "vec_id", "score").unionByName(more))
+        taken = upto
+    return top.select("query_id", "vec_id", "score", "rank")

@@ -179,7 +179,31 @@ def test_cover_tree_prunes_clustered_data():
 
 
 def test_top_k_sql(spark, sf01):
-    assert same(queries.op10_cover_topk(spark, sf01), sf01, queries.COVER_SQL) == 5000
+    assert same(queries.op10_cover_topk(spark, sf01), sf01, queries.COVER_SQL) == 100
+
+
+def shuffled(spark):
+    """Bytes written for exchanges so far."""
+    bus = spark.sparkContext._jsc.sc()
+    bus.listenerBus().waitUntilEmpty(30_000)
+    found = bus.statusStore().executorList(False)
+    return sum(found.apply(i).totalShuffleWrite() for i in range(found.size()))
+
+
+def test_cover_tree_moves_vectors_once(spark):
+    """Without structure every pair of nodes is searched, and yet what moves is a few times the vectors."""
+    x = np.random.default_rng(9).standard_normal((6000, 64)).astype(np.float32)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    before = shuffled(spark)
+    got = {(r.query_id, r["rank"]): r.vec_id for r in covertree.topk(df, 5, group=100, every=50).collect()}
+    moved = shuffled(spark) - before
+    assert x.nbytes < moved < 4 * x.nbytes, moved / x.nbytes
+    u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    s = np.round(u[::50] @ u.T, 9)
+    s[np.arange(len(s)), np.arange(0, 6000, 50)] = -9
+    assert len(got) == 5 * len(s)
+    for i, row in enumerate(s):
+        assert [got[i * 50, r] for r in range(1, 6)] == np.lexsort((np.arange(6000), -row))[:5].tolist()
 
 
 def test_vector_odd_rows(spark):
