@@ -150,11 +150,12 @@ def _near(docs: DataFrame, max_distance: float, tables: int) -> tuple[DataFrame,
     return sigs, of, stored(verified_pairs(only, max_distance, tables), "simhash-pairs")
 
 
-def _star(sigs: DataFrame, of: DataFrame, pairs: DataFrame, tables: int, group_distance: float = GROUP_DISTANCE) -> DataFrame:
+def _star(sigs: DataFrame, of: DataFrame, pairs: DataFrame, tables: int, group_distance: float = GROUP_DISTANCE, groups: DataFrame | None = None) -> DataFrame:
+    """groups: the components of the pairs, where they are known."""
     prints = sigs.dropDuplicates(["doc_id"]).select("doc_id", "prints")
     left, gone = pairs.select("a", "b"), None
     while True:
-        groups = link_components(left).where("node <> component").withColumnsRenamed({"node": "rep", "component": "kept_doc_id"})
+        groups = (link_components(left) if gone is not None or groups is None else groups).where("node <> component").withColumnsRenamed({"node": "rep", "component": "kept_doc_id"})
         theirs = prints.select(F.col("doc_id").alias("kept_doc_id"), F.col("prints").alias("pb"))
         met = groups.join(prints.select(F.col("doc_id").alias("rep"), F.col("prints").alias("pa")), "rep").join(theirs, "kept_doc_id")
         met = stored(met.select("rep", "kept_doc_id", distance("pa", "pb", tables).alias("distance")), "simhash-star")
@@ -188,6 +189,35 @@ def duplicate_pairs(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables:
     return star.select(*columns).unionByName(found.select(*columns)).unionByName(lists.select(*columns))
 
 
+def duplicate_classes(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
+    """(doc_id, class_id, links, kept_doc_id, distance, duplicate), one row for each doc_id that is not null.
+
+    class_id: the least doc_id among all that verified pairs and equal word sets connect. links: how many other documents
+    are a verified pair with it or have its word set. kept_doc_id and distance: as in `duplicate_edges`, itself and 0 where it
+    stays; duplicate: whether it leaves. Rows of one doc_id with several texts are one document: it joins the classes of
+    its texts, and its links are those of all its texts."""
+    sigs, of, pairs = _near(docs, max_distance, tables)
+    of = stored(of.distinct(), "simhash-of")
+    groups = stored(link_components(pairs), "simhash-groups")
+    sizes = of.groupBy("rep").agg(F.count("*").alias("n"))
+    ends = pairs.select(F.col("a").alias("rep"), F.col("b").alias("to")).unionByName(pairs.select(F.col("b").alias("rep"), F.col("a").alias("to")))
+    # a copy counts for its representative, so that no pair of copies is written
+    linked = ends.join(sizes.withColumnsRenamed({"rep": "to", "n": "m"}), "to").groupBy("rep").agg(F.sum("m").alias("m"))
+    each = sizes.join(linked, "rep", "left").select("rep", (F.col("n") - 1 + F.coalesce("m", F.lit(0))).alias("links"))
+    each = each.join(groups.withColumnRenamed("node", "rep"), "rep", "left").select("rep", "links", F.coalesce("component", "rep").alias("c"))
+    mine = of.join(each, "rep").groupBy("doc_id").agg(F.sum("links").alias("links"), F.collect_set("c").alias("cs"))
+    mine = stored(mine.select("doc_id", "links", F.array_min("cs").alias("c"), "cs"), "simhash-classes")
+    across = mine.where(F.size("cs") > 1).select(F.col("c").alias("a"), F.explode("cs").alias("b"))
+    if not across.isEmpty():
+        mine = mine.join(link_components(across).withColumnRenamed("node", "c"), "c", "left").withColumn("c", F.coalesce("component", "c"))
+    star = _star(sigs, of, pairs, tables, groups=groups).groupBy("doc_id").agg(F.min(F.struct("distance", "kept_doc_id")).alias("best"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()
+    return rows.join(mine, "doc_id", "left").join(star, "doc_id", "left").select(
+        "doc_id", F.coalesce("c", "doc_id").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("links"),
+        F.coalesce("best.kept_doc_id", "doc_id").alias("kept_doc_id"), F.coalesce("best.distance", F.lit(0.0)).alias("distance"), F.col("best").isNotNull().alias("duplicate"),
+    )
+
+
 def drop_near_duplicates(docs: DataFrame, max_distance: float = MAX_DISTANCE, tables: int = TABLES) -> DataFrame:
     """The documents without those that have a kept near duplicate."""
     gone = duplicate_edges(docs, max_distance, tables).select("doc_id").distinct()

@@ -79,6 +79,20 @@ def near_duplicates(rows):
     return {i: gone.get(r, r) for i, r in rep.items() if gone.get(r, r) != i}
 
 
+def duplicate_classes(rows):
+    """{doc_id: (least doc_id of its class, links)} of (doc_id, text) rows with distinct ids, by comparing all pairs."""
+    prints = {i: fingerprint(t) for i, t in rows}
+    label, links = {i: i for i in prints}, dict.fromkeys(prints, 0)
+    for a, b in itertools.combinations(sorted(i for i in prints if prints[i][0] is not None), 2):
+        d = (prints[a][0] ^ prints[b][0]).reshape(simhash.TABLES, -1).sum(1)
+        if prints[a][1] == prints[b][1] or d.min() <= simhash.RADIUS and d.sum() <= simhash.MAX_DISTANCE * d.size * simhash.BITS:
+            links[a] += 1
+            links[b] += 1
+            low, high = sorted((label[a], label[b]))
+            label = {i: low if c == high else c for i, c in label.items()} if low != high else label
+    return {i: (label[i], links[i]) for i in prints}
+
+
 def secret_spans(pair, text):
     """Every span over the threshold, by trying all segments of each run."""
     code = lambda s: [secrets._CODE[b] for b in s.encode("latin-1", "replace")]

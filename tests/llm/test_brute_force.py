@@ -49,10 +49,39 @@ def test_op9_equals_brute_force(spark, sf, docs, model):
 
 def test_op8_equals_brute_force(spark, sf, docs):
     rows = [(r.doc_id, r.text) for r in docs.collect()]
-    star = {r.doc_id: r.kept_doc_id for r in queries.op8_simhash_pairs(spark, sf).where("kind = 'star'").collect()}
+    star = {r.doc_id: r.kept_doc_id for r in queries.op8_simhash_pairs(spark, sf).where("duplicate").collect()}
     assert star == brute.near_duplicates(rows) and star
 
 
+def test_op8_has_a_row_for_each_document(spark, sf, docs):
+    rows = [(r.doc_id, r.text) for r in docs.collect()]
+    got = queries.op8_simhash_pairs(spark, sf).collect()
+    assert {r.doc_id: (r.class_id, r.links) for r in got} == brute.duplicate_classes(rows) and len(got) == len(rows)
+    assert max(r.links for r in got) > 1
+
+
+def test_duplicate_classes_of_many_versions(spark):
+    """Rows follow the documents, however many pairs there are; copies, chains, odd rows and repeated ids."""
+    rng = random.Random(8)
+    words = ["".join(rng.choices("abcdefghilmnoprstu", k=7)) for _ in range(900)]
+    rows = []
+    for i in range(60):  # versions of one text
+        text = words[:150]
+        text[rng.randrange(150)] = words[300 + i]
+        rows.append((i, " ".join(text)))
+    rows += [(60 + i, rows[i][1]) for i in range(10)] + [(80, " ".join(words[400:550])), (81, None), (82, " ?! ")]
+    want = brute.duplicate_classes(rows)
+    docs = spark.createDataFrame([*rows, *rows[:3], (None, rows[0][1])], "doc_id long, text string")
+    got = simhash.duplicate_classes(docs).collect()
+    assert {r.doc_id: (r.class_id, r.links) for r in got} == want and len(got) == len(rows)
+    assert sum(links for _, links in want.values()) > 10 * len(rows)
+    assert {r.doc_id: r.kept_doc_id for r in got if r.duplicate} == brute.near_duplicates(rows)
+    # a document with two texts joins their classes
+    both = spark.createDataFrame([*rows, (80, rows[5][1])], "doc_id long, text string")
+    assert {r.class_id for r in simhash.duplicate_classes(both).where("doc_id in (80, 5, 20)").collect()} == {0}
+    assert simhash.duplicate_classes(docs.where("false")).count() == 0
+
+
 def test_pipeline_equals_brute_force(spark, sf, docs, model):
     rows = {r.doc_id: r.asDict() for r in docs.select(*COLUMNS).collect()}
     rows = {i: r for i, r in rows.items() if brute.toxic_score(model, r["text"]) < model.threshold}
