@@ -149,6 +149,43 @@ def test_collision_counts_equal_brute_force():
     assert tail[0] == pytest.approx(1) and tail[4] == pytest.approx(sum(math.comb(10, k) * 0.3**k * 0.7 ** (10 - k) for k in range(4, 11)))
 
 
+def classes(x, least=0.95):
+    """{row: (least row of its class, links)} by comparing all pairs."""
+    near = x @ x.T >= least
+    np.fill_diagonal(near, False)
+    label = np.arange(len(x))
+    while True:
+        low = np.array([min([label[i], *label[near[i]]]) for i in range(len(x))])
+        if (low == label).all():
+            return {i: (int(label[i]), int(near[i].sum())) for i in range(len(x))}
+        label = low
+
+
+@pytest.mark.parametrize("block", [100, 8192])
+def test_near_classes_lose_no_link(spark, block):
+    x = clustered(1200, 32, 1)
+    x[:300] = x[0] + 0.03 * np.random.default_rng(4).standard_normal((300, 32))  # a class of many versions, many at the limit
+    x[300:400] = x[5]  # and copies
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    got = collisions.near_classes(vectors(spark, x), block=block).collect()
+    want = classes(x)
+    assert len(got) == len(x) and {r.vec_id: (r.class_id, r.links) for r in got} == want
+    assert sum(n for _, n in want.values()) > 20 * len(x)
+
+
+def test_near_classes_odd_rows(spark):
+    rows = [(1, [1.0, 0.0]), (2, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [0.0, 1.0]), (4, None), (5, []), (6, [0.0, 0.0]), (7, [float("nan"), 1.0]), (8, [1.0]), (None, [1.0, 0.0]), (9, [1.0, None])]
+    for kind in ("double", "float"):
+        df = spark.createDataFrame(rows, f"vec_id long, embedding array<{kind}>").withColumn("links", F.lit(1))
+        got = {r.vec_id: (r.class_id, r.links) for r in collisions.near_classes(df).collect()}
+        assert got == {1: (1, 1), 2: (1, 1)} | {i: (i, 0) for i in range(3, 10)}
+        assert collisions.near_classes(df.where("false")).count() == 0 and collisions.near_classes(df.where("vec_id = 4")).count() == 1
+
+
+def test_embedding_pairs_sql(spark, sf01):
+    assert same(queries.op3_embedding_pairs(spark, sf01), sf01, queries.PAIRS_SQL) == 500
+
+
 @pytest.mark.parametrize("group,leaf", [(200, 16), (4096, 128)])
 def test_cover_tree_equals_brute_force(spark, group, leaf):
     x = clustered(900, 6, 3)
