@@ -463,3 +463,18 @@ def test_binary_ids_odd_rows(spark):
     assert tokenbytes.decode_binary(encoded, ranks).where("token_ids is null").count() == 1
     empty, _ = tokenbytes.encode_binary(docs.where("false"))
     assert empty.count() == 0
+
+
+def test_bpe_decodes_lists_without_a_scalar_for_each_token():
+    path = bpe.VOCABULARY
+    texts = ["", "plain words", "grüße 漢字", "x" * 5000, "\n\n tail "]
+    ids = [bpe.encode_piece(path, t.encode()) for t in texts]
+    cut = bpe.encode_piece(path, "漢".encode())[:1]  # may end inside a character
+    col = pa.array([[7], None, *ids, cut, None], pa.list_(pa.int32())).slice(1)
+    want = [None, *texts, bpe.decode_ids(path, cut).decode("utf-8", "replace"), None]
+    assert bpe.decode_lists(path, col).to_pylist() == want
+    assert bpe.decode_lists(path, col.slice(0, 0)).to_pylist() == []
+    broken = pa.array([bpe.encode_piece(path, b"a\xffb"), ids[1]], pa.list_(pa.int32()))
+    assert bpe.decode_lists(path, broken).to_pylist() == ["a�b", texts[1]]
+    parts = pa.array([[9], *ids], pa.list_(pa.int32())).slice(1)
+    assert bpe.lists(parts) == ids
