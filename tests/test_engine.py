@@ -452,3 +452,31 @@ def test_ablations_at_their_edges(spark, small):
     a, x = route.assign(e, book), route.expand(q, book, 2)
     assert ablation.cogrouped_search(a.where("false"), x, book, 3).count() == 0 == ablation.cogrouped_search(a, x.where("false"), book, 3).count()
     assert ablation.assign_pandas(e.where("false"), book).count() == 0
+
+
+@pytest.mark.parametrize("metric", distance.METRICS)
+def test_ties_go_by_label_however_many(metric):
+    rng = np.random.default_rng(4)
+    x = np.repeat(rng.normal(size=(30, 8)), 50, 0).astype(np.float32)
+    labels, q = rng.permutation(len(x)), x[::9]
+    i, d = distance.nearest(q, x, 10, metric, labels, row_tile=64, col_tile=300)
+    all_ = np.round(distance.rows(q, np.broadcast_to(x, (len(q), *x.shape)), metric), 12)
+    want = np.lexsort((np.broadcast_to(labels, all_.shape), all_), axis=1)[:, :10]
+    assert (i == want).all() and (d == np.take_along_axis(all_, want, 1)).all()
+
+
+def test_cross_joins_meet_blocks_not_rows(spark, sf01):
+    q = registry.queries()
+    for name in ("exact_knn_join",):
+        plan = q[name](spark, sf01)._jdf.queryExecution().executedPlan().toString()
+        assert "MapInArrow" in plan and "qvecs" in plan and "aggregate(zip_with" not in plan
+
+
+def test_brute_force_hands_on_in_parts(spark, monkeypatch):
+    monkeypatch.setattr(baselines, "BLOCK_ROWS", 32)
+    monkeypatch.setattr(baselines, "HELD_BYTES", 3000)
+    x = np.repeat(points(60, 4), 5, 0)
+    df = frame(spark, x)
+    got = {(r.qid, r["rank"]): r.id for r in baselines.brute_force(df.select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), df, 12).collect()}
+    i, _ = distance.nearest(x, x, 12, "l2")
+    assert got == {(a, b + 1): int(i[a, b]) for a in range(len(x)) for b in range(12)}
