@@ -156,8 +156,7 @@ def join_anti(spark: SparkSession, sf: str) -> DataFrame:
 @op(f"WITH {S.E}, {S.Q}, {S.everything('w')} SELECT qid, count(*) AS n, min(dist) AS nearest FROM w WHERE dist < 1.2 GROUP BY qid")
 def join_theta(spark: SparkSession, sf: str) -> DataFrame:
     q, e = vectors.emb_queries(spark, sf), vectors.emb(spark, sf)
-    pairs = q.join(F.broadcast(e), distance.l2("qvec", "vec") < 1.2)
-    return pairs.groupBy("qid").agg(F.count("*").alias("n"), F.round(F.min(distance.l2("qvec", "vec")), 12).alias("nearest"))
+    return baselines.count_within(q, e, 1.2)
 
 
 _BANDS = "(SELECT s AS band, 900.0 + 7 * s AS low, 900.0 + 7 * s + 10 AS high FROM range(12) t(s))"

@@ -467,11 +467,22 @@ def test_ties_go_by_label_however_many(metric):
 
 def test_cross_joins_meet_blocks_not_rows(spark, sf01):
     q = registry.queries()
-    for name in ("exact_knn_join",):
+    for name in ("exact_knn_join", "op_join_theta"):
         plan = q[name](spark, sf01)._jdf.queryExecution().executedPlan().toString()
         assert "MapInArrow" in plan and "qvecs" in plan and "aggregate(zip_with" not in plan
 
 
+def test_count_within_equals_rows(spark, monkeypatch):
+    monkeypatch.setattr(baselines, "BLOCK_ROWS", 64)
+    rng = np.random.default_rng(2)
+    x = np.concatenate([rng.normal(size=(150, 6)), np.zeros((30, 6)), np.eye(6) * 1.5, [[np.nan] * 6]]).astype(np.float32)
+    df = frame(spark, x)
+    got = {r.qid: (r.n, r.nearest) for r in baselines.count_within(df.select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), df, 1.5).collect()}
+    d = np.round(distance.rows(x, np.broadcast_to(x, (len(x), *x.shape)), "l2"), 12)
+    near = d < 1.5  # those at 1.5 stay out
+    assert got == {i: (int(near[i].sum()), float(np.nanmin(d[i]))) for i in range(len(x)) if near[i].any()}
+
+
 def test_brute_force_hands_on_in_parts(spark, monkeypatch):
     monkeypatch.setattr(baselines, "BLOCK_ROWS", 32)
     monkeypatch.setattr(baselines, "HELD_BYTES", 3000)
