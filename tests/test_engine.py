@@ -13,7 +13,7 @@ from relvec.operators.graph import Graph
 from relvec.plans import cost, planner
 from relvec.session import table
 from relvec.sources import vecfiles, vectors
-from relvec.workloads import registry, retrieval
+from relvec.workloads import experiments, registry, retrieval
 
 
 @pytest.fixture(scope="module")
@@ -491,3 +491,14 @@ def test_brute_force_hands_on_in_parts(spark, monkeypatch):
     got = {(r.qid, r["rank"]): r.id for r in baselines.brute_force(df.select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), df, 12).collect()}
     i, _ = distance.nearest(x, x, 12, "l2")
     assert got == {(a, b + 1): int(i[a, b]) for a in range(len(x)) for b in range(12)}
+
+
+def test_recall_of_every_probe_count_is_that_of_the_search(spark, sf):
+    b = experiments.Bench(spark, vectors.emb(spark, sf).where("id < 300"), vectors.emb_queries(spark, sf).where("qid < 90"), 12, k=20, iters=2)
+    got = {(r.config, r.metric): r.value for r in experiments._recall_of_every_probe_count(b, 1, 10, 20).collect()}
+    assert set(got) == {(f"nprobe={p}", f"recall_at_{k}") for p in range(1, 13) for k in (1, 10, 20)}
+    index, _ = b.index("FLAT")
+    for p in (1, 5, 12):
+        found, _ = b.search(index, 20, p)
+        for m, v in b.recall(found, b.truth, 1, 10, 20).items():
+            assert abs(got[f"nprobe={p}", m] - v) < 1e-9
