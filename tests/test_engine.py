@@ -502,3 +502,9 @@ def test_recall_of_every_probe_count_is_that_of_the_search(spark, sf):
         found, _ = b.search(index, 20, p)
         for m, v in b.recall(found, b.truth, 1, 10, 20).items():
             assert abs(got[f"nprobe={p}", m] - v) < 1e-9
+
+
+def test_selectivity_asks_with_every_fiftieth_line(spark, sf):
+    b = experiments._lines(spark, sf, 16)
+    want = {r.id for r in b.docs.where("id % 50 = 0").select("id").collect()}
+    assert {r.qid for r in b.queries.collect()} == want and len(want) == -(-b.n // 50) > 10
