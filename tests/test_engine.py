@@ -508,3 +508,14 @@ def test_selectivity_asks_with_every_fiftieth_line(spark, sf):
     b = experiments._lines(spark, sf, 16)
     want = {r.id for r in b.docs.where("id % 50 = 0").select("id").collect()}
     assert {r.qid for r in b.queries.collect()} == want and len(want) == -(-b.n // 50) > 10
+
+
+def test_scaling_measures_recall_and_probes_all_cells(spark, sf, monkeypatch):
+    few = vectors.emb(spark, sf).where("id < 80")
+    monkeypatch.setattr(vectors, "emb", lambda spark, sf: few)
+    got = {(r.config, r.metric): r.value for r in experiments.e9_scaling(spark, sf).collect()}
+    for n in (80, 320, 1280):
+        assert got[f"FLAT n={n}", "all_cells_recall"] == 1.0
+        assert got[f"FLAT n={n}", "stored_recall"] == got[f"FLAT n={n}", "on_the_fly_recall"] > 0
+        assert got[f"RBQ4 n={n}", "all_cells_recall"] >= 0.8
+    assert ("FLAT all cells", "exponent") in got
