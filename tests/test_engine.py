@@ -519,3 +519,18 @@ def test_scaling_measures_recall_and_probes_all_cells(spark, sf, monkeypatch):
         assert got[f"FLAT n={n}", "stored_recall"] == got[f"FLAT n={n}", "on_the_fly_recall"] > 0
         assert got[f"RBQ4 n={n}", "all_cells_recall"] >= 0.8
     assert ("FLAT all cells", "exponent") in got
+
+
+def test_content_search_keeps_rows_sparse(spark, sf, monkeypatch):
+    plan = retrieval.w4_content(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "vec#" not in plan and "qval" in plan
+    monkeypatch.setattr(baselines, "SPARSE_ROWS", 16)
+    d = vectors.pages(spark, sf, 512, sparse=True)
+    d = d.unionByName(d.withColumn("id", F.col("id") + 1000)).unionByName(d.withColumn("id", F.col("id") + 2000))  # ties
+    wide = vectors.pages(spark, sf, 512).select("id", "vec")
+    rows = [(r.id + m, r.vec) for r in wide.collect() for m in (0, 1000, 2000)]
+    ids, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], np.float32)
+    i, dist = distance.nearest(x, x, 10, "cosine", ids)
+    want = {(int(ids[a]), b + 1): (int(ids[i[a, b]]), round(dist[a, b], 9)) for a in range(len(ids)) for b in range(10)}
+    got = {(r.qid, r["rank"]): (r.id, round(r.dist, 9)) for r in baselines.sparse_cosine(d, d, 10, 512).collect()}
+    assert got.keys() == want.keys() and sum(got[a] != want[a] for a in want) <= len(want) // 100  # near ties by rounding
