@@ -534,3 +534,36 @@ def test_content_search_keeps_rows_sparse(spark, sf, monkeypatch):
     want = {(int(ids[a]), b + 1): (int(ids[i[a, b]]), round(dist[a, b], 9)) for a in range(len(ids)) for b in range(10)}
     got = {(r.qid, r["rank"]): (r.id, round(r.dist, 9)) for r in baselines.sparse_cosine(d, d, 10, 512).collect()}
     assert got.keys() == want.keys() and sum(got[a] != want[a] for a in want) <= len(want) // 100  # near ties by rounding
+
+
+def test_segments_of_a_cell_side_by_side_equal_one_by_one():
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(300, 16)).astype(np.float32)
+    x[40] = x[7]
+    for metric in ("l2", "cosine"):
+        for kind in ("FLAT", "SQ8", "RBQ1", "RBQ4", "IVF_FLAT"):
+            parts = [localindex.fit(kind, np.arange(a, min(a + 16, 300)), x[a : a + 16], metric) for a in range(0, 300, 16)]
+            i, d, work = localindex.search_side_by_side(parts, x[:50].astype(float), 20)
+            each = [localindex.search(p, x[:50].astype(float), 20) for p in parts]
+            ids, far = np.concatenate([e[0] for e in each], 1), np.concatenate([e[1] for e in each], 1)
+            order = np.lexsort((ids, far, ids < 0), axis=1)[:, :20]
+            assert (i == np.take_along_axis(ids, order, 1)).all() and np.allclose(d, np.take_along_axis(far, order, 1), atol=2e-12), (metric, kind)
+            assert work == sum(e[2] for e in each)
+
+
+def test_control_in_one_process_is_no_work_of_the_driver(spark, sf, monkeypatch):
+    docs, queries = vectors.emb(spark, sf).select("id", "vec"), vectors.emb_queries(spark, sf)
+    book = codebook.train(docs, 8, iters=2)
+    rows = docs.orderBy("id").collect()
+    mono = baselines.Monolith(book, "RBQ4").fit(np.array([r.id for r in rows]), np.array([r.vec for r in rows], np.float32))
+    i, _ = mono.search(np.array([r.vec for r in rows], np.float32), 5, 3)
+    got = baselines.one_process(queries, docs, book, ("FLAT", "RBQ4"), 5, 3).where("kind = 'RBQ4'").collect()
+    assert {(r.qid, r.rank): r.id for r in got} == {(r.id, k + 1): int(a) for r, found in zip(rows, i, strict=True) for k, a in enumerate(found) if a >= 0}
+
+    class NotHere(baselines.Monolith):
+        def __init__(self, *a, **b):
+            raise AssertionError("the driver fits or searches")
+
+    monkeypatch.setattr(baselines, "Monolith", NotHere)
+    monkeypatch.setattr(baselines, "one_process", lambda q, d, *a: q.sparkSession.createDataFrame([("FLAT", 0, 0, 0.0, 1)], "kind string, qid long, id long, dist double, rank int"))
+    assert experiments.e4_dist_vs_mono(spark, sf).count() == 18
