@@ -567,3 +567,17 @@ def test_control_in_one_process_is_no_work_of_the_driver(spark, sf, monkeypatch)
     monkeypatch.setattr(baselines, "Monolith", NotHere)
     monkeypatch.setattr(baselines, "one_process", lambda q, d, *a: q.sparkSession.createDataFrame([("FLAT", 0, 0, 0.0, 1)], "kind string, qid long, id long, dist double, rank int"))
     assert experiments.e4_dist_vs_mono(spark, sf).count() == 18
+
+
+def test_routing_experiment_routes_a_block_once_and_asks_for_no_more_than_it_reads(spark, sf, monkeypatch):
+    rng = np.random.default_rng(2)
+    book, x = Codebook(rng.normal(size=(200, 8))), rng.normal(size=(50, 8))
+    router = route.Router(book, "graph", ef_search=32)
+    cells, _, work = router.counted(x, 8)
+    assert (cells == router(x, 8)[0]).all() and work == router.extra.search(x, 8, 32)[2] > 0
+
+    asked, exact = [], baselines.brute_force
+    monkeypatch.setattr(baselines, "brute_force", lambda q, d, k, *a: asked.append(k) or exact(q, d, k, *a))
+    rows = {(r.config, r.metric): r.value for r in experiments.r_graph_routing(spark, sf).collect()}
+    assert asked == [10] and len(rows) == 10
+    assert rows["exact", "cells_found"] == 1.0 and 0 < rows["graph", "distances_share"] < 1
