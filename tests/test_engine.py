@@ -581,3 +581,14 @@ def test_routing_experiment_routes_a_block_once_and_asks_for_no_more_than_it_rea
     rows = {(r.config, r.metric): r.value for r in experiments.r_graph_routing(spark, sf).collect()}
     assert asked == [10] and len(rows) == 10
     assert rows["exact", "cells_found"] == 1.0 and 0 < rows["graph", "distances_share"] < 1
+
+
+def test_codebook_trials_route_the_corpus_once(spark, sf, monkeypatch):
+    routed, assign = [], route.assign
+    monkeypatch.setattr(route, "assign", lambda df, book, *a, **b: routed.append(book.version) or assign(df, book, *a, **b))
+    monkeypatch.setattr(codebook, "train_mllib", lambda df, k, iters: codebook.train(df, k, iters=1))
+    full = vectors.expanded
+    monkeypatch.setattr(vectors, "expanded", lambda s, folder, copies: full(s, folder, 1))
+    rows = experiments.e_codebook_quality(spark, sf).collect()
+    assert len(rows) == 24 and all(r.value > 0 for r in rows)
+    assert len(routed) <= 13  # twelve trials, and the upper level of the tree
