@@ -592,3 +592,15 @@ def test_codebook_trials_route_the_corpus_once(spark, sf, monkeypatch):
     rows = experiments.e_codebook_quality(spark, sf).collect()
     assert len(rows) == 24 and all(r.value > 0 for r in rows)
     assert len(routed) <= 13  # twelve trials, and the upper level of the tree
+
+
+def test_experiments_bound_batches_but_raise_no_lower_bound(spark):
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(name)
+    try:
+        for given, kept in (("64m", str(8 << 20)), ("1m", "1m")):
+            spark.conf.set(name, given)
+            experiments._small_batches(spark)
+            assert spark.conf.get(name).rstrip("b") == kept
+    finally:
+        spark.conf.set(name, before)
