@@ -604,3 +604,45 @@ def test_experiments_bound_batches_but_raise_no_lower_bound(spark):
             assert spark.conf.get(name).rstrip("b") == kept
     finally:
         spark.conf.set(name, before)
+
+
+def test_queries_packed_by_batch_find_what_expanded_probes_find(spark, sf):
+    d, q = vectors.docs(spark, sf, 64).select("id", "vec"), vectors.bench_queries(spark, sf, 64)
+    book = codebook.train(d, 8, "cosine", iters=2)
+    index = build.cells(route.assign(d, book), "FLAT", "cosine", 10).cache()
+    expanded = route.expand(q, book, 3)
+    key = lambda df: {(r.qid, r["rank"]): (r.id, r.dist) for r in df.collect()}
+    want = key(search.merge_topk(search.probe(expanded, index, 10), 10))
+    blocks = search.routed_blocks(q, book, 3)
+    assert key(search.merge_topk(search.probe_blocks(blocks, index, 10), 10)) == want
+    hits = search.probe(expanded, index, 10, explain_hits=True)
+    sizes = blocks.groupBy("cell_id").agg(F.sum("m").alias("m"))
+    assert abs(measure.work_of_cells(sizes, index, q).first()[0] - measure.work(hits, q).first()[0]) < 1e-9
+
+
+def test_sparse_rows_are_trained_routed_and_searched_as_full_ones(spark, sf, monkeypatch):
+    monkeypatch.setattr(baselines, "SPARSE_ROWS", 16)
+    thin, full = vectors.pages(spark, sf, 512, sparse=True), vectors.pages(spark, sf, 512).select("id", "vec")
+    book, same = codebook.train(thin, 8, "cosine", iters=3, dim=512), codebook.train(full, 8, "cosine", iters=3)
+    assert np.allclose(book.centroids, same.centroids, atol=1e-6) and (book.counts == same.counts).all()
+    index = baselines.sparse_cells(thin, book, 512).cache()
+    sizes = {r.cell_id: r.n for r in index.groupBy("cell_id").agg(F.sum("n").alias("n")).collect()}
+    assert sizes == {r.cell_id: r.n for r in route.assign(full, book).groupBy("cell_id").agg(F.count("*").alias("n")).collect()} and max(r.n for r in index.collect()) <= 16
+    q = full.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+    dist = lambda df: {(r.qid, r["rank"]): round(r.dist, 9) for r in df.collect()}
+    for p in (2, 8):
+        got = search.merge_topk(baselines.sparse_probe(thin, index, book, 10, 512, p), 10)
+        assert dist(got) == dist(search.run(q, build.cells(route.assign(full, book), "FLAT", "cosine"), book, 10, p))
+        work = measure.work(search.probe(route.expand(q, book, p), build.cells(route.assign(full, book), "FLAT", "cosine"), 10, explain_hits=True), q)
+        assert abs(baselines.sparse_work(thin, index, book, 512, p).first()[0] - work.first()[0]) < 1e-9
+
+
+def test_applied_workloads_store_no_repeated_or_wide_vectors(spark, sf, monkeypatch):
+    kept, real = [], experiments.stored
+    monkeypatch.setattr(experiments, "stored", lambda df, name="stage": kept.append((name, df.columns)) or real(df, name))
+    few = vectors.emb(spark, sf).where("id < 40")
+    monkeypatch.setattr(vectors, "emb", lambda spark, sf: few)
+    got = {(r.config, r.metric): r.value for r in experiments.e8_workloads(spark, sf).collect()}
+    assert len(got) == 22 and all(got[c, "recall"] > 0.9 and 0 < got[c, "work_saved"] < 1 for c in ("candidates", "near-duplicates", "content", "entities"))
+    assert not any({"probe_rank", "scanned"} & set(c) for _, c in kept)
+    assert [("pos" in c, "vec" in c) for n, c in kept if n == "e8"] == [(False, True), (False, True), (True, False), (False, True)]
